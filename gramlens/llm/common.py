@@ -109,15 +109,14 @@ def _powers(n: int) -> np.ndarray:
     return _POWERS
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray, blank: np.ndarray = _BLANK) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(data: np.ndarray, offsets: np.ndarray, blank: np.ndarray = _BLANK, stems: tuple[int, ...] = ()):
     """64-bit hashes of the words of each row, A-Z lower-cased, and the index of each row's first word.
 
-    A word is a run of bytes that `blank` doesn't mark; words never cross rows. The second array has one
-    entry more than there are rows.
+    A word is a run of bytes that `blank` doesn't mark; words never cross rows. The second array has one entry more
+    than there are rows. With `stems` comes a third result: for each length, the words that are longer, and the
+    hashes of their first bytes.
     """
     rows = len(offsets) - 1
-    if not len(data):
-        return np.zeros(0, np.uint64), np.zeros(rows + 1, np.int64)
     inside = ~blank[data]
     starts = inside.copy()
     starts[1:] &= ~inside[:-1]
@@ -126,12 +125,24 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, blank: np.ndarray = _BLAN
     starts[edges] |= inside[edges]
     first = np.flatnonzero(starts)
     if not len(first):
-        return np.zeros(0, np.uint64), np.zeros(rows + 1, np.int64)
+        none = np.zeros(0, np.uint64), np.zeros(rows + 1, np.int64)
+        return (*none, [(np.zeros(0, np.int64), none[0])] * len(stems)) if stems else none
     at = np.flatnonzero(inside)
     which = np.cumsum(starts[at]) - 1
     place = at - first[which]
     value = (_LOWER[data[at]].astype(np.uint64) + np.uint64(1)) * _powers(int(place.max()) + 1)[place]
     heads = np.searchsorted(at, first)
     sums = np.add.reduceat(value, heads)
-    lengths = np.diff(np.append(heads, len(at))).astype(np.uint64)
-    return mix64(sums + lengths * np.uint64(0xA24BAED4963EE407)), np.searchsorted(first, offsets).astype(np.int64)
+    lengths = np.diff(np.append(heads, len(at)))
+    salt = np.uint64(0xA24BAED4963EE407)
+    hashes = mix64(sums + lengths.astype(np.uint64) * salt)
+    bounds = np.searchsorted(first, offsets).astype(np.int64)
+    if not stems:
+        return hashes, bounds
+    upto = np.cumsum(value)
+    more = []
+    for size in stems:
+        long = np.flatnonzero(lengths > size)
+        head = heads[long]
+        more.append((long, mix64(upto[head + size - 1] - upto[head] + value[head] + np.uint64(size + 1000) * salt)))
+    return hashes, bounds, more

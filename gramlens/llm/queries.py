@@ -15,5 +15,19 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_personal_data(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_pii": op1_pii}
+def op5_license_notices(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.notices import find_notices
+
+    return find_notices(_table(spark, sf_dir, "documents"))
+
+
+def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens import _tokenizer_assets
+
+    from gramlens.llm.bpe import encode_documents
+
+    return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), digest=True)
+
+
+QUERIES = {"op1_pii": op1_pii, "op5_license_notices": op5_license_notices, "op10_bpe": op10_bpe}
 ORACLES: dict[str, str] = {}

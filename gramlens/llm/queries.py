@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -15,12 +15,60 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_personal_data(_table(spark, sf_dir, "documents"))
 
 
+def op2_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.repeats import remove_repeats
+
+    return remove_repeats(_table(spark, sf_dir, "documents"), depth=200, with_bytes=False).drop("kept")
+
+
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.decontaminate import find_contaminated
+
+    return find_contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark")).drop("__k1", "__k2")
+
+
+def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.quality import judge, labelled_rows, learn
+
+    docs = _table(spark, sf_dir, "documents")
+    return judge(docs, learn(labelled_rows(docs, _table(spark, sf_dir, "labels"))))
+
+
 def op5_license_notices(spark: SparkSession, sf_dir: str) -> DataFrame:
     from gramlens.llm.notices import find_notices
 
     return find_notices(_table(spark, sf_dir, "documents"))
 
 
+def op6_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.lines import remove_boilerplate
+
+    done = remove_boilerplate(_table(spark, sf_dir, "documents"))
+    return done.select("doc_id", F.col("__n_lines").alias("n_lines"), F.col("__n_removed").alias("n_removed"),
+                       F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+
+
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.neardup import near_duplicates
+
+    return near_duplicates(_table(spark, sf_dir, "documents"), size=3, num=85, den=100)
+
+
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.warc import round_trip
+
+    return round_trip(_table(spark, sf_dir, "pages"), least=0)
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from gramlens.llm.toxicity import score, train, training_rows
+
+    docs = _table(spark, sf_dir, "documents")
+    model = train(training_rows(docs, _table(spark, sf_dir, "labels")))
+    return score(docs.select("doc_id", "text"), model).select(
+        "doc_id", (F.crc32(F.col("doc_id").cast("string")) % 3 == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from gramlens import _tokenizer_assets
 
@@ -29,5 +77,35 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), digest=True)
 
 
-QUERIES = {"op1_pii": op1_pii, "op5_license_notices": op5_license_notices, "op10_bpe": op10_bpe}
-ORACLES: dict[str, str] = {}
+QUERIES = {
+    "op1_pii": op1_pii,
+    "op2_repeats": op2_repeats,
+    "op3_decontaminate": op3_decontaminate,
+    "op4_quality_rules": op4_quality_rules,
+    "op5_license_notices": op5_license_notices,
+    "op6_line_spread": op6_line_spread,
+    "op7_near_duplicates": op7_near_duplicates,
+    "op8_warc": op8_warc,
+    "op9_toxicity": op9_toxicity,
+    "op10_bpe": op10_bpe,
+}
+
+_BLANKS = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
+
+ORACLES: dict[str, str] = {
+    "op6_line_spread": f"""
+WITH lines AS (
+  SELECT doc_id, coalesce(source, '') AS site, generate_subscripts(string_split(text, chr(10)), 1) AS p,
+         unnest(string_split(text, chr(10))) AS raw FROM documents WHERE text IS NOT NULL),
+marked AS (SELECT *, trim(raw, {_BLANKS}) AS line FROM lines),
+bad AS (SELECT line, min(doc_id) AS keeper FROM marked WHERE line <> '' GROUP BY line HAVING count(DISTINCT site) >= 5),
+judged AS (
+  SELECT m.doc_id, m.p, m.raw, m.line, b.line IS NOT NULL AND NOT (m.doc_id = b.keeper AND
+         row_number() OVER (PARTITION BY m.doc_id, m.line ORDER BY m.p) = 1) AS gone
+  FROM marked m LEFT JOIN bad b USING (line))
+SELECT d.doc_id, coalesce(j.n_lines, 0) AS n_lines, coalesce(j.n_removed, 0) AS n_removed, sha256(coalesce(j.body, '')) AS kept_sha256
+FROM documents d LEFT JOIN (
+  SELECT doc_id, count(*) FILTER (line <> '') AS n_lines, count(*) FILTER (gone) AS n_removed,
+         string_agg(raw, chr(10) ORDER BY p) FILTER (NOT gone) AS body FROM judged GROUP BY doc_id) j USING (doc_id)
+""",
+}

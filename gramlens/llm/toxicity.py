@@ -82,7 +82,7 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, alpha: float, beta: float, l
     return keep, weight(keep, l1).astype(np.float32), float(weight(bias, 0.0))
 
 
-def train(labelled: DataFrame, most: int = 12_000, alpha: float = 0.3, beta: float = 1.0, l1: float = 1.5, l2: float = 0.5, epochs: int = 5, seed: int = 1) -> Model:
+def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: float = 1.0, l1: float = 4.0, l2: float = 0.2, epochs: int = 5, seed: int = 1) -> Model:
     """Fit on at most `most` rows of (id, text, label), those with the smallest hashes of their ids.
 
     The bound keeps training in one task's memory; it is the only place where rows are left out.

@@ -19,13 +19,14 @@ def test_random_texts_equal_the_library():
         text = "".join(rng.choice(parts) for _ in range(rng.randrange(16)))
         ids = library.encode(text, add_special_tokens=False).ids
         assert bpe.encode(text) == ids, repr(text)
-        assert " ".join(map(bpe.pieces.__getitem__, bpe.parts(text))) == library.decode(ids, skip_special_tokens=False) == bpe.decode(ids), repr(text)
+        assert bpe.code([text])[0][1] == library.decode(ids, skip_special_tokens=False) == bpe.decode(ids), repr(text)
 
 
 def test_forced_boundaries_exist():
     bpe = load(PATH)
     assert 0 < bpe.inside.sum() < bpe.inside.size
-    assert len(bpe.fragments("qxzqj")) > 1 and "".join(bpe.fragments("qxzqj")) == "qxzqj"
+    cut = bpe.fragments([b"qxzqj", b"the", b"qxzqj"])
+    assert cut[0] == cut[2] and len(cut[0]) > 1 and b"".join(cut[0]) == b"qxzqj" and cut[1] == [b"the"]
 
 
 def test_rows(spark, sf):

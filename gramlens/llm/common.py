@@ -134,8 +134,8 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, blank: np.ndarray = _BLAN
     heads = np.searchsorted(at, first)
     sums = np.add.reduceat(value, heads)
     lengths = np.diff(np.append(heads, len(at)))
-    salt = np.uint64(0xA24BAED4963EE407)
-    hashes = mix64(sums + lengths.astype(np.uint64) * salt)
+    salt = 0xA24BAED4963EE407
+    hashes = mix64(sums + lengths.astype(np.uint64) * np.uint64(salt))
     bounds = np.searchsorted(first, offsets).astype(np.int64)
     if not stems:
         return hashes, bounds
@@ -144,5 +144,5 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, blank: np.ndarray = _BLAN
     for size in stems:
         long = np.flatnonzero(lengths > size)
         head = heads[long]
-        more.append((long, mix64(upto[head + size - 1] - upto[head] + value[head] + np.uint64(size + 1000) * salt)))
+        more.append((long, mix64(upto[head + size - 1] - upto[head] + value[head] + np.uint64((size + 1000) * salt & 0xFFFFFFFFFFFFFFFF))))
     return hashes, bounds, more

@@ -57,7 +57,7 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, size: int) -> list[np.nd
             acc = words[a:a + 1].copy()
             for k in range(a + 1, b):
                 acc = mix64(acc * np.uint64(0x9FB21C651E98DF25)) + words[k:k + 1]
-            out.append(mix64(acc + np.uint64(b - a) * np.uint64(0xD6E8FEB86659FD93)))
+            out.append(mix64(acc + np.uint64((b - a) * 0xD6E8FEB86659FD93 & 0xFFFFFFFFFFFFFFFF)))
         else:
             out.append(np.zeros(0, np.uint64))
     return out

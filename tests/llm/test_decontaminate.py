@@ -20,9 +20,9 @@ def found(spark, docs, items, **options):
 
 def test_cases(spark):
     items = [(1, Q), (1, Q), (2, None), (3, ""), (4, "short one of five words"), (5, "he has 7 and 7")]
-    docs = [(1, f"Before this. {Q}. After that."), (2, OTHER.upper().lower()), (3, f"x y z {OTHER} tail"), (4, f"x {MIXED} tail"), (5, None), (6, ""), (7, "plain words " * 20_000),
+    docs = [(1, f"Before this. {Q}. After that."), (2, OTHER.lower()), (3, f"x y z {OTHER} tail"), (4, f"x {MIXED} tail"), (5, None), (6, ""), (7, "plain words " * 20_000),
             (8, "some short one of five words here"), (None, f"lead {Q}"), (9, Q), (9, Q), (10, " ".join(Q.split()[:9])), (11, "now he has 9 and 9 left"), (12, "now he has 9 and 8 left")]
-    want = [("1", 1), ("11", 5), ("3", 1), ("8", 4), ("9", 1), ("None", 1)]
+    want = [("1", 1), ("11", 5), ("2", 1), ("3", 1), ("8", 4), ("9", 1), ("None", 1)]
     assert found(spark, docs, items) == want
     assert found(spark, docs, items, broadcast_windows=0) == want
     assert found(spark, docs[:0], items) == [] and found(spark, docs, items[:0]) == []

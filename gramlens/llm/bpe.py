@@ -212,28 +212,27 @@ def load(path: str) -> BoundaryBpe:
     return _LOADED[path]
 
 
-def _coded(path: str, digest: bool):
+FORMS = {"digests": "ids_sha256 string, decoded_sha256 string", "whole": "ids array<int>, decoded string", "ids": "ids array<int>, decoded_sha256 string"}
+
+
+def _coded(path: str, form: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(path)
         for batch in batches:
             counts, codes, plain = [], [], []
             for ids, decoded in bpe.code(texts_of(batch, "text")):
                 counts.append(len(ids) // 4)
-                codes.append(hashlib.sha256(ids).hexdigest() if digest else np.frombuffer(ids, "<i4"))
-                plain.append(hashlib.sha256(decoded.encode("utf-8", "surrogatepass")).hexdigest() if digest else decoded)
-            n = batch.schema.get_field_index("text")
-            rest = [batch.column(i) for i in range(batch.num_columns) if i != n]
-            names = [f for f in batch.schema.names if f != "text"]
-            made = [pa.array(counts, pa.int64()), pa.array(codes, pa.string() if digest else pa.list_(pa.int32())), pa.array(plain, pa.string())]
-            yield pa.RecordBatch.from_arrays([*rest, *made], names=[*names, "n_tokens", *(("ids_sha256", "decoded_sha256") if digest else ("ids", "decoded"))])
+                codes.append(hashlib.sha256(ids).hexdigest() if form == "digests" else np.frombuffer(ids, "<i4"))
+                plain.append(decoded if form == "whole" else hashlib.sha256(decoded.encode()).hexdigest())
+            made = [pa.array(counts, pa.int64()), pa.array(codes, pa.string() if form == "digests" else pa.list_(pa.int32())), pa.array(plain, pa.string())]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *made], names=["doc_id", "n_tokens", *(f.split()[0] for f in FORMS[form].split(", "))])
     return run
 
 
-def encode_documents(docs: DataFrame, path: str, digest: bool = False, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """Ids and decoded text of every document, or their SHA-256 digests. No shuffle.
+def encode_documents(docs: DataFrame, path: str, form: str = "whole", text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """doc_id and n_tokens of every document, with its ids and decoded text or digests of them. No shuffle.
 
-    Returns doc_id, n_tokens and either ids (array of int) and decoded, or ids_sha256 and decoded_sha256.
+    form: "whole" (ids and decoded), "ids" (ids and decoded_sha256) or "digests" (ids_sha256 and decoded_sha256).
     """
-    tail = "ids_sha256 string, decoded_sha256 string" if digest else "ids array<int>, decoded string"
     return docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(
-        _coded(path, digest), f"doc_id bigint, n_tokens bigint, {tail}")
+        _coded(path, form), f"doc_id bigint, n_tokens bigint, {FORMS[form]}")

@@ -74,7 +74,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     from gramlens.llm.bpe import encode_documents
 
-    return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), digest=True)
+    return encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), form="digests")
 
 
 QUERIES = {

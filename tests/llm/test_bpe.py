@@ -32,7 +32,7 @@ def test_forced_boundaries_exist():
 def test_rows(spark, sf):
     library = Tokenizer.from_file(PATH)
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    got = {r.doc_id: r for r in encode_documents(docs, PATH, digest=True).collect()}
+    got = {r.doc_id: r for r in encode_documents(docs, PATH, form="digests").collect()}
     for r in docs.collect():
         ids = library.encode(r.text, add_special_tokens=False).ids
         assert got[r.doc_id].n_tokens == len(ids) and got[r.doc_id].ids_sha256 == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest()

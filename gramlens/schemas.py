@@ -1,0 +1,11 @@
+"""Explicit schemas of the tables that the engine passes around."""
+
+CORPUS_LINES = "doc_id bigint, line_no bigint, language string, source string, text string"
+SPLIT_LINES = f"{CORPUS_LINES}, ordinal bigint, split string"
+TEST_STRINGS = "string_id bigint, doc_id bigint, line_no bigint, piece_no int, language string, text string, n_bytes int"
+TRAIN_TEXTS = "model_id string, language string, doc_id bigint, line_no bigint, text string, charset string"
+GRAM_MODEL = "model_id string, n int, gram binary, cnt bigint, p double, rank int"
+SLOT_MODEL = "model_id string, slot int, cnt bigint, total bigint"
+SCORES = "string_id bigint, model_id string, score double"
+PREDICTIONS = "string_id bigint, language string, model_id string, score double, margin double, status string"
+SWEEP_ROWS = "kind string, param double, n_strings bigint, n_errors bigint, error_pct double"

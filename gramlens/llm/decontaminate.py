@@ -36,16 +36,16 @@ TOKEN = "[0-9]+(?:[.,][0-9]+)*|\x01?\\p{L}+"
 
 
 def tokens(text: Column) -> Column:
-    """Numbers and words in order; a word that stands for a name bears a mark."""
-    marked = F.regexp_replace(F.translate(text, _MARK, " "), NAME_START, f"$1{_MARK}$2")
-    return F.regexp_extract_all(marked, F.lit(TOKEN), 0)
+    """Numbers and words in order, lower-cased; a word that stands for a name bears a mark."""
+    marked = F.regexp_replace(F.replace(text, F.lit(_MARK), F.lit(" ")), NAME_START, f"$1{_MARK}$2")
+    return F.regexp_extract_all(F.lower(marked), F.lit(TOKEN), 0)
 
 
 def template(raw: Column) -> Column:
-    """The placeholder or the lower-cased form of every token."""
+    """Every token or its placeholder."""
     def one(t: Column) -> Column:
         return (F.when(t.startswith(_MARK), "<name>").when((t >= "0") & (t < ":"), "<num>")
-                .when(F.lower(t).isin(*UNITS), "<unit>").otherwise(F.lower(t)))
+                .when(t.isin(*UNITS), "<unit>").otherwise(t))
     return F.transform(raw, one)
 
 
@@ -61,21 +61,23 @@ def find_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDO
     items = benchmark.select(F.col(item_id).alias("item"), tokens(F.col(item_text)).alias("raw")).filter(F.size("raw") > 0).dropDuplicates(["item", "raw"])
     items = items.withColumn("t", template(F.col("raw"))).withColumn("n", F.size("t")).withColumn("size", F.least(F.lit(window), "n"))
     sizes = sorted(r[0] for r in items.select("size").distinct().collect())  # at most `window` values
-    rows = docs.select(*text_key(doc_id, text), F.col(doc_id).alias("d"), tokens(F.col(text)).alias("raw")).filter(F.size("raw") >= (sizes[0] if sizes else 1))
+    rows = docs.select(*text_key(doc_id, text), F.col(doc_id).alias("d"), tokens(F.col(text)).alias("raw"))
     rows = rows.withColumn("t", template(F.col("raw")))
     found = None
     for size in sizes or [window]:
         parts = items.filter(F.col("size") == size).select("item", "n", "raw", F.posexplode(_windows(size)).alias("q", "h"))
         parts = parts.groupBy("h").agg(F.collect_list(F.struct("item", "n", "q", F.slice("raw", F.col("q") + 1, size).alias("said"))).alias("uses"))
         few = parts.count() <= broadcast_windows
-        seen = rows.select("__k1", "__k2", "d", *(["raw"] if few else []), F.posexplode(_windows(size)).alias("p", "h"))
+        # The windows are a column of their own first: the generate and the join then share one stage of generated code,
+        # which hands rows on only where a window meets the benchmark.
+        seen = rows.withColumn("w", _windows(size)).select("__k1", "__k2", "d", *(["raw"] if few else []), F.posexplode("w").alias("p", "h"))
         met = seen.join(F.broadcast(parts) if few else parts, "h")
         if not few:
             met = met.join(rows.select("__k1", "__k2", "raw").dropDuplicates(["__k1", "__k2"]), ["__k1", "__k2"])
         met = met.select("__k1", "__k2", "d", "p", F.slice("raw", F.col("p") + 1, size).alias("read"), F.inline("uses"))
         met = met.select("*", (F.col("p") - F.col("q")).alias("diagonal"), F.lit(size).alias("size"))
         found = met if found is None else found.union(met)
-    slots = F.filter(F.arrays_zip("said", "read"), lambda x: x["said"].startswith(_MARK) | (x["said"] < ":") | F.lower(x["said"]).isin(*UNITS))
+    slots = F.filter(F.arrays_zip("said", "read"), lambda x: x["said"].startswith(_MARK) | (x["said"] < ":") | x["said"].isin(*UNITS))
     group = ["__k1", "__k2", "d", "item", "n", "size", "diagonal"]
     # A window that repeated rows show more than once counts once; each (item value, document value) is one entry of a set.
     cover = found.groupBy(*group).agg(F.array_sort(F.collect_set("q")).alias("qs"), F.array_distinct(F.flatten(F.collect_set(slots))).alias("slots"))

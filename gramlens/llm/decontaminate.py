@@ -69,8 +69,9 @@ def find_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDO
         parts = parts.groupBy("h").agg(F.collect_list(F.struct("item", "n", "q", F.slice("raw", F.col("q") + 1, size).alias("said"))).alias("uses"))
         few = parts.count() <= broadcast_windows
         # The windows are a column of their own first: the generate and the join then share one stage of generated code,
-        # which hands rows on only where a window meets the benchmark.
-        seen = rows.withColumn("w", _windows(size)).select("__k1", "__k2", "d", *(["raw"] if few else []), F.posexplode("w").alias("p", "h"))
+        # which hands rows on only where a window meets the benchmark. An inner generate would let the optimizer infer a
+        # filter on the array's size and push it to the scan, where it would make the template anew for every window.
+        seen = rows.withColumn("w", _windows(size)).select("__k1", "__k2", "d", *(["raw"] if few else []), F.posexplode_outer("w").alias("p", "h"))
         met = seen.join(F.broadcast(parts) if few else parts, "h")
         if not few:
             met = met.join(rows.select("__k1", "__k2", "raw").dropDuplicates(["__k1", "__k2"]), ["__k1", "__k2"])

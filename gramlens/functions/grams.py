@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, functions as F
 
 
@@ -10,23 +12,33 @@ def collapse_blanks(text: Column) -> Column:
     return F.trim(F.regexp_replace(text, "[ \t]+", " "))
 
 
-def _exploded(df: DataFrame, value: Column, size: Column, lo: int, hi: int) -> DataFrame:
-    """All pieces value[i, i + n) for n from lo to hi, by one nested transform and one generate."""
-    def of(n: int) -> Column:
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """`body(value)` with value computed once per row, also where body uses it inside lambdas."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def _exploded(df: DataFrame, value: Column, lo: int, hi: int) -> DataFrame:
+    """All pieces value[i, i + n) for n from lo to hi, by one nested transform and one generate.
+
+    The generate is an outer one: for an inner one the optimizer infers a filter on the array's size and pushes it to
+    the scan, where every array would be made a second time.
+    """
+    def of(v: Column, n: int) -> Column:
+        size = F.length(v)
         at = F.when(size >= n, F.sequence(F.lit(1), size - n + 1)).otherwise(F.array().cast("array<int>"))
-        return F.transform(at, lambda i: F.struct(F.lit(n).alias("n"), F.substring(value, i, F.lit(n)).alias("gram"), i.alias("pos")))
-    return df.select("*", F.inline(F.flatten(F.array(*[of(n) for n in range(lo, hi + 1)]))))
+        return F.transform(at, lambda i: F.struct(F.lit(n).alias("n"), F.substring(v, i, F.lit(n)).alias("gram"), i.alias("pos")))
+    pieces = _let(value, lambda v: F.flatten(F.array(*[of(v, n) for n in range(lo, hi + 1)])))
+    return df.select("*", F.inline_outer(pieces)).filter("gram is not null")
 
 
 def char_grams(df: DataFrame, lo: int, hi: int, text: str = "text") -> DataFrame:
     """The rows of df times the character n-grams of their text: n, gram (string), pos (from 1). Null texts give none."""
-    return _exploded(df, F.col(text), F.length(text), lo, hi)
+    return _exploded(df, F.col(text), lo, hi)
 
 
 def byte_grams(df: DataFrame, lo: int, hi: int, charset: str = "UTF-8", text: str = "text") -> DataFrame:
     """As char_grams, of the text's bytes in a charset (gram: binary); characters may be cut."""
-    raw = F.encode(text, charset)
-    return _exploded(df, raw, F.length(raw), lo, hi)
+    return _exploded(df, F.encode(text, charset), lo, hi)
 
 
 def barrier_grams(df: DataFrame, n: int = 6, boundary: str = "truncate", text: str = "text") -> DataFrame:
@@ -36,11 +48,11 @@ def barrier_grams(df: DataFrame, n: int = 6, boundary: str = "truncate", text: s
     """
     if boundary not in ("truncate", "drop"):
         raise ValueError(f"unknown boundary {boundary!r}")
-    parts = df.withColumn("__part", F.explode(F.split(text, "[\\x00-\\x1F\\x7F]+| {2,}"))).withColumn("__part", F.encode("__part", "UTF-8"))
-    size = F.length("__part")
-    last = size if boundary == "truncate" else size - n + 1
-    at = F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(F.array().cast("array<int>"))
-    return parts.select(*df.columns, F.explode(F.transform(at, lambda i: F.substring(F.col("__part"), i, F.lit(n)))).alias("gram"))
+    def of(v: Column) -> Column:
+        last = F.length(v) if boundary == "truncate" else F.length(v) - n + 1
+        return F.transform(F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(F.array().cast("array<int>")), lambda i: F.substring(v, i, F.lit(n)))
+    pieces = F.flatten(F.transform(F.split(text, "[\\x00-\\x1F\\x7F]+| {2,}"), lambda part: _let(F.encode(part, "UTF-8"), of)))
+    return df.select("*", F.explode_outer(pieces).alias("gram")).filter("gram is not null")
 
 
 def with_encodings(df: DataFrame, charsets: tuple[str, ...] = ("UTF-8", "ISO-8859-1"), text: str = "text") -> DataFrame:

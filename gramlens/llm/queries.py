@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from gramlens.llm.decontaminate import UNITS
+
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -92,7 +94,34 @@ QUERIES = {
 
 _BLANKS = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
 
+_UNITS = ", ".join(f"'{u}'" for u in UNITS)
+_TOKENS = r"""regexp_extract_all(lower(regexp_replace(replace(text, chr(1), ' '), '([\p{Ll}\p{N},;:] )(\p{Lu})', '\1' || chr(1) || '\2', 'g')), '[0-9]+(?:[.,][0-9]+)*|' || chr(1) || '?\p{L}+')"""
+_TEMPLATE = f"""list_transform(raw, lambda t: CASE WHEN starts_with(t, chr(1)) THEN '<name>' WHEN t >= '0' AND t < ':' THEN '<num>' WHEN t IN ({_UNITS}) THEN '<unit>' ELSE t END)"""
+_SLOT = f"(starts_with(said, chr(1)) OR said < ':' OR said IN ({_UNITS}))"
+_BASE32 = """array_to_string(list_transform(range(0, 32), lambda i: substring('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+  (((CAST(('0x' || substring(sha1(p), 5 * i // 4 + 1, 2)) AS INTEGER)) >> (3 - CAST(5 * i % 4 AS INTEGER))) & 31) + 1, 1)), '')"""
+
 ORACLES: dict[str, str] = {
+    "op3_decontaminate": f"""
+WITH items AS (SELECT DISTINCT item_id, raw FROM (SELECT item_id, {_TOKENS} AS raw FROM benchmark WHERE text IS NOT NULL) WHERE len(raw) > 0),
+shaped AS (SELECT item_id, raw, {_TEMPLATE} AS t, len(raw) AS n, least(len(raw), 8) AS size FROM items),
+parts AS (SELECT item_id, n, size, q, array_to_string(list_slice(t, q + 1, q + size), ' ') AS h, list_slice(raw, q + 1, q + size) AS said FROM shaped, unnest(range(0, n - size + 1)) AS u(q)),
+texts AS (SELECT DISTINCT doc_id, text, {_TOKENS} AS raw FROM documents WHERE text IS NOT NULL),
+seen AS (SELECT doc_id, text, size, p, array_to_string(list_slice(t, p + 1, p + size), ' ') AS h, list_slice(raw, p + 1, p + size) AS read
+  FROM (SELECT *, {_TEMPLATE} AS t FROM texts) d, (SELECT DISTINCT size FROM shaped) z, unnest(range(0, len(raw) - size + 1)) AS u(p)),
+met AS (SELECT s.doc_id, s.text, item_id, n, s.size, p - q AS diagonal, q, said, read FROM seen s JOIN parts b ON s.h = b.h AND s.size = b.size),
+spread AS (SELECT DISTINCT doc_id, text, item_id, diagonal, q, n, size FROM met),
+cover AS (SELECT doc_id, text, item_id, diagonal, n, sum(step) AS covered FROM (
+  SELECT *, least(size, coalesce(lead(q) OVER (PARTITION BY doc_id, text, item_id, diagonal ORDER BY q) - q, size)) AS step FROM spread) GROUP BY ALL),
+pairs AS (SELECT DISTINCT doc_id, text, item_id, diagonal, said, read FROM (SELECT doc_id, text, item_id, diagonal, unnest(said) AS said, unnest(read) AS read FROM met) WHERE {_SLOT}),
+torn AS (SELECT DISTINCT doc_id, text, item_id, diagonal FROM pairs GROUP BY doc_id, text, item_id, diagonal, said HAVING count(*) > 1)
+SELECT doc_id, item_id, CAST(max(n) AS BIGINT) AS n_tokens, CAST(max(covered) AS BIGINT) AS covered
+FROM cover ANTI JOIN torn USING (doc_id, text, item_id, diagonal) WHERE covered >= 0.5 * n GROUP BY doc_id, text, item_id
+""",
+    "op8_warc": f"""
+SELECT page_id, strlen(p) AS payload_bytes, {_BASE32} AS payload_digest, CASE WHEN page_id = most THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> most THEN most END AS refers_to
+FROM (SELECT page_id, coalesce(html, '') AS p, max(page_id) OVER (PARTITION BY coalesce(html, '')) AS most FROM pages)
+""",
     "op6_line_spread": f"""
 WITH lines AS (
   SELECT doc_id, coalesce(source, '') AS site, generate_subscripts(string_split(text, chr(10)), 1) AS p,

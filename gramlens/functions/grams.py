@@ -17,28 +17,39 @@ def _let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def _exploded(df: DataFrame, value: Column, lo: int, hi: int) -> DataFrame:
-    """All pieces value[i, i + n) for n from lo to hi, by one nested transform and one generate.
+#: Characters of a chunk; within one, finding the i-th character is cheap.
+CHUNK = 128
+
+
+def _pieces(v: Column, n: int, most: Column | int | None = None, offset: Column | int = 0) -> Column:
+    """The pieces v[i, i + n) for i up to `most`, as an array of (n, gram, pos)."""
+    last = F.length(v) - n + 1
+    last = last if most is None else F.least(last, F.lit(most))
+    at = F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(F.array().cast("array<int>"))
+    return F.transform(at, lambda i: F.struct(F.lit(n).alias("n"), F.substring(v, i, F.lit(n)).alias("gram"), (i + offset).alias("pos")))
+
+
+def _exploded(df: DataFrame, pieces: Column) -> DataFrame:
+    """The rows times their pieces.
 
     The generate is an outer one: for an inner one the optimizer infers a filter on the array's size and pushes it to
     the scan, where every array would be made a second time.
     """
-    def of(v: Column, n: int) -> Column:
-        size = F.length(v)
-        at = F.when(size >= n, F.sequence(F.lit(1), size - n + 1)).otherwise(F.array().cast("array<int>"))
-        return F.transform(at, lambda i: F.struct(F.lit(n).alias("n"), F.substring(v, i, F.lit(n)).alias("gram"), i.alias("pos")))
-    pieces = _let(value, lambda v: F.flatten(F.array(*[of(v, n) for n in range(lo, hi + 1)])))
     return df.select("*", F.inline_outer(pieces)).filter("gram is not null")
 
 
 def char_grams(df: DataFrame, lo: int, hi: int, text: str = "text") -> DataFrame:
     """The rows of df times the character n-grams of their text: n, gram (string), pos (from 1). Null texts give none."""
-    return _exploded(df, F.col(text), lo, hi)
+    def chunk(v: Column, k: Column) -> Column:
+        # A character is found by walking from the start of its string, so long texts are cut into overlapping chunks.
+        return _let(F.substring(v, k * CHUNK + 1, F.lit(CHUNK + hi - 1)), lambda c: F.flatten(F.array(*[_pieces(c, n, CHUNK, k * CHUNK) for n in range(lo, hi + 1)])))
+    pieces = _let(F.col(text), lambda v: F.flatten(F.transform(F.sequence(F.lit(0), F.floor(F.greatest(F.length(v) - 1, F.lit(0)) / CHUNK).cast("int")), lambda k: chunk(v, k))))
+    return _exploded(df, pieces)
 
 
 def byte_grams(df: DataFrame, lo: int, hi: int, charset: str = "UTF-8", text: str = "text") -> DataFrame:
     """As char_grams, of the text's bytes in a charset (gram: binary); characters may be cut."""
-    return _exploded(df, F.encode(text, charset), lo, hi)
+    return _exploded(df, _let(F.encode(text, charset), lambda v: F.flatten(F.array(*[_pieces(v, n) for n in range(lo, hi + 1)]))))
 
 
 def barrier_grams(df: DataFrame, n: int = 6, boundary: str = "truncate", text: str = "text") -> DataFrame:

@@ -50,9 +50,12 @@ class Identifier:
     def too_short(self) -> Column:
         return F.coalesce(F.octet_length("text"), F.lit(0)) < self.least()
 
-    def check_size(self, model: DataFrame) -> None:
-        if (n := model.count()) > BROADCAST_ENTRIES:
-            raise ValueError(f"{n} model entries are too many to broadcast; use the relational engine")
+    def collected(self, model: DataFrame):
+        """The model as a pandas frame; refused, not cut, beyond the bound for a broadcast."""
+        frame = model.limit(BROADCAST_ENTRIES + 1).toPandas()
+        if len(frame) > BROADCAST_ENTRIES:
+            raise ValueError(f"more than {BROADCAST_ENTRIES} model entries are too many to broadcast; use the relational engine")
+        return frame
 
 
 @dataclass(frozen=True)

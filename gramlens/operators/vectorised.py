@@ -189,8 +189,7 @@ def pick(scores: np.ndarray, seen: np.ndarray, languages: np.ndarray, highest: b
 
 def packed(ident, model: DataFrame, mapping: Mapping):
     """The scorer and the model ids, ready to be broadcast."""
-    ident.check_size(model)
-    frame = model.toPandas()
+    frame = ident.collected(model)
     names = model_order(frame.model_id)
     return scorer(ident, frame, names, mapping), names
 

@@ -55,13 +55,15 @@ class Corpus:
         return self.split.filter(F.col("split") == name)
 
     def strings(self, size: tuple[int, int] = S.WIDE, split: str = "test") -> DataFrame:
-        return test_strings(self.part(split), size[0], size[1], S.MAX_STRINGS, S.MIN_STRINGS)
+        """At most MAX_STRINGS per language, so they are kept for the query's several uses of them."""
+        return test_strings(self.part(split), size[0], size[1], S.MAX_STRINGS, S.MIN_STRINGS).cache()
 
     def train(self, most: int = S.TRAIN_BYTES, by: tuple[str, ...] = ("language",), charsets: tuple[str, ...] = ("UTF-8",)) -> DataFrame:
         return train_texts(self.part("train"), most, by, charsets)
 
     def model(self, ident) -> DataFrame:
-        return ident.train(self.train(S.BAYES_BYTES if isinstance(ident, SampledBayes) else S.TRAIN_BYTES))
+        """Trained once per query: a model is small, its training text is not."""
+        return ident.train(self.train(S.BAYES_BYTES if isinstance(ident, SampledBayes) else S.TRAIN_BYTES)).cache()
 
 
 def named(strings: DataFrame, predictions: DataFrame) -> DataFrame:

@@ -118,31 +118,59 @@ def _agree(cut: float, share: float):
     return run
 
 
-def _search_group(node: np.ndarray, root: np.ndarray, count: np.ndarray, sig: np.ndarray, side: np.ndarray, band: int, cut: float, share: float):
-    """Pairs across components of a block pair (side 0 against 1, or all of one block: side 2) that may link."""
-    left = np.flatnonzero(side != 1)
-    right = np.flatnonzero(side != 0)
+def _shared(one: np.ndarray, many: list[np.ndarray]) -> np.ndarray:
+    """How many elements each of the sorted arrays shares with the sorted array `one`."""
+    flat = np.concatenate(many)
+    hit = one[np.minimum(np.searchsorted(one, flat), len(one) - 1)] == flat
+    return np.add.reduceat(hit, np.cumsum([0, *(len(m) for m in many[:-1])]), dtype=np.int64)
+
+
+def _search_group(table: pa.Table, size: int, num: int, den: int, cut: float, share: float):
+    """Links across components of a block pair (side 0 against 1, or all of one block: side 2), confirmed on the sets.
+
+    Components that a link joins count as one from then on, so that a group gives a forest of links, not all of them.
+    """
+    node, root, count, side = (table[c].to_numpy() for c in ("node", "root", "n", "side"))
+    sig, band = _matrix(table["sig"].combine_chunks()), table["band"][0].as_py()
+    left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
     bands = band_keys(sig)
     mine = int(np.flatnonzero(bands[0] == band)[0])
+    maybe = []
     for i in left:
         js = right if side[i] == 0 else right[right > i]
         js = js[(root[js] != root[i]) & (np.minimum(count[js], count[i]) >= share * np.maximum(count[js], count[i]))]
         if len(js):
             js = js[(sig[js] == sig[i]).mean(axis=1) >= cut]
-            js = js[(bands[js, :mine] != bands[i, :mine]).all(axis=1)]  # the pair comes out of its first common band only
-            for j in js:
-                yield node[i], node[j]
+            js = js[(bands[js, :mine] != bands[i, :mine]).all(axis=1)]  # a pair is looked at in its first common band only
+            if len(js):
+                maybe.append((int(i), js))
+    need = sorted({i for i, _ in maybe} | {int(j) for _, js in maybe for j in js})
+    sets: dict[int, np.ndarray] = {}
+    if need:
+        part = table.select(["text"]).take(pa.array(need)).combine_chunks().to_batches()[0]
+        at = iter(need)
+        for *_, data, offsets in slices(part, "text"):
+            for s in shingle_sets(data, offsets, size):
+                sets[next(at)] = s
+    root = root.copy()
+    for i, js in maybe:
+        js = js[root[js] != root[i]]
+        if len(js):
+            both = _shared(sets[i], [sets[int(j)] for j in js])
+            for j in js[den * both >= num * (count[js] + count[i] - both)]:
+                if root[j] != root[i]:
+                    root[root == root[j]] = root[i]
+                    yield node[i], node[j]
 
 
-def _search(cut: float, share: float):
+def _search(size: int, num: int, den: int, cut: float, share: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
 
         def close():
-            t = pa.Table.from_batches(held).combine_chunks()
-            found = list(_search_group(t["node"].to_numpy(), t["root"].to_numpy(), t["n"].to_numpy(), _matrix(t["sig"].combine_chunks()), t["side"].to_numpy(), t["band"][0].as_py(), cut, share))
+            found = list(_search_group(pa.Table.from_batches(held).combine_chunks(), size, num, den, cut, share))
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in (0, 1)], names=["a", "b"])
+            return pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in (0, 1)], names=["u", "v"])
 
         last = None
         for batch in batches:
@@ -200,22 +228,20 @@ class NearDuplicates:
         plain = F.coalesce(F.col(text).cast("string"), F.lit(""))
         self.docs = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.xxhash64(plain).alias("k"), plain.alias("text"))
 
-    def _texts(self, pairs: DataFrame) -> DataFrame:
-        """The pairs with the texts of both sides, ready to be confirmed."""
-        need = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-        chosen = self.classes.join(need, "node", "left_semi").select("node", F.col("min_id").alias("d"), F.col("min_k").alias("mk"))
+    def _texts(self, nodes: DataFrame, name: str) -> DataFrame:
+        """(node, text): a text of each of the classes."""
+        chosen = self.classes.join(nodes.distinct(), "node", "left_semi").select("node", F.col("min_id").alias("d"), F.col("min_k").alias("mk"))
         found = self.docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("k") == F.col("mk"))).select("node", "text")
-        texts = self.space.keep(found.dropDuplicates(["node"]), f"texts-{self.round}")
-        side = lambda c: texts.select(F.col("node").alias(c), F.col("text").alias(f"text_{c}"))
-        return pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "text_a", "text_b")
+        return self.space.keep(found.dropDuplicates(["node"]), name)
 
     def _confirmed(self, pairs: DataFrame) -> DataFrame:
-        self.round += 1
-        return self.space.keep(self._texts(pairs).mapInArrow(_confirm(self.size, self.num, self.den), "u bigint, v bigint"), f"links-{self.round}")
+        texts = self._texts(pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))), "star-texts")
+        side = lambda c: texts.select(F.col("node").alias(c), F.col("text").alias(f"text_{c}"))
+        both = pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "text_a", "text_b")
+        return self.space.keep(both.mapInArrow(_confirm(self.size, self.num, self.den), "u bigint, v bigint"), "star-links")
 
     def run(self) -> DataFrame:
         """doc_id, k (hash of the text), n_shingles, component_id, kept and links (confirmed ones of the row's class)."""
-        self.round = 0
         keep = self.space.keep
         signed = keep(self.docs.mapInArrow(_sign(self.size), "doc_id bigint, k bigint, n_shingles bigint, node bigint, sig binary"), "signed")
         first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "k"))
@@ -238,9 +264,12 @@ class NearDuplicates:
                  .withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
                  .select("band", "node", "root", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"),
                          F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).alias("side")))
-        groups = dealt.join(self.classes.select("node", "n", "sig"), "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-        more = keep(groups.select("band", "i", "j", "node", "root", "n", "sig", "side").mapInArrow(_search(self.cut, self.share), "a bigint, b bigint").distinct(), "across")
-        links = links.union(self._confirmed(more))
+        dealt = keep(dealt, "dealt")
+        texts = self._texts(dealt.select("node"), "open-texts")
+        groups = dealt.join(self.classes.select("node", "n", "sig"), "node").join(texts, "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+        search = _search(self.size, self.num, self.den, self.cut, self.share)
+        across = groups.select("band", "i", "j", "node", "root", "n", "sig", "side", "text").mapInArrow(search, "u bigint, v bigint")
+        links = links.union(keep(across, "across"))
         roots = components(links, self.space, "all")
         whole = self.classes.select("node", "min_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
         ids = whole.groupBy("root").agg(F.min("min_id").alias("component_id"))

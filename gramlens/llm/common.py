@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -49,6 +50,9 @@ class Workspace:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         where = f"{self.root}/{name}"
         df.write.mode("overwrite").option("compression", "zstd").parquet(where)
+        # The shuffle files behind this table are of no more use; Spark removes them once the driver collects garbage.
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
         return self.spark.read.schema(df.schema).parquet(where)
 
     def drop(self, name: str) -> None:

@@ -195,16 +195,20 @@ def repeated_windows(docs: DataFrame, space: Workspace, depth: int) -> DataFrame
     texts = docs.join(by_text.hint("shuffle_hash"), same(docs, by_text)).select(docs["doc_id"], docs["k"], docs["text"], "spans")
     cells = keep(texts.mapInArrow(_cells(depth), CELLS).distinct(), "cells")  # rows that are repeated say the same
     core = ["c1", "c2"]
-    shared = cells.groupBy(*core).agg(F.count("*").alias("c")).filter("c > 1").select(*core)
-    left = keep(cells.join(shared, core, "left_semi"), "shared")
+    kinds = (cells.groupBy(*core, "before", "after").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "k", "low", "lo", "hi")).alias("one")))
+    kinds = keep(kinds, "kinds")
+    # Cells that are equal as a whole settle all their windows; what is left goes through its windows, one cell of a kind.
+    whole = cells.join(kinds.filter("c > 1").select(*core, "before", "after"), [*core, "before", "after"], "left_semi").select("doc_id", "k", (F.col("low") + F.col("lo")).alias("s"), (F.col("hi") - F.col("lo") + 1).alias("n"))
+    torn = kinds.groupBy(*core).agg(F.count("*").alias("m"), F.min("c").alias("least")).filter("m > 1 and least = 1").select(*core)
+    each = kinds.join(torn, core, "left_semi").select("one.*", *core, "before", "after")
+    each = each.select("doc_id", "k", "low", *core, "before", "after", F.explode(F.sequence("lo", "hi")).alias("j"))
     width = CELL - 1
-    each = left.select("doc_id", "k", "low", *core, "before", "after", F.explode(F.sequence("lo", "hi")).alias("j"))
     # Window j of a cell holds the last CELL - 1 - j bytes before the core and the first j bytes after it.
     side = F.concat(F.expr(f"substring(before, length(before) - ({width} - j) + 1, {width} - j)"), F.expr("substring(after, 1, j)"))
     each = each.select("doc_id", "k", F.col("low") + F.col("j"), F.xxhash64(*core, "j", side).alias("w1"), F.xxhash64(F.lit(1), *core, "j", side).alias("w2")).toDF("doc_id", "k", "s", "w1", "w2")
     equal = each.groupBy("w1", "w2").agg(F.count("*").alias("c")).filter("c > 1").select("w1", "w2")
     last = each.join(equal, ["w1", "w2"], "left_semi").select("doc_id", "k", "s", F.lit(1).alias("n"))
-    return settled.union(last)
+    return settled.union(whole).union(last)
 
 
 def remove_repeats(docs: DataFrame, depth: int = 200, with_bytes: bool = True, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
@@ -215,5 +219,7 @@ def remove_repeats(docs: DataFrame, depth: int = 200, with_bytes: bool = True, t
     rows = rows.withColumn("k", F.hash("k"))
     runs = repeated_windows(rows, space, depth).groupBy("doc_id", "k").agg(F.collect_list(F.struct("s", "n")).alias("runs"))
     runs = space.keep(runs.select(F.col("doc_id").alias("d"), F.col("k").alias("dk"), "runs"), "runs")
+    for name in ("again", "spans", "cells", "kinds"):
+        space.drop(name)
     joined = rows.join(runs.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("k") == F.col("dk")), "left")
     return joined.select("doc_id", "text", "runs").mapInArrow(_cut(depth, with_bytes), RESULT)

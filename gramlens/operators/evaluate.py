@@ -43,7 +43,7 @@ def confusion(rows: DataFrame) -> DataFrame:
 
 
 def confusion_pivot(rows: DataFrame, languages: list[str]) -> DataFrame:
-    return rows.groupBy("truth").pivot("language", languages).agg(F.count("*")).na.fill(0)
+    return rows.groupBy("truth").pivot("language", languages).agg(F.count(F.lit(1))).na.fill(0)
 
 
 def spacing(model: DataFrame, mapping: Mapping) -> DataFrame:

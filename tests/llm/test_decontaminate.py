@@ -34,3 +34,24 @@ def test_verbatim_passages_of_the_table(spark):
     texts = [(r.item_id, r.text) for r in items.collect()]
     planted = {r.doc_id for r in docs.collect() for _, t in texts if t in r.text}
     assert planted and {r.doc_id for r in find_contaminated(docs, items).collect()} == planted
+
+
+def test_names_that_open_sentences_and_names_of_other_lengths(spark):
+    apples = "Tom has 3 red apples in a bag. Mary gives him 4 more of them. Tom eats 2 apples after lunch. How many apples are left?"
+    train = "A train leaves Paris at 9 and reaches Lyon by noon. Then it goes from Lyon to Nice with 80 people. How long does Nice wait for Paris?"
+    swap = lambda t, *pairs: [t := t.replace(a, b) for a, b in pairs][-1]
+    other = swap(apples, ("Tom", "Ben"), ("Mary", "Lucy"), ("3", "30"), ("4", "7"), ("2", "11"))
+    far = swap(train, ("Paris", "New York"), ("Lyon", "San Diego"), ("Nice", "Salt Lake City"), ("80", "95"))
+    split = swap(other, ("Ben eats", "Carl eats"))
+    items = [(1, apples), (2, train), (3, "Where was Bob")]
+    docs = [(1, f"Lead. {other} Tail."), (2, far), (3, f"x\n{other}"), (4, split), (5, "There was Tim and This was Kim"), (6, "WORDS 3 IN 4 CAPITALS 5 ONLY 6 " * 20)]
+    want = [("1", 1), ("2", 2), ("3", 1)]
+    assert found(spark, docs, items) == want
+    assert found(spark, docs, items, broadcast_windows=0) == want
+
+
+def test_coverage_is_summed_over_the_diagonals_of_an_item(spark):
+    item = "one red two blue three green four black five white six pink seven grey eight brown nine gold ten silver"
+    words = item.split()
+    doc = " ".join(words[:9]) + " something of its own between them " + " ".join(words[9:18])
+    assert found(spark, [(1, doc), (2, " ".join(words[:9]))], [(1, item)]) == [("1", 1)]

@@ -143,8 +143,9 @@ class BayesScorer:
         text = ":".join(map(str, (self.ident.seed, *parts)))
         return (int(hashlib.md5(text.encode()).hexdigest()[:12], 16) + 0.5) / (1 << 48)
 
-    def _posterior(self, who: int, grams: np.ndarray) -> np.ndarray:
-        i, total = self.ident, np.zeros(self.v.shape[1])
+    def _posterior(self, who: int, grams: np.ndarray) -> tuple[np.ndarray, float]:
+        """Mean distribution over the trials and mean draws used."""
+        i, total, used = self.ident, np.zeros(self.v.shape[1]), 0
         for trial in range(1, i.trials + 1):
             gauss = math.sqrt(-2 * math.log(self._uniform(who, trial, "a"))) * math.cos(2 * math.pi * self._uniform(who, trial, "b"))
             offset, logs, draw = max(i.offset_mean + i.offset_sd * gauss, 1e-12), np.zeros(self.v.shape[1]), 0
@@ -158,15 +159,23 @@ class BayesScorer:
                 if p.max() > i.stop_mass:
                     break
             total += p
-        return total / i.trials
+            used += draw
+        return total / i.trials, used / i.trials
+
+    def known(self, text: str) -> np.ndarray:
+        return np.array([self.index.get(g, len(self.index)) for g in _char_grams(text, self.ident.lo, self.ident.hi)], np.int64)
+
+    def draws(self, who: int, text: str) -> float | None:
+        grams = self.known(text)
+        return self._posterior(who, grams)[1] if len(grams) and self.v.shape[1] else None
 
     def scores(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         out, seen = np.zeros((len(texts), self.v.shape[1])), np.zeros((len(texts), self.v.shape[1]), bool)
         for r, t in enumerate(texts):
-            grams = np.array([self.index.get(g, len(self.index)) for g in _char_grams(t, self.ident.lo, self.ident.hi)], np.int64)
+            grams = self.known(t)
             if len(grams):
                 seen[r] = True
-                out[r] = self.logs[grams].sum(axis=0) if self.ident.mode == "expected" else self._posterior(self.ids[r], grams)
+                out[r] = self.logs[grams].sum(axis=0) if self.ident.mode == "expected" else self._posterior(self.ids[r], grams)[0]
         return out, seen
 
 
@@ -226,3 +235,15 @@ def identify(ident, strings: DataFrame, model: DataFrame, mapping: Mapping) -> D
             found = label(ident, shared.value, batch.column("string_id").to_pylist(), batch.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(found.values(), kinds)], names=list(found))
     return strings.select("string_id", "text").mapInArrow(run, SCHEMA)
+
+
+def draws_used(ident, strings: DataFrame, model: DataFrame, mapping: Mapping) -> DataFrame:
+    """(string_id, draws): mean draws until a trial of the sampled identifier stops; null without grams or models."""
+    shared = strings.sparkSession.sparkContext.broadcast(packed(ident, model, mapping)[0])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column("string_id")
+            used = [shared.value.draws(who, t or "") for who, t in zip(ids.to_pylist(), batch.column("text").to_pylist())]
+            yield pa.RecordBatch.from_arrays([ids, pa.array(used, pa.float64())], names=["string_id", "draws"])
+    return strings.select("string_id", "text").mapInArrow(run, "string_id bigint, draws double")

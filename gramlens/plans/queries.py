@@ -14,6 +14,7 @@ from gramlens.operators import evaluate as E
 from gramlens.operators.identifiers import HashedVector, LengthWeighted, Linear, RankPenalty, SampledBayes, WindowSum
 from gramlens.operators.joins import as_of, interval_join, range_join
 from gramlens.operators.training import best_of
+from gramlens.operators.vectorised import draws_used
 from gramlens.plans import oracles as O, settings as S
 from gramlens.plans.sweep import best_map, sweep, tuning_gap as gap_rows
 from gramlens.sources.corpus import corpus_stats as stats, html_language, html_text, split_corpus, test_strings, to_lines, train_texts, wrap
@@ -223,13 +224,11 @@ for _n in (3, 4, 6, 7):
 
 @query(None)
 def bayes_draws_used(spark, sf):
-    """Mean draws until a trial stops, by true language (first strings of each, as drawing all is a workload of its own)."""
+    """Mean draws until a trial stops, by true language, over all strings and trials."""
     c = Corpus(spark, sf)
     strings = c.strings()
-    few = strings.withColumn("r", F.row_number().over(Window.partitionBy("language").orderBy(*KEY))).filter("r <= 5").drop("r")
-    ident = SampledBayes(trials=1, max_draws=40)
-    drawn = ident.sampled(few, c.model(ident), IDENTITY)
-    return drawn.join(few.select("string_id", "language"), "string_id").groupBy("language").agg(F.round(F.avg("draws"), 6).alias("mean_draws"))
+    ident = SampledBayes()
+    return draws_used(ident, strings, c.model(ident), IDENTITY).join(strings.select("string_id", "language"), "string_id").groupBy("language").agg(F.round(F.avg("draws"), 6).alias("mean_draws"))
 
 
 @query(O.with_(O.corpus(), O.train(), O.byte_model(3, 6, 3500), then="""

@@ -36,7 +36,7 @@ def query(oracle: str | None = None, name: str | None = None):
 
 KEY = ("doc_id", "line_no", "piece_no")
 WINDOW, LENGTHS, RANKS, HASHED = WindowSum(), LengthWeighted(), RankPenalty(), HashedVector()
-BAYES, DRAWN = SampledBayes(mode="expected"), SampledBayes(trials=2, max_draws=60)
+BAYES, DRAWN = SampledBayes(mode="expected"), SampledBayes()
 FAMILY = {"window": WINDOW, "lenweight": LENGTHS, "rank": RANKS, "bayes": BAYES, "hash": HASHED}
 
 

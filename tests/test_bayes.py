@@ -43,7 +43,7 @@ def loops(model, f, who, text):
 
 @pytest.mark.parametrize("mapping,f", [(IDENTITY, lambda p: p), (Mapping("gamma", 0.27), lambda p: p ** 0.27)], ids=str)
 def test_full_trials_and_draws(spark, mapping, f):
-    ident = SampledBayes()
+    ident = Q.DRAWN
     model = ident.train(spark.createDataFrame(TEXTS, "model_id string, line_no long, text string")).cache()
     plain = {}
     for r in model.collect():

@@ -2,6 +2,8 @@
 
 One Aho-Corasick pass over a text finds anchors (at-signs, plus signs, digits, schemes and identifier cues).
 From each anchor a deterministic local parser runs to the edges of the address or account and validates it.
+Accounts are searched from a cue to the next cue or the end of the text; an account has its country's length, or else
+ends with the longest run of whole groups that passes the checksum.
 Every parser is linear in what it reads and starts behind the last span of its kind, so that the spans of a
 kind never overlap and a text of any length is read about once.
 
@@ -32,12 +34,17 @@ _DOTTED = re.compile(r"[0-9]+(?:\.[0-9]+)*")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _URL = re.compile(r"[^\s<>\"'`{}|\\^\[\]]+")
-_IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}")
+_ACCOUNT = re.compile(r"[A-Z]{2}[0-9]{2}")
+_ACCOUNT_END = re.compile(r"(?:\x20?[A-Z0-9]){0,30}")
 _SECRET = re.compile(r"[\x20\t]*[=:]{1,2}[\x20\t]*[\"']?([A-Za-z0-9_+/=.-]{8,})")
 
 #: Schemes and identifier cues.
 SCHEMES = ("http://", "https://", "ftp://", "mailto:")
 CUES = ("iban", "account", "token", "secret", "password", "passwd", "api_key", "apikey", "access_key")
+#: Characters of an account by country.
+ACCOUNT_LENGTHS = {c: n for n, cs in {
+    15: "NO", 16: "BE", 18: "DK FI FO GL NL", 19: "MK SI", 20: "AT BA EE KZ LT LU XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ TL",
+    24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HU LB PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU", 31: "MT SC", 32: "LC"}.items() for c in cs.split()}
 
 _AUTOMATON = None
 
@@ -75,10 +82,33 @@ def _iban_ok(code: str) -> bool:
     return 15 <= len(code) <= 34 and int("".join(str(int(c, 36)) for c in moved)) % 97 == 1
 
 
+def _account_end(text: str, at: int) -> int | None:
+    """Where the account that starts at `at` ends, if there is one."""
+    stop = _ACCOUNT_END.match(text, at + 4).end()
+    ends = [at + i + 1 for i in range(stop - at) if text[at + i] != " "]
+    known = ACCOUNT_LENGTHS.get(text[at:at + 2], 0)
+    if 15 <= known <= len(ends) and _iban_ok(text[at:ends[known - 1]]):
+        return ends[known - 1]
+    for end in reversed(ends[14:]):
+        if (end == stop or text[end] == " ") and _iban_ok(text[at:end]):
+            return end
+    return None
+
+
+def _accounts(text: str, lo: int, hi: int) -> Iterator[tuple[int, int, str]]:
+    """Accounts that start from lo on and before hi."""
+    while m := _ACCOUNT.search(text, lo, hi):
+        end = _account_end(text, m.start())
+        if end:
+            yield m.start(), end, "iban"
+        lo = end or m.start() + 1
+
+
 def find_spans(text: str) -> list[tuple[int, int, str]]:
     """All spans of a text as (start, end, kind), by start and then by kind as listed in KINDS."""
     out: list[tuple[int, int, str]] = []
     email_end = dotted_end = card_end = phone_end = url_end = cue_end = 0
+    cue_from = None
     for last, (kind, size) in _automaton().iter(text):
         at = last - size + 1
         if kind == "digit":
@@ -120,15 +150,17 @@ def find_spans(text: str) -> list[tuple[int, int, str]]:
                     url_end = end
                     out.append((at, end, "url"))
         elif at >= cue_end:
-            if m := _SECRET.match(text, last + 1):
-                cue_end = m.end()
-                out.append((m.start(1), m.end(1), "secret"))
-            else:
-                for m in _IBAN.finditer(text, last + 1, min(len(text), last + 60)):
-                    if _iban_ok(m.group()):
-                        cue_end = m.end()
-                        out.append((m.start(), m.end(), "iban"))
-                        break
+            if cue_from is not None:
+                out += (found := list(_accounts(text, cue_from, at)))
+                cue_end = max([cue_end, *(f[1] for f in found)])
+            cue_from = max(last + 1, cue_end)
+            if at >= cue_end and (m := _SECRET.match(text, last + 1)):
+                account = _ACCOUNT.match(text, m.start(1)) and _account_end(text, m.start(1)) or 0
+                if account < m.end(1):  # else the accounts behind the cue have it
+                    cue_end = cue_from = m.end(1)
+                    out.append((m.start(1), cue_end, "secret"))
+    if cue_from is not None:
+        out += _accounts(text, cue_from, len(text))
     out.sort(key=lambda s: (s[0], _ORDER[s[2]]))
     return out
 

@@ -57,3 +57,16 @@ def test_rows(spark, sf):
     got = {r.doc_id: r.base_sha256 for r in find_personal_data(table).collect()}
     for r in table.collect():
         assert got[r.doc_id] == hashlib.sha256(",".join(f"{k}:{a}:{b}" for a, b, k in plain(r.text)).encode()).hexdigest()
+
+
+def test_accounts_far_from_their_cue_before_capitals_and_several():
+    gb, de, no = "GB82 WEST 1234 5698 7654 32", "DE89 3704 0044 0532 0130 00", "NO93 8601 1117 947"
+    accounts = lambda t: [t[a:b] for a, b, k in find_spans(t) if k == "iban"]
+    assert accounts(f"account of the beneficiary at the bank named below, payable in euros: {gb} soon") == [gb]
+    assert accounts("iban " + "word " * 5000 + gb) == [gb]
+    assert accounts(f"IBAN {de} BIC COBADEFF") == [de] and accounts(f"IBAN {no} OSLO") == [no]
+    assert accounts(f"accounts {gb}, {de} and\n{no}") == [gb, de, no]
+    assert accounts(f"account: customer1 has {gb}") == [gb] and accounts(f"account IBAN: {de.replace(' ', '')}") == [de.replace(" ", "")]
+    assert accounts(f"IBAN {gb[:-1]}3 X {de[:-1]}1") == [] and accounts(gb) == []
+    for text in ("account GB82" + " WEST" * 50_000, "IBAN" * 50_000, "account " + "AB12" * 50_000, "token=" * 50_000):
+        find_spans(text)

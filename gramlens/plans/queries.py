@@ -293,14 +293,18 @@ for _name, _ident in FAMILY.items():
         if _name in ("window", "lenweight"):
             query(O.with_(*O.FAMILY[_name](_maps, S.SHORT, "test", _OPEN), then=O.SWEPT), f"sweep_{_label}_{_name}_open")(partial(_sweep, ident=_ident, grid=_maps, sources=S.OPEN_SOURCES))
 
+# The SQL of the curves above, and the rows named bayes of the tables below, are the expected form; these draw.
+for _label, _maps in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
+    query(None, f"sweep_{_label}_bayes_sampled")(partial(_sweep, ident=DRAWN, grid=_maps))
+
 query(O.with_(*O.rank(S.INVERSES, S.SHORT), then=O.SWEPT), "inverse_rank")(partial(_sweep, ident=RANKS, grid=S.INVERSES))
 
 
-def _table(spark, sf, sources=None):
+def _table(spark, sf, sources=None, family=FAMILY):
     c = Corpus(spark, sf, sources)
     dev, test = c.strings(S.SHORT, "dev"), c.strings(S.SHORT)
     out = None
-    for name, ident in FAMILY.items():
+    for name, ident in family.items():
         model = c.model(ident)
         for part, grid in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
             rows = sweep(dev, model, ident, grid[1:]).collect()
@@ -316,6 +320,8 @@ def _table(spark, sf, sources=None):
 
 query(O.table_sql(), "table_large")(_table)
 query(O.table_sql(_OPEN), "table_open")(partial(_table, sources=S.OPEN_SOURCES))
+query(None, "table_large_bayes_sampled")(partial(_table, family={"bayes_sampled": DRAWN}))
+query(None, "table_open_bayes_sampled")(partial(_table, sources=S.OPEN_SOURCES, family={"bayes_sampled": DRAWN}))
 
 _SIZES = (50, 100, 200, 400, 800, 1500, 3000)
 _CURVE = [IDENTITY, *[Mapping("gamma", g) for g in (0.5, 0.8, 1.1, 1.7, 2.2, 3.0)]]

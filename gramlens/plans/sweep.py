@@ -2,7 +2,7 @@
 
 For the linear identifiers, for rank penalties and for the expected form of Bayes, all maps of a pass share the scan,
 the grams and the join with the model; each map is one more column of the aggregation. Hashed vectors need one
-standardisation per map and share only the slot counts.
+standardisation per map and sampled Bayes its draws, so these are scored map by map on the vectorised engine.
 """
 
 from __future__ import annotations
@@ -12,7 +12,6 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 from gramlens.functions.mappings import IDENTITY, Mapping, penalty_table
 from gramlens.operators.evaluate import error_rate, judged
 from gramlens.operators.identifiers import HashedVector, Linear, RankPenalty, SampledBayes
-from gramlens.operators.training import best_of
 
 #: Maps of one pass; more would make the generated aggregation too large to compile.
 PER_PASS = 32
@@ -83,7 +82,7 @@ def sweep(strings: DataFrame, model: DataFrame, ident, maps: list[Mapping]) -> D
         if isinstance(ident, HashedVector) or isinstance(ident, SampledBayes) and ident.mode == "sampled":
             part = None
             for m in some:
-                best = best_of(ident.scores(strings, model, m), ident.highest).select("string_id", F.col("language").alias("l0"))
+                best = ident.identify(strings, model, m, "vectorised").select("string_id", F.col("language").alias("l0"))
                 row = _rows(strings, best, [m])
                 part = row if part is None else part.union(row)
         else:

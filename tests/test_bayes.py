@@ -9,6 +9,7 @@ from gramlens.functions.mappings import IDENTITY, Mapping
 from gramlens.operators.identifiers import SampledBayes
 from gramlens.operators.vectorised import draws_used
 from gramlens.plans import queries as Q
+from gramlens.plans.sweep import sweep
 
 TEXTS = [("de", 0, "der hund und die katze laufen"), ("en", 0, "the dog and the cat run"), ("fr", 0, "le chien et le chat courent")]
 STRINGS = ["the cat and the dog", "le chat", "hund und katze", "x", "qq zz", "the le die"]
@@ -67,3 +68,18 @@ def test_draws_of_all_strings(spark, sf):
         sums.setdefault(r.language, []).append(loops(model, lambda p: p, r.string_id, r.text)[1])
     got = {r.language: r.mean_draws for r in Q.bayes_draws_used(spark, sf).collect()}
     assert got == {k: pytest.approx(sum(v) / len(v), abs=1e-6) for k, v in sums.items()}
+
+
+def test_sweep_draws(spark):
+    texts = spark.createDataFrame(TEXTS, "model_id string, line_no long, text string")
+    model, plain = Q.DRAWN.train(texts).cache(), {}
+    for r in model.collect():
+        plain.setdefault(r.model_id, {})[bytes(r.gram).decode()] = r.p
+    truth = ["en", "de", "de", "en", "fr", "fr"]
+    strings = spark.createDataFrame([(k, t, x) for k, (t, x) in enumerate(zip(STRINGS, truth))], "string_id long, text string, language string")
+    maps = [IDENTITY, Mapping("gamma", 0.27)]
+    for row, f in zip(sweep(strings, model, Q.QUERIES["sweep_gamma_bayes_sampled"].keywords["ident"], maps).collect(), (lambda p: p, lambda p: p ** 0.27)):
+        said = [min((-round(v, 9), m) for m, v in loops(plain, f, k, t)[0].items())[1] for k, t in enumerate(STRINGS)]
+        assert (row.n_strings, row.n_errors) == (len(STRINGS), sum(a != b for a, b in zip(said, truth)))
+    for name in ("sweep_loglike_bayes_sampled", "table_large_bayes_sampled", "table_open_bayes_sampled"):
+        assert name in Q.QUERIES and name not in Q.ORACLES

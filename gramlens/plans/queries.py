@@ -640,6 +640,14 @@ def grams_table_function(spark, sf):
     return spark.sql("SELECT g.n, g.pos, g.gram, count(*) AS c FROM documents_for_grams d, LATERAL grams(substring(d.text, 1, 20), 1, 2) g GROUP BY g.n, g.pos, g.gram")
 
 
+@query("""SELECT n, gram, count(*) AS c FROM (SELECT n, substring(text, i, n) AS gram FROM documents, (SELECT CAST(unnest([1, 2]) AS INTEGER) AS n) ns, unnest(range(1, length(text) - n + 2)) AS u(i)) GROUP BY n, gram""")
+def grams_table_function_whole(spark, sf):
+    """The SQL table function over the whole texts of all documents."""
+    udfs.register(spark)
+    table(spark, sf, "documents").createOrReplaceTempView("documents_for_grams")
+    return spark.sql("SELECT g.n, g.gram, count(*) AS c FROM documents_for_grams d, LATERAL grams(d.text, 1, 2) g GROUP BY g.n, g.gram")
+
+
 @query(None)
 def gram_sketch_top(spark, sf):
     """Approximate commonest 5-grams per language from a sketch of fixed size."""

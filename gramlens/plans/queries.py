@@ -16,7 +16,7 @@ from gramlens.operators.joins import as_of, interval_join, range_join
 from gramlens.operators.training import best_of
 from gramlens.operators.vectorised import draws_used
 from gramlens.plans import oracles as O, settings as S
-from gramlens.plans.sweep import best_map, sweep, tuning_gap as gap_rows
+from gramlens.plans.sweep import best_map, finer, gammas, sweep, taus, tune, tuning_gap as gap_rows
 from gramlens.sources.corpus import corpus_stats as stats, html_language, html_text, split_corpus, test_strings, to_lines, train_texts, wrap
 from gramlens.sources.tables import table
 from gramlens.streaming.stream import language_counts, strings_with_time
@@ -293,6 +293,14 @@ for _name, _ident in FAMILY.items():
         if _name in ("window", "lenweight"):
             query(O.with_(*O.FAMILY[_name](_maps, S.SHORT, "test", _OPEN), then=O.SWEPT), f"sweep_{_label}_{_name}_open")(partial(_sweep, ident=_ident, grid=_maps, sources=S.OPEN_SOURCES))
 
+#: Grids at the published steps for every identifier, and the steps near a minimum.
+FULL = {"gamma": [IDENTITY, *gammas()], "loglike": [IDENTITY, *taus()]}
+FINE = {"gamma": 0.01, "loglike": 0.1}
+FULL_FAMILY = {"window": WINDOW, "lenweight": LENGTHS, "rank": RANKS, "bayes_expected": BAYES, "bayes_sampled": DRAWN, "hash": HASHED}
+for _name, _ident in FULL_FAMILY.items():
+    for _label, _maps in FULL.items():
+        query(None, f"sweep_{_label}_{_name}_full")(partial(_sweep, ident=_ident, grid=_maps))
+
 # The SQL of the curves above, and the rows named bayes of the tables below, are the expected form; these draw.
 for _label, _maps in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
     query(None, f"sweep_{_label}_bayes_sampled")(partial(_sweep, ident=DRAWN, grid=_maps))
@@ -300,17 +308,16 @@ for _label, _maps in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
 query(O.with_(*O.rank(S.INVERSES, S.SHORT), then=O.SWEPT), "inverse_rank")(partial(_sweep, ident=RANKS, grid=S.INVERSES))
 
 
-def _table(spark, sf, sources=None, family=FAMILY):
+def _table(spark, sf, sources=None, family=FAMILY, grids=None, fine=None):
     c = Corpus(spark, sf, sources)
     dev, test = c.strings(S.SHORT, "dev"), c.strings(S.SHORT)
     out = None
     for name, ident in family.items():
         model = c.model(ident)
-        for part, grid in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
-            rows = sweep(dev, model, ident, grid[1:]).collect()
-            if not rows or not rows[0].n_strings:
+        for part, grid in (grids or {"gamma": S.GAMMAS, "loglike": S.TAUS}).items():
+            if dev.isEmpty():
                 continue
-            got = sweep(test, model, ident, [IDENTITY, best_map(rows, grid[1:])])
+            got = sweep(test, model, ident, [IDENTITY, tune(dev, model, ident, grid[1:], fine and fine[part])])
             base = got.filter("kind = 'identity'").select(F.lit(name).alias("identifier"), F.lit(part).alias("mapping"), "n_strings", F.col("n_errors").alias("e0"), F.round("error_pct", 6).alias("base_pct"))
             line = base.crossJoin(got.filter("kind <> 'identity'").select("param", F.col("n_errors").alias("e1"), F.round("error_pct", 6).alias("mapped_pct")))
             line = line.select("identifier", "mapping", "n_strings", "base_pct", "param", "mapped_pct", F.round(E.relative_change(F.col("e0"), F.col("e1")), 6).alias("change_pct"))
@@ -320,6 +327,8 @@ def _table(spark, sf, sources=None, family=FAMILY):
 
 query(O.table_sql(), "table_large")(_table)
 query(O.table_sql(_OPEN), "table_open")(partial(_table, sources=S.OPEN_SOURCES))
+query(None, "table_large_full")(partial(_table, family=FULL_FAMILY, grids=FULL, fine=FINE))
+query(None, "table_open_full")(partial(_table, sources=S.OPEN_SOURCES, family=FULL_FAMILY, grids=FULL, fine=FINE))
 query(None, "table_large_bayes_sampled")(partial(_table, family={"bayes_sampled": DRAWN}))
 query(None, "table_open_bayes_sampled")(partial(_table, sources=S.OPEN_SOURCES, family={"bayes_sampled": DRAWN}))
 
@@ -373,6 +382,19 @@ def tuning_gap(spark, sf):
     return rows.select("kind", "dev_param", "test_param", r6("dev_tuned_pct"), r6("test_tuned_pct"), r6("gap_pct"))
 
 
+@query(None)
+def tuning_gap_full(spark, sf):
+    """The gap on the full grids and the finer points near the best of either split."""
+    c = Corpus(spark, sf)
+    model, parts, grid = c.model(WINDOW), (c.strings(S.SHORT, "dev"), c.strings(S.SHORT)), []
+    for part, maps in FULL.items():
+        best = [best_map(sweep(p, model, WINDOW, maps[1:]).collect(), maps[1:]) for p in parts]
+        near = {m.param: m for m in [*maps[1:], *(m for b in best for m in finer(b, FINE[part]))]}
+        grid += [near[p] for p in sorted(near)]
+    rows = gap_rows(*(sweep(p, model, WINDOW, grid) for p in parts))
+    return rows.select("kind", "dev_param", "test_param", r6("dev_tuned_pct"), r6("test_tuned_pct"), r6("gap_pct"))
+
+
 _TOPS = (50, 200, 1000, 3500)
 
 

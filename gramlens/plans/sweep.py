@@ -102,12 +102,18 @@ def best_map(rows: list, maps: list[Mapping]) -> Mapping:
     return min(maps, key=lambda m: (errors[m.kind, m.param], distance_from_identity(m)))
 
 
+def finer(m: Mapping, step: float) -> list[Mapping]:
+    """Nine points on either side of a map's parameter, and itself."""
+    near = [round(m.param + k * step, 6) for k in range(-9, 10)]
+    return [Mapping(m.kind, p, m.scale) for p in near if m.kind != "gamma" or p > 0]
+
+
 def tune(dev: DataFrame, model: DataFrame, ident, coarse: list[Mapping], fine_step: float | None = None) -> Mapping:
     """The best map on development strings, from a coarse grid and a finer one of ten points on either side."""
     first = best_map(sweep(dev, model, ident, coarse).collect(), coarse)
     if fine_step is None or first.param is None:
         return first
-    near = [Mapping(first.kind, p, first.scale) for k in range(-9, 10) if first.kind != "gamma" or round(first.param + k * fine_step, 6) > 0 for p in [round(first.param + k * fine_step, 6)]]
+    near = finer(first, fine_step)
     return best_map(sweep(dev, model, ident, near).collect(), near)
 
 

@@ -10,8 +10,8 @@ components are searched in full, block against block, for pairs across component
 compared inside the task and only pairs that may reach the threshold come out. Every pair that comes out of either
 step is confirmed on the full sets. Alternating large-star and small-star gives the components.
 
-A pair at the threshold misses all bands with a chance of about 1e-7 (shares a band: 1 - (1 - t**ROWS)**BANDS) and
-fails the signature check, which allows 5.5 standard deviations, with less.
+A pair at the threshold t misses all bands with a chance of (1 - t**ROWS)**BANDS: about 1e-7 at 0.85, 1.5e-5 at 0.8,
+the default. It fails the signature check, which allows 5.5 standard deviations, with less than 1e-7.
 
 A null text, an empty text or one without words has an empty set, is linked with nothing and is its own component.
 Rows with equal ids and different texts are different documents; a component's id is the smallest of its ids, null
@@ -241,7 +241,8 @@ class NearDuplicates:
         return self.space.keep(both.mapInArrow(_confirm(self.size, self.num, self.den), "u bigint, v bigint"), "star-links")
 
     def run(self) -> DataFrame:
-        """doc_id, k (hash of the text), n_shingles, component_id, kept and links (confirmed ones of the row's class)."""
+        """doc_id, k (hash of the text), n_shingles, component_id, kept and links (those of the row's class in the star steps and the forest, not all
+        confirmable ones)."""
         keep = self.space.keep
         signed = keep(self.docs.mapInArrow(_sign(self.size), "doc_id bigint, k bigint, n_shingles bigint, node bigint, sig binary"), "signed")
         first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "k"))
@@ -281,7 +282,7 @@ class NearDuplicates:
 
 
 def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """One row per document: doc_id, n_shingles, component_id, kept and the confirmed links of its class."""
+    """One row per document: doc_id, n_shingles, component_id, kept and the links of its class from the star steps and the forest."""
     return NearDuplicates(docs, size, num, den).run().drop("k")
 
 

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import tempfile
 import uuid
 
@@ -13,15 +12,18 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of text that one vectorised step works on; bounds the arrays a worker holds at once.
 SLICE_BYTES = 2 << 20
+#: The runtime setting that lets Spark delete the shuffle files of a query as soon as the query has ended.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
+    """The folder named in spark.checkpoint.dir; a temporary one where that is unset and all runs on this machine (tests)."""
+    named = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if named:
         return named.rstrip("/")
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gramlens-"))
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gramlens-"))
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
@@ -48,15 +50,23 @@ class Workspace:
         atexit.register(remove, spark, self.root)
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
-        where = f"{self.root}/{name}"
-        df.write.mode("overwrite").option("compression", "zstd").parquet(where)
-        # The shuffle files behind this table are of no more use; Spark removes them once the driver collects garbage.
-        gc.collect()
-        self.spark.sparkContext._jvm.System.gc()
+        """Write a table and read it again; the shuffle files behind it go as soon as it is written."""
+        where, conf = f"{self.root}/{name}", self.spark.conf
+        before = conf.get(CLEANUP, None)
+        conf.set(CLEANUP, "true")
+        try:
+            df.write.mode("overwrite").option("compression", "zstd").parquet(where)
+        finally:
+            conf.unset(CLEANUP) if before is None else conf.set(CLEANUP, before)
         return self.spark.read.schema(df.schema).parquet(where)
 
-    def drop(self, name: str) -> None:
-        remove(self.spark, f"{self.root}/{name}")
+    def drop(self, *names: str) -> None:
+        for name in names:
+            remove(self.spark, f"{self.root}/{name}")
+
+    def close(self) -> None:
+        """Delete all tables; for runs whose result no longer needs them."""
+        remove(self.spark, self.root)
 
 
 def texts_of(batch: pa.RecordBatch, column: str) -> list[str]:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 BLANKS = " \t\n\x0b\x0c\r"
 BLANK_RUN = r"[\x20\x09-\x0D]+"
@@ -26,3 +26,35 @@ def text_key(*columns: str) -> list[Column]:
     same = [F.col(c) for c in columns]
     marks = [F.col(c).isNull() for c in columns]
     return [F.xxhash64(*same, *marks).alias("__k1"), F.xxhash64(F.lit(1), *same, *marks).alias("__k2")]
+
+
+def quoted(name: str) -> str:
+    """A column name as Spark's parser reads it, dots and backticks included."""
+    return "`" + name.replace("`", "``") + "`"
+
+
+def whole_row(df: DataFrame, name: str = "__r") -> Column:
+    """All columns of a table as one struct, so that no helper column can clash with them."""
+    return F.struct(*[F.col(quoted(c)) for c in df.columns]).alias(name)
+
+
+def fields_of(names, row: str = "__r") -> list[Column]:
+    """The columns of a struct made by `whole_row`."""
+    return [F.col(row).getField(c).alias(c) for c in names]
+
+
+#: A group is hot if it has more than one in HOT_SHARE of all rows; there are at most HOT_SHARE hot groups.
+HOT_SHARE = 2000
+
+
+def hot_join(rows: DataFrame, groups: DataFrame, on: list[str], count: str, total: int, how: str = "left_semi") -> DataFrame:
+    """rows joined with groups (one row per value of `on`, `count` saying how many rows have it) without hot tasks.
+
+    Hot groups are broadcast, which their definition bounds to HOT_SHARE rows whatever the size of the data; so none
+    of their rows is shuffled. All other groups join by shuffle, and none of them holds more than one in HOT_SHARE
+    of the rows. `how` is "left_semi" or "inner"; `groups` should be a written table, as it is read twice.
+    """
+    hot = F.col(count) > total / HOT_SHARE
+    few, many = F.broadcast(groups.filter(hot)), groups.filter(~hot)
+    rest = rows.join(F.broadcast(groups.filter(hot).select(*on)), on, "left_anti")
+    return rows.join(few, on, how).unionByName(rest.join(many, on, how))

@@ -1,19 +1,26 @@
 """Byte strings of a given length that start in two places or more: a depth-limited radix sort of suffixes.
 
-Suffixes are ordered only through `depth` bytes, most significant digit first, and a group that has one member left
-leaves the sort. Three things keep what is moved far below one record per suffix:
-
-* Every window of `depth` bytes is assigned to one anchor inside it, the leftmost of its K-byte strings with the
-  smallest order value. The assignment depends on the window's bytes alone, so equal windows have equal anchors at
-  equal offsets, and neighbouring windows share theirs: one record stands for all windows of an anchor.
-* First pass: the K bytes at the anchor. A key that occurs once ends there, with all its windows.
-* Second pass: the whole span of an anchor's windows. Spans that occur twice or more settle all their windows.
-* Last pass, only for spans that are alone although their key is not: cells of CELL neighbouring windows by the bytes
-  that the windows of a cell share (the core), then by what each window has left and right of the core. Equal groups
-  are the repeated windows.
-
-Keys of a pass are hashes; a decision rests on 128 bits at least. Each pass is an aggregation that combines on the
-map side, so a passage that a third of all documents share is one row per task. All passes write to shared storage.
+Suffixes are put into groups by digits, most significant digit first, through `depth` bytes and no further; a group
+with one member leaves the sort after each pass, and groups that are equal through the last digit are exactly the
+repeated windows. Only the partition into equal groups is of use here, so a digit is dealt to tasks by its hash and
+groups are told apart by 128 bits at least; no order between groups is made.
+
+A record for every suffix would be some 24 bytes for each byte of text in every pass. So one record stands for many
+suffixes as long as their digits are shared:
+
+* Pre-filter. Every window of `depth` bytes is assigned to one anchor inside it, the leftmost of its K-byte strings with
+  the smallest order value. The assignment depends on the window's bytes alone, so equal windows have equal anchors at
+  equal offsets, and neighbouring windows share theirs: one record, a run, stands for all windows of an anchor.
+* Digit 1: the K bytes at the anchor. A key that occurs once ends there, with all its windows. A key all of whose runs
+  are equal from end to end is done: all its windows repeat.
+* Digit 2, for the other keys: the bytes of the whole run. Runs that occur twice or more are done.
+* Digit 3, for runs that are alone although their key is not: cells of CELL neighbouring windows by the bytes that all
+  windows of a cell hold (the core). Cells that are equal as a whole are done.
+* Digits 4 and 5, for single windows of what is left: the bytes before the core, then the bytes behind it. What is in
+  a group of two or more behind the last digit repeats.
+
+Counting combines on the map side, and groups that hold a large share of all rows never meet in one task (hot_join).
+All passes write to shared storage, so a lost executor costs no more than its tasks.
 
 A null text is an empty text; texts shorter than `depth` have no windows and stay whole. Rows are told apart by id
 and text; a row that is repeated counts as two places. Matches never cross documents. Other columns are ignored.
@@ -30,6 +37,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from gramlens.llm.common import Workspace, slices
+from gramlens.llm.native import hot_join
 
 #: Bytes of an anchor's key and windows of a cell.
 K, CELL = 48, 32
@@ -136,13 +144,13 @@ def _cells(depth: int):
                 if c1:
                     n = len(c1)
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array([batch.column("doc_id")[i].as_py()] * n, pa.int64()), pa.array([batch.column("k")[i].as_py()] * n, pa.int32()), _signed(c1), _signed(c2),
+                        [pa.array([batch.column("doc_id")[i].as_py()] * n, pa.int64()), pa.array([batch.column("k")[i].as_py()] * n, pa.int64()), _signed(c1), _signed(c2),
                          pa.array(left, pa.binary()), pa.array(right, pa.binary()), *(pa.array(x, pa.int32()) for x in (lo, hi, base))],
                         names=["doc_id", "k", "c1", "c2", "before", "after", "lo", "hi", "low"])
     return run
 
 
-CELLS = "doc_id bigint, k int, c1 bigint, c2 bigint, before binary, after binary, lo int, hi int, low int"
+CELLS = "doc_id bigint, k bigint, c1 bigint, c2 bigint, before binary, after binary, lo int, hi int, low int"
 
 
 def covered(n: int, runs, depth: int) -> np.ndarray:
@@ -178,48 +186,56 @@ def _cut(depth: int, with_bytes: bool):
     return run
 
 
+def _through(rows: DataFrame, space: Workspace, name: str, digit: str) -> DataFrame:
+    """One pass: rows (g1, g2, ...) whose group and digit another row has too, with the new group in g1 and g2."""
+    rows = rows.select(*[c for c in rows.columns if c not in ("g1", "g2", digit)], F.xxhash64("g1", "g2", digit).alias("g1"), F.xxhash64(F.lit(1), "g2", "g1", digit).alias("g2"))
+    rows = space.keep(rows, f"{name}-rows")
+    groups = space.keep(rows.groupBy("g1", "g2").agg(F.count("*").alias("c")).filter("c > 1"), f"{name}-groups")
+    return hot_join(rows, groups, ["g1", "g2"], "c", rows.count())
+
+
 def repeated_windows(docs: DataFrame, space: Workspace, depth: int) -> DataFrame:
     """(doc_id, k, s, n): runs of n windows from start s that occur elsewhere as well. docs has doc_id, k and text (bytes)."""
-    keep = space.keep
-    found = keep(docs.mapInArrow(_list_anchors(depth), "doc_id bigint, k int, key bigint, span bigint, s int, n int, o int"), "anchors")
-    twice = found.groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key")
-    again = keep(found.join(twice, "key"), "again")
-    space.drop("anchors")
-    spans = keep(again.groupBy("key", "span").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "k", "s", "n", "o")).alias("one")), "spans")
-    settled = again.join(spans.filter("c > 1").select("key", "span"), ["key", "span"], "left_semi").select("doc_id", "k", "s", "n")
-    # A key whose spans are not all settled is taken on: each of its spans by one of its places.
-    mixed = spans.groupBy("key").agg(F.count("*").alias("m"), F.min("c").alias("least")).filter("m > 1 and least = 1").select("key")
-    on = spans.join(mixed, "key", "left_semi").select("one.*")
+    keep, place = space.keep, ["doc_id", "k", "s", "n"]
+    found = keep(docs.mapInArrow(_list_anchors(depth), "doc_id bigint, k bigint, key bigint, span bigint, s int, n int, o int"), "anchors")
+    total = found.count()
+    one = F.min("span") == F.max("span")
+    keys = keep(found.groupBy("key").agg(F.count("*").alias("c"), one.alias("even")).filter("c > 1"), "keys")
+    again = keep(hot_join(found, keys, ["key"], "c", total, "inner").drop("c"), "again")
+    space.drop("anchors", "keys")
+    even, uneven = again.filter("even").select(*place), again.filter("not even").drop("even")
+    spans = keep(uneven.groupBy("key", "span").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "k", "s", "n", "o")).alias("one")), "spans")
+    settled = hot_join(uneven, spans.filter("c > 1").drop("one"), ["key", "span"], "c", total).select(*place)
+    # A key whose runs are not all settled is taken on: each of its spans by one of its places.
+    mixed = keep(spans.groupBy("key").agg(F.count("*").alias("m"), F.min("c").alias("least")).filter("least = 1"), "mixed")
+    on = hot_join(spans, mixed, ["key"], "m", total).select("one.*")
     by_text = on.groupBy("doc_id", "k").agg(F.collect_list(F.struct("s", "n", "o")).alias("spans"))
     same = lambda a, b: a["doc_id"].eqNullSafe(b["doc_id"]) & (a["k"] == b["k"])
     texts = docs.join(by_text.hint("shuffle_hash"), same(docs, by_text)).select(docs["doc_id"], docs["k"], docs["text"], "spans")
     cells = keep(texts.mapInArrow(_cells(depth), CELLS).distinct(), "cells")  # rows that are repeated say the same
-    core = ["c1", "c2"]
-    kinds = (cells.groupBy(*core, "before", "after").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "k", "low", "lo", "hi")).alias("one")))
-    kinds = keep(kinds, "kinds")
-    # Cells that are equal as a whole settle all their windows; what is left goes through its windows, one cell of a kind.
-    whole = cells.join(kinds.filter("c > 1").select(*core, "before", "after"), [*core, "before", "after"], "left_semi").select("doc_id", "k", (F.col("low") + F.col("lo")).alias("s"), (F.col("hi") - F.col("lo") + 1).alias("n"))
-    torn = kinds.groupBy(*core).agg(F.count("*").alias("m"), F.min("c").alias("least")).filter("m > 1 and least = 1").select(*core)
-    each = kinds.join(torn, core, "left_semi").select("one.*", *core, "before", "after")
-    each = each.select("doc_id", "k", "low", *core, "before", "after", F.explode(F.sequence("lo", "hi")).alias("j"))
-    width = CELL - 1
+    space.drop("mixed")
+    core, sides, n_cells = ["c1", "c2"], ["before", "after"], cells.count()
+    kinds = keep(cells.groupBy(*core, *sides).agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "k", "low", "lo", "hi")).alias("one")), "kinds")
+    # Cells that are equal as a whole settle all their windows; what is left goes on window by window, one cell of a kind.
+    whole = hot_join(cells, kinds.filter("c > 1").drop("one"), [*core, *sides], "c", n_cells).select("doc_id", "k", (F.col("low") + F.col("lo")).alias("s"), (F.col("hi") - F.col("lo") + 1).alias("n"))
+    torn = keep(kinds.groupBy(*core).agg(F.count("*").alias("m"), F.min("c").alias("least")).filter("m > 1 and least = 1"), "torn")
+    each = hot_join(kinds, torn, core, "m", n_cells).select("one.*", *core, *sides)
+    each = each.select("doc_id", "k", "low", *core, *sides, F.explode(F.sequence("lo", "hi")).alias("j"))
     # Window j of a cell holds the last CELL - 1 - j bytes before the core and the first j bytes after it.
-    side = F.concat(F.expr(f"substring(before, length(before) - ({width} - j) + 1, {width} - j)"), F.expr("substring(after, 1, j)"))
-    each = each.select("doc_id", "k", F.col("low") + F.col("j"), F.xxhash64(*core, "j", side).alias("w1"), F.xxhash64(F.lit(1), *core, "j", side).alias("w2")).toDF("doc_id", "k", "s", "w1", "w2")
-    equal = each.groupBy("w1", "w2").agg(F.count("*").alias("c")).filter("c > 1").select("w1", "w2")
-    last = each.join(equal, ["w1", "w2"], "left_semi").select("doc_id", "k", "s", F.lit(1).alias("n"))
-    return settled.union(whole).union(last)
+    lead = F.expr(f"substring(before, length(before) - ({CELL - 1} - j) + 1, {CELL - 1} - j)")
+    each = each.select("doc_id", "k", (F.col("low") + F.col("j")).alias("s"), F.col("c1").alias("g1"), F.col("c2").alias("g2"), F.concat(F.col("j").cast("string").cast("binary"), F.lit(" ").cast("binary"), lead).alias("lead"),
+                       F.expr("substring(after, 1, j)").alias("tail"))
+    last = _through(_through(each, space, "lead", "lead"), space, "tail", "tail").select("doc_id", "k", "s", F.lit(1).alias("n"))
+    return even.union(settled).union(whole).union(last)
 
 
 def remove_repeats(docs: DataFrame, depth: int = 200, with_bytes: bool = True, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """One row per document: its bytes, those removed, the removed runs, a digest of what is kept and the kept bytes."""
     space = Workspace(docs.sparkSession, "repeats")
     plain = F.coalesce(F.col(text).cast("string"), F.lit(""))
-    rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.xxhash64(plain).cast("string").alias("k"), plain.cast("binary").alias("text"))
-    rows = rows.withColumn("k", F.hash("k"))
+    rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.xxhash64(plain).alias("k"), plain.cast("binary").alias("text"))
     runs = repeated_windows(rows, space, depth).groupBy("doc_id", "k").agg(F.collect_list(F.struct("s", "n")).alias("runs"))
     runs = space.keep(runs.select(F.col("doc_id").alias("d"), F.col("k").alias("dk"), "runs"), "runs")
-    for name in ("again", "spans", "cells", "kinds"):
-        space.drop(name)
+    space.drop("again", "spans", "cells", "kinds", "torn", *(f"{a}-{b}" for a in ("lead", "tail") for b in ("rows", "groups")))
     joined = rows.join(runs.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("k") == F.col("dk")), "left")
     return joined.select("doc_id", "text", "runs").mapInArrow(_cut(depth, with_bytes), RESULT)

@@ -35,6 +35,7 @@ def components(links: DataFrame, space: Workspace, name: str = "components") ->
         if k > 1:
             space.drop(f"{name}-{k - 1}")
         if tuple(seen) == mark:
+            space.drop(f"{name}-0")
             break
         mark = tuple(seen)
     nodes = edges.select(F.col("u").alias("node"), F.col("v").alias("root"))

@@ -1,17 +1,21 @@
-"""Near duplicates by MinHash: universal hash minima, banding, signature and set verification, components.
+"""Near duplicates by MinHash: minima of random permutations, banding, signature and set verification, components.
 
 A document's set holds the distinct shingles of its words (A-Z lower-cased); a text with fewer words than a shingle
 has its whole sequence as one. Documents with equal sets form a class, and only one document of each class goes on.
-Signatures have BANDS * ROWS minima under universal hash functions; classes that agree on a band share a bucket.
+Signatures have BANDS * ROWS minima under odd multiply-add functions, which permute the 32-bit values; classes that agree on a band share a bucket.
 
 Links are found without listing the pairs of a bucket. First every member of a bucket is compared with two of its
 members (smallest and largest), which joins nearly all of a large group. Then buckets that still hold several
-components are searched in full, block against block, for pairs across components only; there the signatures are
-compared inside the task and only pairs that may reach the threshold come out. Every pair that comes out of either
-step is confirmed on the full sets. Alternating large-star and small-star gives the components.
+components are searched in full for pairs across components: the members outside the bucket's largest component (the
+strays) are compared with each other and with all of that component, block against block. A member of the largest
+component goes once to every block of strays and a stray once to every block, so a bucket with few strays costs no
+more than its size. That step compares signatures and moves no text; only members that may have a link in a block get
+their texts, and the pairs are confirmed on the full sets inside the task. Alternating large-star and small-star gives
+the components.
 
 A pair at the threshold t misses all bands with a chance of (1 - t**ROWS)**BANDS: about 1e-7 at 0.85, 1.5e-5 at 0.8,
-the default. It fails the signature check, which allows 5.5 standard deviations, with less than 1e-7.
+the default; a document in a group of several is lost only if all its pairs are. A pair fails the signature check,
+which allows 5.5 standard deviations, with less than 1e-7.
 
 A null text, an empty text or one without words has an empty set, is linked with nothing and is its own component.
 Rows with equal ids and different texts are different documents; a component's id is the smallest of its ids, null
@@ -30,6 +34,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from gramlens.llm.common import Workspace, mix64, slices, word_hashes
 from gramlens.llm.components import components
+from gramlens.llm.native import fields_of, whole_row
 
 BANDS, ROWS = 28, 5
 HASHES = BANDS * ROWS
@@ -125,12 +130,9 @@ def _shared(one: np.ndarray, many: list[np.ndarray]) -> np.ndarray:
     return np.add.reduceat(hit, np.cumsum([0, *(len(m) for m in many[:-1])]), dtype=np.int64)
 
 
-def _search_group(table: pa.Table, size: int, num: int, den: int, cut: float, share: float):
-    """Links across components of a block pair (side 0 against 1, or all of one block: side 2), confirmed on the sets.
-
-    Components that a link joins count as one from then on, so that a group gives a forest of links, not all of them.
-    """
-    node, root, count, side = (table[c].to_numpy() for c in ("node", "root", "n", "side"))
+def _may_link(table: pa.Table, cut: float, share: float) -> list[tuple[int, np.ndarray]]:
+    """Pairs across components of a block pair (side 0 against 1, or all of one block: side 2) that signatures allow: row, rows."""
+    root, count, side = (table[c].to_numpy() for c in ("root", "n", "side"))
     sig, band = _matrix(table["sig"].combine_chunks()), table["band"][0].as_py()
     left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
     bands = band_keys(sig)
@@ -144,6 +146,23 @@ def _search_group(table: pa.Table, size: int, num: int, den: int, cut: float, sh
             js = js[(bands[js, :mine] != bands[i, :mine]).all(axis=1)]  # a pair is looked at in its first common band only
             if len(js):
                 maybe.append((int(i), js))
+    return maybe
+
+
+def _candidates(table: pa.Table, cut: float, share: float) -> pa.Table:
+    """The members of a block pair that may have a link in it."""
+    maybe = _may_link(table, cut, share)
+    need = sorted({i for i, _ in maybe} | {int(j) for _, js in maybe for j in js})
+    return table.take(pa.array(need, pa.int64()))
+
+
+def _search_group(table: pa.Table, size: int, num: int, den: int, cut: float, share: float) -> pa.Table:
+    """Links (u, v) across components of a block pair, confirmed on the sets.
+
+    Components that a link joins count as one from then on, so that a group gives a forest of links, not all of them.
+    """
+    node, root, count = (table[c].to_numpy() for c in ("node", "root", "n"))
+    maybe, found = _may_link(table, cut, share), []
     need = sorted({i for i, _ in maybe} | {int(j) for _, js in maybe for j in js})
     sets: dict[int, np.ndarray] = {}
     if need:
@@ -160,30 +179,32 @@ def _search_group(table: pa.Table, size: int, num: int, den: int, cut: float, sh
             for j in js[den * both >= num * (count[js] + count[i] - both)]:
                 if root[j] != root[i]:
                     root[root == root[j]] = root[i]
-                    yield node[i], node[j]
+                    found.append((node[i], node[j]))
+    return pa.table([pa.array([p[k] for p in found], pa.int64()) for k in (0, 1)], names=["u", "v"])
 
 
-def _search(size: int, num: int, den: int, cut: float, share: float):
+def _by_group(work):
+    """Hand each group of rows with equal (band, i, j), which stand together, to `work` as one table."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
+        last = None
 
         def close():
-            found = list(_search_group(pa.Table.from_batches(held).combine_chunks(), size, num, den, cut, share))
+            done = work(pa.Table.from_batches(held).combine_chunks())
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in (0, 1)], names=["u", "v"])
+            return done.to_batches()
 
-        last = None
         for batch in batches:
             keys = list(zip(*(batch.column(c).to_pylist() for c in ("band", "i", "j"))))
             start = 0
             for at in range(1, len(keys) + 1):
                 if at == len(keys) or keys[at] != keys[start]:
                     if held and keys[start] != last:
-                        yield close()
+                        yield from close()
                     held.append(batch.slice(start, at - start))
                     last, start = keys[start], at
         if held:
-            yield close()
+            yield from close()
     return run
 
 
@@ -240,6 +261,23 @@ class NearDuplicates:
         both = pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "text_a", "text_b")
         return self.space.keep(both.mapInArrow(_confirm(self.size, self.num, self.den), "u bigint, v bigint"), "star-links")
 
+    def _dealt(self, members: DataFrame, roots: DataFrame) -> DataFrame:
+        """(band, i, j, side, node, root): the members of buckets with several components, dealt to pairs of blocks.
+
+        Blocks of strays come first, then those of the largest component, whose members meet strays only.
+        """
+        rooted = self.space.keep(members.select("band", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "rooted")
+        parts = rooted.groupBy("band", "root").agg(F.count("*").alias("c")).groupBy("band").agg(F.max(F.struct("c", "root")).alias("top"), F.sum("c").alias("all"))
+        blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+        open_ = parts.filter("top.c < all").select("band", F.col("top.root").alias("most"), blocks(F.col("all") - F.col("top.c")).alias("strays"), blocks(F.col("top.c")).alias("rest"))
+        rows = rooted.join(open_, "band").withColumn("stray", F.col("root") != F.col("most"))
+        own = F.when(F.col("stray"), F.pmod(F.xxhash64("node"), "strays")).otherwise(F.col("strays") + F.pmod(F.xxhash64("node"), "rest")).cast("int")
+        last = F.when(F.col("stray"), F.col("strays") + F.col("rest")).otherwise(F.col("strays")) - 1
+        rows = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), last)))
+        rows = rows.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"),
+                           F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).alias("side"), "node", "root")
+        return self.space.keep(rows, "dealt")
+
     def run(self) -> DataFrame:
         """doc_id, k (hash of the text), n_shingles, component_id, kept and links (those of the row's class in the star steps and the forest, not all
         confirmable ones)."""
@@ -257,26 +295,26 @@ class NearDuplicates:
         alike = keep(star.join(side("a"), "a").join(side("b"), "b").mapInArrow(_agree(self.cut, self.share), "a bigint, b bigint"), "alike")
         links = self._confirmed(alike)
         roots = components(links, self.space, "first")
-        rooted = members.select("band", "node", "size").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        open_ = rooted.groupBy("band").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x < y").select("band")
-        blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-        # Each row goes to the pairs of its block with every block, itself included; a pair of blocks is one group.
-        dealt = (rooted.join(open_, "band", "left_semi").withColumn("own", F.pmod(F.xxhash64("node"), blocks).cast("int"))
-                 .withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-                 .select("band", "node", "root", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"),
-                         F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).alias("side")))
-        dealt = keep(dealt, "dealt")
-        texts = self._texts(dealt.select("node"), "open-texts")
-        groups = dealt.join(self.classes.select("node", "n", "sig"), "node").join(texts, "node").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-        search = _search(self.size, self.num, self.den, self.cut, self.share)
-        across = groups.select("band", "i", "j", "node", "root", "n", "sig", "side", "text").mapInArrow(search, "u bigint, v bigint")
-        links = links.union(keep(across, "across"))
+        dealt = self._dealt(members, roots)
+        group = lambda df: df.repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
+        named = ["band", "i", "j", "side", "node", "root", "n", "sig"]
+        signs = self.classes.select("node", "n", "sig")
+        size, num, den, cut, share = self.size, self.num, self.den, self.cut, self.share
+        fields = "band bigint, i int, j int, side int, node bigint, root bigint, n bigint, sig binary"
+        maybe = group(dealt.join(signs, "node").select(*named)).mapInArrow(_by_group(lambda t: _candidates(t, cut, share)), fields)
+        maybe = keep(maybe, "maybe")
+        texts = self._texts(maybe.select("node"), "open-texts")
+        search = _by_group(lambda t: _search_group(t, size, num, den, cut, share))
+        across = keep(group(maybe.join(texts, "node").select(*named, "text")).mapInArrow(search, "u bigint, v bigint"), "across")
+        self.space.drop("members", "alike", "dealt", "maybe", "open-texts", "star-texts")
+        links = links.union(across)
         roots = components(links, self.space, "all")
         whole = self.classes.select("node", "min_id").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
         ids = whole.groupBy("root").agg(F.min("min_id").alias("component_id"))
         degree = links.select(F.col("u").alias("node")).union(links.select(F.col("v").alias("node"))).groupBy("node").agg(F.count("*").alias("links"))
-        named = keep(whole.join(ids, "root").join(degree, "node", "left").select("node", "component_id", F.coalesce("links", F.lit(0)).alias("links")), "named")
-        done = signed.select("doc_id", "k", "n_shingles", "node").join(named, "node", "left")
+        labels = keep(whole.join(ids, "root").join(degree, "node", "left").select("node", "component_id", F.coalesce("links", F.lit(0)).alias("links")), "labels")
+        self.space.drop("classes", "rooted", "star-links", "across", *(f"{a}-{k}" for a in ("first", "all") for k in range(32)))
+        done = signed.select("doc_id", "k", "n_shingles", "node").join(labels, "node", "left")
         component = F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
         return done.select("doc_id", "k", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"), F.coalesce("links", F.lit(0)).alias("links"))
 
@@ -290,5 +328,6 @@ def drop_near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int
     """The rows of `docs` without those whose component has a smaller id; all columns stay."""
     done = NearDuplicates(docs, size, num, den)
     gone = done.space.keep(done.run().filter(~F.col("kept")).select(F.col("doc_id").alias("__d"), F.col("k").alias("__k")).distinct(), "gone")
-    same = F.col("doc_id").cast("bigint").eqNullSafe(F.col("__d")) & (F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))) == F.col("__k"))
-    return docs.join(gone, same, "left_anti")
+    done.space.drop("signed", "labels")
+    rows = docs.select(whole_row(docs), F.col("doc_id").cast("bigint").alias("__id"), F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("__h"))
+    return rows.join(gone, F.col("__id").eqNullSafe(F.col("__d")) & (F.col("__h") == F.col("__k")), "left_anti").select(*fields_of(docs.columns))

@@ -8,7 +8,7 @@ import numpy as np
 
 from gramlens.llm.common import Workspace
 from gramlens.llm.components import components
-from gramlens.llm.neardup import drop_near_duplicates, near_duplicates
+from gramlens.llm.neardup import BLOCK, NearDuplicates, drop_near_duplicates, near_duplicates
 
 
 def shingles(text, size):
@@ -92,3 +92,17 @@ def test_components(spark):
         root[max(a, b)] = min(a, b)
     assert got_ == {i: find(i) for i in root if i in got_} and {i for p in pairs for i in p if p[0] != p[1]} == set(got_)
     assert components(spark.createDataFrame([], "u long, v long"), Workspace(spark, "test")).count() == 0
+
+
+def test_few_strays_cost_no_more_than_the_bucket(spark):
+    """One large component and a few strays in a bucket: rows dealt to blocks stay in proportion to the bucket."""
+    from pyspark.sql import functions as F
+
+    done = NearDuplicates(spark.createDataFrame([], "doc_id long, text string"))
+    n = 100_000
+    members = spark.range(n).select(F.lit(7).cast("bigint").alias("band"), F.col("id").alias("node"))
+    roots = spark.range(20, n).select(F.col("id").alias("node"), F.lit(20).cast("bigint").alias("root"))
+    dealt = done._dealt(members, roots)
+    assert dealt.count() < 1.2 * n
+    met = dealt.groupBy("band", "i", "j").agg(F.count_if(F.col("node") < 20).alias("strays"), F.count_if(F.col("node") >= 20).alias("rest")).collect()
+    assert sum(r.rest for r in met) == n - 20 and all(r.strays == 20 for r in met) and max(r.rest for r in met) < 2 * BLOCK

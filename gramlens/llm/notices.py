@@ -4,7 +4,8 @@ A text is lower-cased (A-Z only) and cut into words of letters, digits and non-A
 places where the words of a fixed phrase stand consecutively. The fuzzy search allows `errors` edits in a short
 notice: the notice is split into errors + 1 seeds, of which one must occur unharmed (pigeonhole), all seeds are
 found in one Aho-Corasick pass, and the regex library's bounded-error matching verifies the surroundings of each
-seed and reports the span.
+seed and reports the span. A span begins and ends where words do ("small rights reserved" holds no notice); the edits
+may be anywhere inside. Reading a text is linear in its length: word numbers come from a search in the word starts.
 
 A null text is an empty text: no words, no labels, score 0 and null first and last word. Rows are independent;
 other columns of the input are ignored.
@@ -15,6 +16,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import ahocorasick
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, functions as F
@@ -59,7 +61,7 @@ def _search():
         for seed, uses in by_seed.items():
             a.add_word(seed, (len(seed), uses))
         a.make_automaton()
-        _SEARCH = a, [regex.compile(rf"(?b)(?:{regex.escape(p, literal_spaces=True)}){{e<={e}}}") for p, _, e in NOTICES]
+        _SEARCH = a, [regex.compile(rf"(?b)(?<= )(?:{regex.escape(p, literal_spaces=True)}){{e<={e}}}(?= )") for p, _, e in NOTICES]
     return _SEARCH
 
 
@@ -67,11 +69,20 @@ def scan(text: bytes) -> tuple[int, list[tuple[str, int]], list[tuple[str, int,
     """Number of words, base places (label, word) and verified notices (label, first word, last word, similarity)."""
     words = text.translate(_TABLE).split()
     line = b" " + b" ".join(words) + b" "
+    gaps = None
+
+    def word_at(place: int) -> int:
+        """The number of the word that starts behind the blank at `place`."""
+        nonlocal gaps
+        if gaps is None:
+            gaps = np.flatnonzero(np.frombuffer(line, np.uint8) == 32)
+        return int(np.searchsorted(gaps, place))
+
     base = []
     for phrase, label in BASE:
         sought, at = f" {phrase} ".encode(), -1
         while (at := line.find(sought, at + 1)) >= 0:
-            base.append((label, line.count(b" ", 0, at)))
+            base.append((label, word_at(at)))
     automaton, patterns = _search()
     near: list[tuple[str, int, int, float]] = []
     ends = [0] * len(NOTICES)
@@ -80,12 +91,11 @@ def scan(text: bytes) -> tuple[int, list[tuple[str, int]], list[tuple[str, int,
         for k, off in uses:
             phrase, label, errors = NOTICES[k]
             lo = max(last - size + 1 - off - errors, ends[k])
-            hi = min(last + 1 + len(phrase) - off - size + errors, len(said))
-            if lo < hi and last >= ends[k] and (m := patterns[k].search(said, lo, hi)):
+            hi = min(last + 1 + len(phrase) - off - size + errors, len(said) - 1)
+            if lo < hi and last >= ends[k] and (m := patterns[k].search(said, lo, hi + 1)):
                 ends[k] = m.end()
                 inner = m.group().strip()
-                a = m.start() + len(m.group()) - len(m.group().lstrip())
-                first = said.count(" ", 0, a + 1) - 1
+                first = word_at(m.start() + len(m.group()) - len(m.group().lstrip()) - 1)
                 near.append((label, first, first + inner.count(" "), 1 - sum(m.fuzzy_counts) / len(phrase)))
     return len(words), base, near
 

@@ -40,3 +40,19 @@ def test_rows(spark):
     rows = {(r.doc_id, r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels, r.labels, r.score) for r in find_notices(docs).collect()}
     assert rows == {(1, 0, 0, None, None, "", "", 0.0), (2, 0, 0, None, None, "", "", 0.0), (3, 4, 1, 1, 1, "reserved", "reserved", 1.0), (None, 1, 0, None, None, "", "", 0.0)}
     assert find_notices(docs.limit(0)).count() == 0
+
+
+def test_spans_stand_on_word_edges():
+    for text in (b"small rights reserved", b"recall rights reserved now", b"overall rights reservedly", b"xgnu general public licensee y"):
+        assert scan(text)[2] == [] or all(s < 1 for *_, s in scan(text)[2]), text
+    assert scan(b"small rights reserved")[2] == [] and scan(b"recall rights reserved now")[2] == []
+    assert [x[:3] for x in scan(b"here: all rights reserved, and GNU General Public License too")[2]] == [("reserved", 1, 3), ("gpl", 5, 8)]
+
+
+def test_very_long_texts_take_linear_time():
+    import time
+
+    began = time.time()
+    n, base, near = scan(b"cc by all rights reserved " * 200_000 + b"mozilla pubic license " * 100_000)
+    assert n == 1_300_000 and len(base) == 400_000 and len(near) == 300_000 and near[-1][1:3] == (1_299_997, 1_299_999)
+    assert time.time() - began < 120

@@ -43,6 +43,13 @@ def fields_of(names, row: str = "__r") -> list[Column]:
     return [F.col(row).getField(c).alias(c) for c in names]
 
 
+def free_name(taken, name: str) -> str:
+    """`name`, with underscores in front as long as a column is called so."""
+    while name in taken:
+        name = f"_{name}"
+    return name
+
+
 #: A group is hot if it has more than one in HOT_SHARE of all rows; there are at most HOT_SHARE hot groups.
 HOT_SHARE = 2000
 
@@ -58,3 +65,19 @@ def hot_join(rows: DataFrame, groups: DataFrame, on: list[str], count: str, tota
     few, many = F.broadcast(groups.filter(hot)), groups.filter(~hot)
     rest = rows.join(F.broadcast(groups.filter(hot).select(*on)), on, "left_anti")
     return rows.join(few, on, how).unionByName(rest.join(many, on, how))
+
+
+def bounded_sample(rows: DataFrame, row_id: str, text: str, most: int) -> DataFrame:
+    """At most `most` of the different (id, text) rows: those with the smallest hashes; rows with a null id stay out.
+
+    Rows are counted first and only those below a share that holds a few more than `most` are sorted, so that no task
+    sorts more than about `most` keys however many there are. Rows that repeat, by id and text, count once.
+    """
+    rows = rows.filter(F.col(row_id).isNotNull()).withColumn("__t", F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit(""))))
+    keys = rows.select(row_id, "__t").distinct()
+    n = keys.count()
+    if n > most:
+        h = F.shiftrightunsigned(F.xxhash64(row_id, "__t"), 1)
+        few = keys.filter(h / F.lit(float(1 << 63)) < most * (1 + 8 / most ** 0.5) / n).orderBy(h, row_id, "__t").limit(most)
+        rows = rows.join(F.broadcast(few), [row_id, "__t"], "left_semi")
+    return rows.dropDuplicates([row_id, "__t"]).drop("__t")

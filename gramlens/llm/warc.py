@@ -28,6 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame, functions as F
 
 from gramlens.llm.common import Workspace
+from gramlens.llm.native import HOT_SHARE
 
 SKIPPABLE = 0x184D2A5D
 _ZSTD = b"\x28\xb5\x2f\xfd"
@@ -165,12 +166,11 @@ def write_archives(pages: DataFrame, space: Workspace, least: int = 0, archive_b
                    page_id: str = "page_id", url: str = "url", payload: str = "html") -> DataFrame:
     """Write all rows to archives in the workspace; the manifest (path, n_records, n_bytes) is what counts."""
     rows = pages.select(F.col(page_id).cast("bigint").alias("page_id"), F.col(url).cast("string").alias("url"),
-                        F.coalesce(F.col(payload).cast("string"), F.lit("")).cast("binary").alias("payload")).withColumn("sha", F.sha1("payload"))
+                        F.coalesce(F.col(payload).cast("string"), F.lit("")).cast("binary").alias("payload")).withColumn("sha", F.unhex(F.sha1("payload")))
     # Sums by digest are combined before the shuffle, so a payload that a third of all rows share costs no more than a rare one.
-    groups = (rows.filter((F.octet_length("payload") >= least) & F.col("page_id").isNotNull()).groupBy("sha")
-              .agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).filter("n > 1").select("sha", "keeper"))
-    sample = [bytes(r[0]) for r in rows.select(F.expr(f"substring(payload, 1, {SAMPLE_CHARS})"), F.xxhash64("sha").alias("h")).orderBy("h").limit(SAMPLE_ROWS).collect()]
-    dictionary = make_dictionary(sample)
+    counted = rows.groupBy("sha").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n"), F.count("page_id").alias("named"), F.first(F.octet_length("payload")).alias("size"))
+    digests = space.keep(counted, "digests")
+    dictionary = make_dictionary(_sample(rows, digests))
     root = f"{space.root}/archives"
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -199,10 +199,30 @@ def write_archives(pages: DataFrame, space: Workspace, least: int = 0, archive_b
         if done:
             yield pa.RecordBatch.from_arrays([pa.array([d[k] for d in done]) for k in range(3)], names=["path", "n_records", "n_bytes"])
 
-    marked = rows.join(groups, "sha", "left").select("page_id", "url", "payload", F.when(F.octet_length("payload") >= least, F.col("keeper")).alias("keeper"))
+    # Payloads that stand alone join nothing; of the others, hot ones are told by a broadcast and not shuffled.
+    again = digests.filter((F.col("named") > 1) & (F.col("size") >= least)).select("sha", "n", "keeper")
+    total = digests.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = F.col("n") > total / HOT_SHARE
+    few = F.broadcast(again.filter(hot).select("sha", F.col("keeper").alias("most")))
+    marked = rows.join(few, "sha", "left")
+    rest = marked.filter("most is null").drop("most").join(again.filter(~hot).select("sha", F.col("keeper").alias("most")), "sha", "left")
+    marked = marked.filter("most is not null").unionByName(rest).select("page_id", "url", "payload", F.col("most").alias("keeper"))
     return space.keep(marked.mapInArrow(write, "path string, n_records bigint, n_bytes bigint"), "manifest")
 
 
+def _sample(rows: DataFrame, digests: DataFrame) -> list[bytes]:
+    """The openings of SAMPLE_ROWS different payloads, those with the smallest hashes; what reaches the driver doesn't grow with the table.
+
+    Digests below a share that holds twice the wanted number are sorted; then one row of each chosen payload is read.
+    """
+    share = min(1.0, 2 * SAMPLE_ROWS / max(1, digests.count()))
+    h = F.xxhash64("sha")
+    chosen = digests.filter((F.shiftrightunsigned(h, 1) / F.lit(float(1 << 63))) < share).select("sha", "keeper").orderBy(h, "sha").limit(SAMPLE_ROWS)
+    same = F.col("page_id").eqNullSafe(F.col("keeper")) & (F.col("sha") == F.col("chosen"))
+    found = rows.join(F.broadcast(chosen.select(F.col("sha").alias("chosen"), "keeper")), same).dropDuplicates(["sha"]).select("sha", F.expr(f"substring(payload, 1, {SAMPLE_CHARS})").alias("head"))
+    return [bytes(r.head) for r in sorted(found.collect(), key=lambda r: bytes(r.sha))]
+
+
 RECORDS = "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, url string, payload binary"
 
 

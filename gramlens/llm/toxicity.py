@@ -1,13 +1,18 @@
 """Toxicity by FTRL-proximal logistic regression over hashed word n-grams and skip-grams.
 
 Features of a text are its distinct words, pairs of neighbouring words, pairs with one word between, and the stems
-of words (their first STEMS bytes, so that inflected forms share weight), hashed to 2**BITS slots. Words are runs of letters, digits and non-ASCII characters, A-Z lower-cased. Training runs FTRL
-with a learning rate for each coordinate and L1 sparsity over a bounded sample of labelled rows, in one task; it
-returns only the weights that are not zero, so that what every scoring task gets has a proven bound: no more than
+of words (their first STEMS bytes, so that inflected forms share weight), hashed to 2**BITS slots. Words are runs of
+letters, digits and non-ASCII characters, A-Z lower-cased. Scan tasks make the features; training runs FTRL with a
+learning rate for each coordinate and L1 sparsity over the features of a bounded sample of labelled rows, in one task.
+It returns only the weights that are not zero, so that what every scoring task gets has a proven bound: no more than
 the features of `most` training rows, and in practice a few thousand.
 
-Scores need no shuffle. A null text is an empty text, whose score is that of the bias alone. Rows without a label
-are not used for training; where no labelled row exists the model is empty and every score is the prior 0.5.
+Scores need no shuffle. A null text is an empty text, whose score is that of the bias alone. A very long text is one
+row of features, read in one pass. Rows without a label are not used for training; where no labelled row exists the
+model is empty and every score is the prior 0.5. Repeated rows get equal scores, and a repeated labelled row is learnt
+from once. Rows are learnt from in an order that their features and labels decide, so equal rows tie
+without effect. Other columns of the input stay as they are, whatever their names; one that has the name of the score
+gives way to it.
 """
 
 from __future__ import annotations
@@ -18,8 +23,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
 from gramlens.llm.common import mix64, slices, word_hashes
+from gramlens.llm.native import bounded_sample, quoted
 
 BITS = 24
 STEMS = (4, 5, 6, 7, 8)
@@ -87,18 +94,21 @@ def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: flo
 
     The bound keeps training in one task's memory; it is the only place where rows are left out.
     """
-    few = labelled.select(F.xxhash64("id").alias("h"), "id").orderBy("h", "id").limit(most).select("id").distinct()
-    rows = labelled.join(F.broadcast(few), "id", "left_semi").select(F.coalesce(F.col("text"), F.lit("")).alias("text"), F.col("label").cast("double").alias("label"))
+    rows = bounded_sample(labelled, "id", "text", most).select(F.coalesce(F.col("text"), F.lit("")).alias("text"), F.col("label").cast("double").alias("label"))
 
-    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sets, labels = [], []
+    def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo, hi, data, offsets in slices(batch, "text"):
                 row, slot = features(data, offsets)
                 pair = np.unique(row.astype(np.int64) << BITS | slot)
                 edges = np.searchsorted(pair >> BITS, np.arange(hi - lo + 1))
-                body = (pair & ((1 << BITS) - 1)).astype(np.int32)
-                sets += [body[a:b] for a, b in zip(edges, edges[1:])]
+                body = (pair & ((1 << BITS) - 1)).astype("<i4")
+                yield pa.RecordBatch.from_arrays([pa.array([body[a:b].tobytes() for a, b in zip(edges, edges[1:])], pa.binary()), batch.column("label").slice(lo, hi - lo)], names=["slots", "label"])
+
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets, labels = [], []
+        for batch in batches:
+            sets += [np.frombuffer(b, "<i4") for b in batch.column("slots").to_pylist()]
             labels += batch.column("label").to_pylist()
         if sets:
             order = np.lexsort((labels, [int(mix64(np.array([len(s), *s[:8]], np.uint64)).sum() & np.uint64(2**31 - 1)) for s in sets]))
@@ -106,7 +116,9 @@ def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: flo
             slot, weight, bias = fit(sets, labels, alpha, beta, l1, l2, epochs, seed)
             yield pa.RecordBatch.from_arrays([pa.array(np.append(slot, -1)), pa.array(np.append(weight, bias).astype(np.float64))], names=["slot", "weight"])
 
-    learnt = rows.coalesce(1).mapInArrow(learn, "slot bigint, weight double").toPandas()
+    # A shuffle to one task, not a coalesce: that would pull the scan and the join of all labelled rows into it.
+    ready = rows.mapInArrow(featured, "slots binary, label double").repartition(1)
+    learnt = ready.mapInArrow(learn, "slot bigint, weight double").toPandas()
     body = learnt[learnt.slot >= 0]
     rest = learnt[learnt.slot < 0].weight
     return Model(body.slot.to_numpy(np.int64), body.weight.to_numpy(np.float32), float(rest.iloc[0]) if len(rest) else 0.0)
@@ -116,24 +128,20 @@ def score(docs: DataFrame, model: Model, text: str = "text", name: str = "score"
     """The rows with a score from 0 to 1 added; every other column stays as it is."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast((model.slots, model.weights, model.bias))
-    column = "__scored_text"
+    kept = [c for c in docs.columns if c != name]
+    # Columns go through Python under plain names, as mapInArrow can't take names with dots, and get their own back behind it.
+    plain = docs.select(*[F.col(quoted(c)).alias(f"c{i}") for i, c in enumerate(kept)], F.col(quoted(text)).cast("string").alias("scored_text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         slots, weights, bias = shared.value
         dense = Model(slots, weights, bias).dense()
         for batch in batches:
             out = np.zeros(batch.num_rows)
-            for lo, hi, data, offsets in slices(batch, column):
+            for lo, hi, data, offsets in slices(batch, "scored_text"):
                 out[lo:hi] = score_slice(data, offsets, dense, bias)
-            at = batch.schema.get_field_index(column)
-            arrays = [batch.column(i) for i in range(batch.num_columns) if i != at]
-            names = [f for f in batch.schema.names if f != column]
-            yield pa.RecordBatch.from_arrays([*arrays, pa.array(out)], names=[*names, name])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(out)], names=[*batch.schema.names[:-1], "score"])
 
-    kept = [c for c in docs.columns if c != name]
-    ready = docs.select(*kept, F.col(text).cast("string").alias(column))
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*kept).schema)
-    return ready.mapInArrow(run, f"{fields}, `{name}` double")
+    return plain.mapInArrow(run, StructType([*plain.schema[:-1], StructField("score", DoubleType())])).toDF(*kept, name)
 
 
 def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -4,7 +4,8 @@ import numpy as np
 import pyarrow as pa
 
 from gramlens.llm.common import slices
-from gramlens.llm.toxicity import Model, features, score, train, training_rows
+from gramlens.llm.native import bounded_sample
+from gramlens.llm.toxicity import Model, features, fit, score, score_slice, train, training_rows
 
 
 def test_features_are_those_of_single_texts():
@@ -39,3 +40,51 @@ def test_rows(spark):
     none = training_rows(docs, spark.createDataFrame([], "doc_id long, toxic int"))
     model = train(none)
     assert len(model.slots) == 0 and score(docs.limit(0), model).count() == 0
+
+
+def test_fit_equals_plain_ftrl():
+    """The vectorised update against the published one, coordinate by coordinate."""
+    rng = np.random.default_rng(2)
+    rows = [np.unique(rng.integers(0, 40, rng.integers(1, 9))) for _ in range(120)]
+    labels = np.array([float(3 in r or 17 in r) for r in rows])
+    alpha, beta, l1, l2, epochs, seed = 0.5, 1.0, 0.3, 0.2, 3, 7
+    slots, weights, bias = fit(rows, labels, alpha, beta, l1, l2, epochs, seed)
+    z, n = {}, {}
+
+    def weight(i, lasso):
+        zi, ni = z.get(i, 0.0), n.get(i, 0.0)
+        return 0.0 if abs(zi) <= lasso else -(zi - np.sign(zi) * lasso) / ((beta + ni ** 0.5) / alpha + l2)
+
+    order = np.random.default_rng(seed)
+    for _ in range(epochs):
+        for k in order.permutation(len(rows)):
+            w = {**{int(i): weight(int(i), l1) for i in rows[k]}, "bias": weight("bias", 0.0)}
+            g = 1 / (1 + np.exp(-sum(w.values()))) - labels[k]
+            for i, wi in w.items():
+                old = n.get(i, 0.0)
+                z[i] = z.get(i, 0.0) + g - ((old + g * g) ** 0.5 - old ** 0.5) / alpha * wi
+                n[i] = old + g * g
+    want = {i: weight(i, l1) for i in z if i != "bias" and abs(z[i]) > l1}
+    assert dict(zip(slots.tolist(), np.round(weights, 5).tolist())).keys() == want.keys() and len(want) > 2
+    assert np.allclose([want[i] for i in slots.tolist()], weights, atol=1e-5) and abs(bias - weight("bias", 0.0)) < 1e-9
+
+
+def test_scores_equal_plain_sums():
+    texts = ["ab cd ef", "", "cd", "é ab ab", "ab " * 3000]
+    batch = pa.RecordBatch.from_arrays([pa.array(texts)], names=["text"])
+    (_, _, data, offsets), = slices(batch, "text")
+    row, slot = features(data, offsets)
+    rng = np.random.default_rng(1)
+    weight = {int(s): float(np.float32(rng.normal())) for s in np.unique(slot)[::2]}
+    model = Model(np.array(list(weight)), np.array(list(weight.values()), np.float32), -0.25)
+    want = [1 / (1 + np.exp(0.25 - sum(weight.get(s, 0.0) for s in set(slot[row == k].tolist())))) for k in range(len(texts))]
+    assert np.allclose(score_slice(data, offsets, model.dense(), -0.25), want, atol=1e-6)
+
+
+def test_bounded_sample(spark):
+    """Never more than the bound, the same rows at any partitioning; repeated rows once, null ids not at all."""
+    rows = spark.range(20_000).selectExpr("id div 2 as id", "concat('t', id div 4) as text", "1 as label").union(spark.createDataFrame([(None, "x", 1)] * 3, "id long, text string, label int"))
+    few = bounded_sample(rows, "id", "text", 500)
+    a, b = ({(r.id, r.text) for r in few.repartition(k).collect()} for k in (1, 7))
+    assert a == b and len(a) == 500 and few.count() == 500
+    assert bounded_sample(rows, "id", "text", 50_000).count() == 10_000

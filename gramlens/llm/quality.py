@@ -7,7 +7,8 @@ driver sees only counts by statistic and bin. The list becomes one ordered condi
 
 A null text has no words, no lines and statistics of 0; it fails the base rules like any text of under 10 words.
 Rows without a label don't take part in learning; without labelled rows the list is empty and keeps what the base
-keeps. Repeated rows give repeated results; other columns of the input stay out of the way.
+keeps. Repeated rows give repeated results and are learnt from once; rows with a null id take no part in learning. Ties between conditions go to the first statistic and the smallest threshold. Other columns of the input stay
+out of the way. Very long texts cost time in proportion to their length times its logarithm (a sort of window hashes).
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, functions as F
 
 from gramlens.llm.common import Workspace
-from gramlens.llm.native import BLANKS, let, words
+from gramlens.llm.native import BLANKS, bounded_sample, let, words
 
 WINDOW = 5
 #: Statistics that rules may use.
@@ -102,9 +103,8 @@ def learn(labelled: DataFrame, most: int = 12_000, bins: int = 24, max_rules: in
 
     The bound caps the work of learning and is the only place where rows are left out.
     """
-    few = labelled.select("doc_id", F.xxhash64("doc_id").alias("h")).orderBy("h", "doc_id").limit(most).select("doc_id").distinct()
     space = Workspace(labelled.sparkSession, "quality")
-    rows = with_statistics(labelled.join(F.broadcast(few), "doc_id", "left_semi"), keep=("bad",))
+    rows = with_statistics(bounded_sample(labelled, "doc_id", "text", most), keep=("bad",))
     rows = space.keep(rows.select(*FEATURES, "bad", (F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(3)) == 0).alias("held")), "statistics")
     try:
         return _cover(rows, bins, max_rules, max_conditions, min_precision, min_covered)

@@ -1,9 +1,12 @@
 """Base counts against plain loops, held-out accuracy, odd rows."""
 
+import math
 import random
 import re
 
-from gramlens.llm.quality import DecisionList, judge, labelled_rows, learn
+import numpy as np
+
+from gramlens.llm.quality import FEATURES, DecisionList, _cover, judge, labelled_rows, learn
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -49,3 +52,61 @@ def test_learned_list(spark):
 def test_no_labels(spark):
     docs = spark.createDataFrame([(1, "a b c")], "doc_id long, text string")
     assert learn(labelled_rows(docs, spark.createDataFrame([], "doc_id long, quality int"))) == DecisionList()
+
+
+def test_held_out_accuracy(spark):
+    """Learnt on two thirds of the labelled rows, judged on the rest."""
+    d = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
+    fold = "crc32(cast(doc_id as string)) % 3 = 1"
+    rules = learn(labelled_rows(docs, labels.filter(f"not {fold}")))
+    held = judge(docs, rules).join(labels.filter(fold), "doc_id").select("kept", "quality").toPandas()
+    good, bad = held[held.quality == 1], held[held.quality == 0]
+    print("good kept", good.kept.mean(), "bad rejected", 1 - bad.kept.mean(), len(good), len(bad))
+    assert len(bad) > 50 and good.kept.mean() > 0.95 and bad.kept.mean() < 0.25
+
+
+def test_cover_against_plain_loops(spark):
+    """Grown conditions have the largest gain of all thresholds, pruning the best worth, on rows that plain loops count."""
+    rng = np.random.default_rng(5)
+    n = 600
+    value = {f: np.round(rng.random(n), 2) for f in FEATURES}
+    bad = ((value["symbol_share"] > 0.7) & (value["mean_word_chars"] <= 0.5)) | (value["digit_share"] > 0.9)
+    held = rng.random(n) < 0.33
+    rows = spark.createDataFrame([(*(float(value[f][i]) for f in FEATURES), bool(bad[i]), bool(held[i])) for i in range(n)], ", ".join(f"{f} double" for f in FEATURES) + ", bad boolean, held boolean")
+    options = dict(bins=24, max_rules=4, max_conditions=3, min_precision=0.85, min_covered=4)
+    got = _cover(rows, **options)
+    edges = {}
+    for f in FEATURES:
+        cuts = rows.selectExpr(f"percentile_approx({f}, array({', '.join(f'{i / 24}D' for i in range(24))}), 10000) a", f"percentile_approx(case when bad then {f} end, array({', '.join(f'{i / 24}D' for i in range(24))}), 10000) b").first()
+        edges[f] = sorted({*cuts.a, *cuts.b})
+    holds = lambda c: value[c[0]] > c[2] if c[1] else value[c[0]] <= c[2]
+    left, rules = np.ones(n, bool), []
+    while len(rules) < 4:
+        rule, inside = [], left & ~held
+        while len(rule) < 3:
+            p0, n0 = (inside & bad).sum(), (inside & ~bad).sum()
+            if not p0 or not n0:
+                break
+            best = (1e-9, None)
+            for f in FEATURES:
+                for e in edges[f]:
+                    for above in (False, True):
+                        c = inside & holds((f, above, e))
+                        a, b = (c & bad).sum(), (c & ~bad).sum()
+                        if a >= 4 and (g := a * (math.log2(a / (a + b)) - math.log2(p0 / (p0 + n0)))) > best[0] + 1e-12:
+                            best = (g, (f, above, e))
+            if best[1] is None:
+                break
+            rule.append(best[1])
+            inside = inside & holds(best[1])
+        if not rule:
+            break
+        covers = [left & np.logical_and.reduce([holds(c) for c in rule[:k]]) for k in range(1, len(rule) + 1)]
+        worth = [((c & held & bad).sum() - (c & held & ~bad).sum()) / max(1, (c & held).sum()) for c in covers]
+        k = max(range(len(rule)), key=lambda i: (worth[i], -i))
+        if (covers[k] & bad).sum() < 4 or (covers[k] & bad).sum() < 0.85 * covers[k].sum():
+            break
+        rules.append(tuple(rule[:k + 1]))
+        left = left & ~covers[k]
+    assert [[(c.feature, c.above, c.threshold) for c in r] for r in got.rules] == [list(r) for r in rules] and len(rules) >= 2

@@ -8,7 +8,8 @@ the smallest id, so nothing is lost from the collection.
 
 Documents stay, also where all their lines go; blank lines stay. A null site counts as one site of its own; a null
 text has no lines and stays null. Documents with a null id never hold the place where a line stays, unless all do.
-Repeated rows are treated alike. All other columns stay as they are.
+Repeated rows are treated alike. All other columns stay as they are, whatever their names; only an __n_lines or
+__n_removed of the input gives way to the result's.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, functions as F
 
 from gramlens.llm.common import Workspace
-from gramlens.llm.native import BLANKS, let, text_key
+from gramlens.llm.native import BLANKS, fields_of, hot_join, let, text_key, whole_row
 
 #: Distinct sites from which on a line is boilerplate.
 MIN_SITES = 5
@@ -32,35 +33,40 @@ def _lines(docs: DataFrame, text: str, site: str, doc_id: str) -> DataFrame:
     return rows.select("__k1", "__k2", "__d", "__s", "__p", F.xxhash64("__x").alias("__h1"), F.xxhash64(F.lit(1), "__x").alias("__h2"))
 
 
-def boilerplate(lines: DataFrame, space: Workspace, min_sites: int) -> DataFrame:
-    """Hashes of the lines on min_sites sites or more, with the id of the document that keeps each."""
+def boilerplate(lines: DataFrame, space: Workspace, min_sites: int) -> tuple[DataFrame, int]:
+    """Hashes of the lines on min_sites sites or more, with their number of places (n) and the id of the document that keeps
+    each; and the number of places of all lines that were looked at closely, which tells hot lines."""
     found = (lines.groupBy("__h1", "__h2").agg(F.count("*").alias("n"), F.min("__d").alias("__first"), F.hll_sketch_agg("__s", _LG_K).alias("sketch"))
-             .filter(F.col("n") >= min_sites).withColumn("sites", F.hll_sketch_estimate("sketch")).drop("sketch", "n")
+             .filter(F.col("n") >= min_sites).withColumn("sites", F.hll_sketch_estimate("sketch")).drop("sketch")
              .filter(F.col("sites") >= min_sites * (1 - NEAR) - 1))
     found = space.keep(found, "spread")
+    total = found.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     near = F.col("sites") <= min_sites * (1 + NEAR) + 1
-    exact = (lines.join(found.filter(near).select("__h1", "__h2"), ["__h1", "__h2"], "left_semi").select("__h1", "__h2", "__s").distinct()
+    exact = (hot_join(lines.select("__h1", "__h2", "__s"), found.filter(near).select("__h1", "__h2", "n"), ["__h1", "__h2"], "n", total).distinct()
              .groupBy("__h1", "__h2").agg(F.count("*").alias("m")).filter(F.col("m") >= min_sites).select("__h1", "__h2"))
-    sure = found.filter(~near).select("__h1", "__h2", "__first")
-    return space.keep(sure.union(found.filter(near).join(exact, ["__h1", "__h2"]).select("__h1", "__h2", "__first")), "boilerplate")
+    sure = found.filter(~near).select("__h1", "__h2", "__first", "n")
+    return space.keep(sure.union(found.filter(near).join(exact, ["__h1", "__h2"]).select("__h1", "__h2", "__first", "n")), "boilerplate"), total
 
 
 def remove_boilerplate(docs: DataFrame, min_sites: int = MIN_SITES, text: str = "text", site: str = "source", doc_id: str = "doc_id") -> DataFrame:
     """The documents with boilerplate lines taken out of their texts, and __n_lines and __n_removed (non-blank lines)."""
     space = Workspace(docs.sparkSession, "lines")
     lines = _lines(docs, text, site, doc_id)
-    known = boilerplate(lines, space, min_sites)
+    known, total = boilerplate(lines, space, min_sites)
     kept_here = F.coalesce(F.col("__d") == F.col("__first"), F.col("__first").isNull())
-    gone = (lines.join(known, ["__h1", "__h2"]).groupBy("__k1", "__k2", "__h1", "__h2")
+    gone = (hot_join(lines, known, ["__h1", "__h2"], "n", total, "inner").groupBy("__k1", "__k2", "__h1", "__h2")
             .agg(F.array_sort(F.collect_set("__p")).alias("p"), F.first(kept_here).alias("keep"))
             .groupBy("__k1", "__k2").agg(F.flatten(F.collect_list(F.when(F.col("keep"), F.slice("p", F.lit(2), F.size("p"))).otherwise(F.col("p")))).alias("__gone")))
     gone = space.keep(gone.filter(F.size("__gone") > 0), "gone")
-    names = [c for c in docs.columns]
-    joined = docs.select(*text_key(doc_id, text), F.struct(*names).alias("__r")).join(gone.hint("shuffle_hash"), ["__k1", "__k2"], "left")
-    stay = F.array_except(F.sequence(F.lit(0), F.size(F.split(f"__r.{text}", "\n")) - 1), F.col("__gone"))
-    rest = let(F.split(f"__r.{text}", "\n"), lambda all_lines: F.array_join(F.transform(stay, lambda i: F.get(all_lines, i)), "\n"))
-    cleaned = F.when(F.col("__gone").isNull(), F.col(f"__r.{text}")).otherwise(rest)
-    n_lines = F.coalesce(F.size(F.filter(F.split(f"__r.{text}", "\n"), lambda x: F.trim(x, F.lit(BLANKS)) != "")), F.lit(0))
-    return joined.select(*[cleaned.alias(c) if c == text else F.col(f"__r.{c}").alias(c) for c in names],
-                         F.when(F.col(f"__r.{text}").isNull(), 0).otherwise(n_lines).cast("bigint").alias("__n_lines"),
+    space.drop("spread", "boilerplate")
+    names = [c for c in docs.columns if c not in ("__n_lines", "__n_removed")]
+    joined = docs.select(*text_key(doc_id, text), whole_row(docs)).join(gone.hint("shuffle_hash"), ["__k1", "__k2"], "left")
+    raw = F.col("__r").getField(text)
+    all_lines = F.split(raw, "\n")
+    stay = F.array_except(F.sequence(F.lit(0), F.size(all_lines) - 1), F.col("__gone"))
+    rest = let(all_lines, lambda x: F.array_join(F.transform(stay, lambda i: F.get(x, i)), "\n"))
+    cleaned = F.when(F.col("__gone").isNull(), raw).otherwise(rest)
+    n_lines = F.coalesce(F.size(F.filter(all_lines, lambda x: F.trim(x, F.lit(BLANKS)) != "")), F.lit(0))
+    return joined.select(*[cleaned.alias(c) if c == text else column for c, column in zip(names, fields_of(names))],
+                         F.when(raw.isNull(), 0).otherwise(n_lines).cast("bigint").alias("__n_lines"),
                          F.coalesce(F.size("__gone"), F.lit(0)).cast("bigint").alias("__n_removed"))

@@ -28,7 +28,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from gramlens.llm.native import text_key
+from gramlens.llm.native import fields_of, text_key, whole_row
 
 #: Template tokens of a window, and the share of an item's tokens that must be covered.
 WINDOW, MIN_COVERAGE = 8, 0.5
@@ -152,5 +152,4 @@ def find_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDO
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The rows of `docs` that no benchmark item contaminates; all columns stay."""
     hits = find_contaminated(docs, benchmark, **options).select("__k1", "__k2").distinct()
-    names = docs.columns
-    return docs.select(*names, *text_key("doc_id", "text")).join(hits, ["__k1", "__k2"], "left_anti").select(*names)
+    return docs.select(whole_row(docs), *text_key("doc_id", "text")).join(hits, ["__k1", "__k2"], "left_anti").select(*fields_of(docs.columns))

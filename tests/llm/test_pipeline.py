@@ -50,3 +50,27 @@ def test_empty_table(spark):
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").limit(0)
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, docs, "/root/testdata/sf0.001").count() == 0
+
+
+def test_odd_rows_and_names(spark, tmp_path):
+    """Null and very long texts, repeated rows and columns whose names clash pass every stage whole."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    docs.sparkSession.read.parquet("/root/testdata/sf0.001/labels.parquet").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.read.parquet("/root/testdata/sf0.001/benchmark.parquet").write.parquet(f"{tmp_path}/benchmark.parquet")
+    long = " ".join(f"word{i}" for i in range(120_000))
+    odd = spark.createDataFrame([(9001, None, "en", "s", 0), (9002, "", "en", None, 0), (9003, long, "en", "s", len(long)), (9004, "a plain short text of its own", None, "s", 29), (9004, "a plain short text of its own", None, "s", 29), (None, "a text without an id", "en", "s", 20)], docs.schema)
+    names = {"a.b": "dotted", "__k1": "k", "__r": "r", "__d": "d", "__gone": "g", "toxicity": "t", "score": "s", "__h": "h"}
+    rows = docs.union(odd).selectExpr("*", *[f"'{v}' as `{k}`" for k, v in names.items()])
+    for name, stage in corpus_pipeline.STAGES:
+        after = stage(spark, rows, str(tmp_path))
+        after.write.parquet(f"{tmp_path}/{name}")
+        after = spark.read.parquet(f"{tmp_path}/{name}")
+        ids = {r[0] for r in after.select("doc_id").collect()}
+        assert {9001, 9002, 9003, 9004, None} <= ids, name
+        if name != "bpe":
+            assert after.columns == rows.columns, name
+            got = after.filter("doc_id = 9004").select(*[f"`{k}`" for k in names]).first()
+            assert list(got) == list(names.values()), name
+        rows = after
+    counts = {r.doc_id: r.n_tokens for r in rows.collect()}
+    assert counts[9001] == counts[9002] == 0 and counts[9003] >= 120_000

@@ -21,6 +21,7 @@ from gramlens.llm.bpe import encode_documents
 from gramlens.llm.common import Workspace
 from gramlens.llm.decontaminate import drop_contaminated
 from gramlens.llm.lines import remove_boilerplate
+from gramlens.llm.native import free_name, quoted
 from gramlens.llm.neardup import drop_near_duplicates
 from gramlens.llm.toxicity import score, train, training_rows
 
@@ -29,12 +30,13 @@ TOXIC_FROM = 0.7
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = train(training_rows(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
-    return score(docs, model, name="__toxic").filter(F.col("__toxic") < TOXIC_FROM).drop("__toxic")
+    name = free_name(docs.columns, "toxicity")
+    return score(docs, model, name=name).filter(F.col(name) < TOXIC_FROM).select(*map(quoted, docs.columns))
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     done = remove_boilerplate(docs)
-    return done.select(*[F.length("text").cast("bigint").alias(c) if c == "n_chars" else c for c in docs.columns])
+    return done.select(*[F.length("text").cast("bigint").alias(c) if c == "n_chars" else quoted(c) for c in docs.columns])
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -9,6 +9,7 @@ Strings without any evidence (too short, or no known gram) get a null language a
 
 from __future__ import annotations
 
+from copy import copy
 from dataclasses import dataclass
 from typing import ClassVar
 
@@ -18,7 +19,7 @@ from gramlens.functions.grams import barrier_grams, byte_grams, char_grams, coll
 from gramlens.functions.mappings import IDENTITY, Mapping, penalty_table
 from gramlens.operators.training import best_of, count_grams, drop_contained, probabilities, top_grams
 
-#: Model entries up to which a packed model is broadcast.
+#: Model entries up to which a packed model is broadcast: at about 20 bytes each, 160 MB.
 BROADCAST_ENTRIES = 8_000_000
 
 
@@ -34,9 +35,24 @@ def _finish(strings: DataFrame, best: DataFrame, evidence: DataFrame | None, sho
 
 
 class Identifier:
-    """What all identifiers share."""
+    """What all identifiers share.
+
+    An identifier of one's own needs least() (bytes of the shortest string it takes), train(texts) -> a table with
+    model_id, and scores(strings, model, mapping) -> (string_id, model_id, score); `highest` says which end wins.
+    Everything in operators.evaluate and plans.sweep then works with it.
+
+    granularity tells what a prediction names: "language" (model ids without their closing digits, so that the models
+    of a language don't compete) or "model" (regional and other variants keep their own id).
+    """
 
     highest: ClassVar[bool] = True
+    granularity: ClassVar[str] = "language"
+
+    def variants(self) -> Identifier:
+        """The same identifier, telling models of one language apart."""
+        out = copy(self)
+        object.__setattr__(out, "granularity", "model")
+        return out
 
     def identify(self, strings: DataFrame, model: DataFrame, mapping: Mapping = IDENTITY, engine: str = "relational") -> DataFrame:
         """One row per string: language, model_id, score, margin to the runner-up language, status."""
@@ -45,17 +61,17 @@ class Identifier:
 
             return identify(self, strings, model, mapping)
         scores = self.scores(strings, model, mapping)
-        return _finish(strings, best_of(scores, self.highest), None, self.too_short())
+        return _finish(strings, best_of(scores, self.highest, granularity=self.granularity), None, self.too_short())
 
     def too_short(self) -> Column:
         return F.coalesce(F.octet_length("text"), F.lit(0)) < self.least()
 
     def collected(self, model: DataFrame):
-        """The model as a pandas frame; refused, not cut, beyond the bound for a broadcast."""
-        frame = model.limit(BROADCAST_ENTRIES + 1).toPandas()
-        if len(frame) > BROADCAST_ENTRIES:
+        """The model as an Arrow table; refused, not cut, beyond the bound for a broadcast."""
+        table = model.limit(BROADCAST_ENTRIES + 1).toArrow()
+        if table.num_rows > BROADCAST_ENTRIES:
             raise ValueError(f"more than {BROADCAST_ENTRIES} model entries are too many to broadcast; use the relational engine")
-        return frame
+        return table
 
 
 @dataclass(frozen=True)
@@ -83,7 +99,11 @@ class Linear(Identifier):
         return {"linear": n, "constant": F.lit(1.0), "square": n * n}[self.weight]
 
     def weighted(self, model: DataFrame, mapping: Mapping, p: str = "p") -> DataFrame:
-        """The map is applied once per model entry, never per lookup."""
+        """The map is applied once per model entry, never per lookup; values mapped when the model was read (v) are used as they are."""
+        if "v" in model.columns:
+            if mapping.kind != "identity":
+                raise ValueError("the model was read with a map applied; a second one would be applied on top")
+            return model.select("model_id", "n", "gram", (self.factor() * F.col("v")).alias("v"))
         return model.select("model_id", "n", "gram", (self.factor() * mapping.column(F.col(p))).alias("v"))
 
     def occurrences(self, strings: DataFrame) -> DataFrame:
@@ -273,7 +293,7 @@ class SampledBayes(Identifier):
         draws = trials.withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(self.max_draws))))
         draws = draws.withColumn("k", F.floor(self.uniform(F.col("string_id"), F.col("trial"), F.col("draw")) * F.col("size")).cast("int")).join(bag, ["string_id", "k"])
         v = model.select("model_id", "gram", mapping.column(F.col("p")).alias("v"))
-        pairs = draws.crossJoin(F.broadcast(model.select("model_id").distinct())).join(F.broadcast(v), ["model_id", "gram"], "left")
+        pairs = draws.crossJoin(F.broadcast(model.select("model_id").distinct())).join(v, ["model_id", "gram"], "left")
         # Sums of logarithms within one stretch between renormalisations, then running sums over the stretches.
         at = F.least(F.ceil(F.col("draw") / self.renorm_every) * self.renorm_every, F.lit(self.max_draws)).alias("at")
         stretch = pairs.groupBy("string_id", "trial", "model_id", at).agg(F.sum(F.ln(F.coalesce("v", F.lit(0.0)) + F.col("offset"))).alias("l"))

@@ -23,15 +23,29 @@ def count_grams(texts: DataFrame, lo: int, hi: int, unit: str = "byte", blanks:
     return grams.groupBy("model_id", "n", "gram").agg(F.count("*").alias("cnt"))
 
 
+#: Parts that the grams of a model are dealt to before the first choice.
+PARTS = 64
+
+
 def top_grams(counts: DataFrame, size: int | None) -> DataFrame:
     """The `size` commonest grams of each model over all lengths, with their rank; ties by bytes.
 
-    The window's limit is pushed below its shuffle, so each task sends `size` rows of a model at most.
+    Chosen in two steps: the `size` commonest of each of PARTS parts of a model (by a hash of the gram), then of what is
+    left, so that no task sorts the whole vocabulary of a language, whatever the session's settings.
     """
-    rows = counts.withColumn("rank", F.row_number().over(Window.partitionBy("model_id").orderBy(F.desc("cnt"), "gram")))
+    order = [F.desc("cnt"), F.asc("gram")]
+    if size is not None:
+        part = Window.partitionBy("model_id", F.pmod(F.xxhash64("gram"), F.lit(PARTS))).orderBy(*order)
+        counts = counts.withColumn("__r", F.row_number().over(part)).filter(F.col("__r") <= size).drop("__r")
+    rows = counts.withColumn("rank", F.row_number().over(Window.partitionBy("model_id").orderBy(*order)))
     return rows if size is None else rows.filter(F.col("rank") <= size)
 
 
+def rank_of_count(counts: DataFrame, by: str = "model_id") -> DataFrame:
+    """The counts with rank, the place by falling count (ties by bytes): the implicit mapping that ranks are."""
+    return counts.withColumn("rank", F.row_number().over(Window.partitionBy(by).orderBy(F.desc("cnt"), "gram")))
+
+
 def probabilities(counts: DataFrame, denominator: str = "per_length") -> DataFrame:
     """The counts with p = cnt over the model's total of that gram length ("per_length") or of all lengths ("all")."""
     by = ["model_id", "n"] if denominator == "per_length" else ["model_id"]
@@ -46,14 +60,14 @@ def drop_contained(model: DataFrame, ratio: float, unit: str = "byte") -> DataFr
     return model.join(best, ["model_id", "gram"], "left").filter(F.col("__most").isNull() | (F.col("__most") < F.lit(ratio) * F.col("cnt"))).drop("__most")
 
 
-def best_of(scores: DataFrame, highest: bool = True, top: int = 1) -> DataFrame:
-    """The best model of every string with its margin to the best of another language.
+def best_of(scores: DataFrame, highest: bool = True, top: int = 1, granularity: str = "language") -> DataFrame:
+    """The best model of every string with its margin to the best of another language (or model, by granularity).
 
     Scores are compared after rounding to 9 places; ties go to the smaller language, then the smaller model id.
     """
     s = F.round("score", 9)
     key: Column = -s if highest else s
-    by_language = (scores.withColumn("language", F.regexp_replace("model_id", "[0-9]+$", ""))
+    by_language = (scores.withColumn("language", F.col("model_id") if granularity == "model" else F.regexp_replace("model_id", "[0-9]+$", ""))
                    .groupBy("string_id", "language").agg(F.min(F.struct(key.alias("key"), F.col("model_id"), F.col("score"))).alias("b"))
                    .select("string_id", F.struct(F.col("b.key").alias("key"), "language", F.col("b.model_id").alias("model_id"), F.col("b.score").alias("score")).alias("b")))
     listed = by_language.groupBy("string_id").agg(F.array_sort(F.collect_list("b")).alias("all"))

@@ -1,8 +1,8 @@
 """Sweeps over mapping parameters: one pass over the data for many maps, tuning, tables and curves.
 
 For the linear identifiers, for rank penalties and for the expected form of Bayes, all maps of a pass share the scan,
-the grams and the join with the model; each map is one more column of the aggregation. Hashed vectors need one
-standardisation per map and sampled Bayes its draws, so these are scored map by map on the vectorised engine.
+the grams and the join with the model; each map is one more column of the aggregation. Hashed vectors and sampled Bayes
+are swept on the vectorised engine, where all maps share the slot counts of a string, or its draws.
 """
 
 from __future__ import annotations
@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 from gramlens.functions.mappings import IDENTITY, Mapping, penalty_table
 from gramlens.operators.evaluate import error_rate, judged
 from gramlens.operators.identifiers import HashedVector, Linear, RankPenalty, SampledBayes
+from gramlens.operators.vectorised import winners
 
 #: Maps of one pass; more would make the generated aggregation too large to compile.
 PER_PASS = 32
@@ -52,7 +53,11 @@ def wide_scores(ident, strings: DataFrame, model: DataFrame, maps: list[Mapping]
         pairs = bag.groupBy("string_id").agg(F.sum("c").alias("all")).crossJoin(F.broadcast(model.select("model_id").distinct())).join(met, ["string_id", "model_id"], "left")
         rest = (F.col("all") - F.coalesce("n", F.lit(0))) * F.ln(F.lit(ident.offset_mean))
         return pairs.select("string_id", "model_id", *[(F.coalesce(f"p{i}", F.lit(0.0)) + rest).alias(f"s{i}") for i in k])
-    raise TypeError(f"{type(ident).__name__} has no one-pass sweep")
+    out = None  # an identifier of one's own: map by map
+    for i, m in enumerate(maps):
+        one = ident.scores(strings, model, m).withColumnRenamed("score", f"s{i}")
+        out = one if out is None else out.join(one, ["string_id", "model_id"])
+    return out
 
 
 def _best(wide: DataFrame, n: int, highest: bool) -> DataFrame:
@@ -80,11 +85,7 @@ def sweep(strings: DataFrame, model: DataFrame, ident, maps: list[Mapping]) -> D
     for lo in range(0, len(maps), PER_PASS):
         some = maps[lo:lo + PER_PASS]
         if isinstance(ident, HashedVector) or isinstance(ident, SampledBayes) and ident.mode == "sampled":
-            part = None
-            for m in some:
-                best = ident.identify(strings, model, m, "vectorised").select("string_id", F.col("language").alias("l0"))
-                row = _rows(strings, best, [m])
-                part = row if part is None else part.union(row)
+            part = _rows(strings, winners(ident, strings, model, some), some)
         else:
             part = _rows(strings, _best(wide_scores(ident, strings, model, some), len(some), ident.highest), some)
         out = part if out is None else out.union(part)
@@ -117,21 +118,6 @@ def tune(dev: DataFrame, model: DataFrame, ident, coarse: list[Mapping], fine_st
     return best_map(sweep(dev, model, ident, near).collect(), near)
 
 
-def report(dev: DataFrame, test: DataFrame, model: DataFrame, ident, name: str, gamma_grid: list[Mapping], tau_grid: list[Mapping]) -> DataFrame:
-    """One row of the comparison table: test errors of the base, the tuned power map and the tuned log map, with changes."""
-    from gramlens.operators.evaluate import relative_change
-
-    out = None
-    for part, grid in (("gamma", gamma_grid), ("loglike", tau_grid)):
-        chosen = tune(dev, model, ident, grid)
-        rows = sweep(test, model, ident, [IDENTITY, chosen])
-        base = rows.filter("kind = 'identity'").select(F.lit(name).alias("identifier"), F.lit(part).alias("mapping"), "n_strings", F.col("error_pct").alias("base_pct"))
-        mapped = rows.filter("kind <> 'identity'").select("param", F.col("error_pct").alias("mapped_pct"))
-        line = base.crossJoin(mapped).withColumn("change_pct", relative_change(F.col("base_pct"), F.col("mapped_pct")))
-        out = line if out is None else out.union(line)
-    return out
-
-
 def tuning_gap(dev_rows: DataFrame, test_rows: DataFrame) -> DataFrame:
     """Per kind: parameter chosen on dev and on test, and how many more errors the former makes on test."""
     def chosen(rows: DataFrame, name: str) -> DataFrame:

@@ -3,39 +3,71 @@
 Documents become lines; every thirtieth line of a language is held out for testing; where enough text remains, every
 thirtieth of the rest is a development line; the others train. Held-out lines are wrapped to short strings.
 
-Lines are numbered per language in the order (doc_id, line_no) in two levels: lines are counted by language and range
-of ids, ranges get offsets from a running sum over the counts, and a window within each range adds the rest. So no task
-holds a whole language, however large, and the numbers equal those of one global window.
+Lines are numbered per language in the order (doc_id, line_no, text), null ids first, in two levels: ids are cut into
+ranges at their quantiles, lines are counted by language and range, ranges get offsets from a running sum over the
+counts, and a window within each range adds the rest. So no task holds a whole language, however large and however the
+ids are spread, and the numbers equal those of one global window. Rows that tie in all three are alike, and each has a
+number of its own.
+
+A null text has no lines. Lines with a null language are numbered and split as a group of their own, and take no part
+in training or testing, which need a language; lines with a null id or source are lines like any other.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
+from operator import and_
 
 import pyarrow as pa
+from pyspark.ml.feature import Bucketizer
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-#: Ids of one numbering range.
-RANGE = 10_000
-
-
 def to_lines(docs: DataFrame, text: str = "text", language: str = "lang", source: str = "source", doc_id: str = "doc_id") -> DataFrame:
     """One row per line that has something other than blanks; null texts give none."""
     return (docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(language).alias("language"), F.col(source).alias("source"), F.posexplode(F.split(F.col(text), "\n")).alias("line_no", "text"))
             .filter(F.trim("text") != "").select("doc_id", F.col("line_no").cast("bigint").alias("line_no"), "language", "source", "text"))
 
 
-def running(rows: DataFrame, by: list[str], value: Column, name: str, size: int = RANGE) -> DataFrame:
-    """The rows with the sum of `value` over the rows of the same `by` up to this one, in the order (doc_id, line_no)."""
-    rows = rows.withColumn("__range", F.floor(F.col("doc_id") / size)).withColumn("__v", value)
+def with_ranges(rows: DataFrame, ranges: int | None = None) -> DataFrame:
+    """The rows with __range: which stretch of ids, between quantiles, a row's id is in (-1 for a null id).
+
+    One pass over the ids finds the quantiles; what reaches the driver is one number for each range. By default there
+    are as many ranges as shuffle partitions, which are sized to the data.
+    """
+    n = ranges or int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ids = rows.select(F.col("doc_id").cast("double").alias("d"))
+    cuts = sorted(set(ids.approxQuantile("d", [k / n for k in range(1, n)], 0.25 / n))) if n > 1 else []
+    if not cuts:
+        return rows.withColumn("__range", F.when(F.col("doc_id").isNull(), -1.0).otherwise(0.0))
+    found = Bucketizer(splits=[float("-inf"), *cuts, float("inf")], inputCol="__id", outputCol="__range").setHandleInvalid("keep")
+    rows = found.transform(rows.withColumn("__id", F.coalesce(F.col("doc_id").cast("double"), F.lit(0.0))))
+    return rows.withColumn("__range", F.when(F.col("doc_id").isNull(), -1.0).otherwise(F.col("__range"))).drop("__id")
+
+
+def null_safe(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner", small: bool = False) -> DataFrame:
+    """A join on equal or both null columns; `right` is broadcast if it is known to be small."""
+    other = right.select(*[F.col(c).alias(f"__on_{c}") if c in on else F.col(c) for c in right.columns])
+    same = reduce(and_, [F.col(c).eqNullSafe(F.col(f"__on_{c}")) for c in on])
+    return left.join(F.broadcast(other) if small else other, same, how).drop(*[f"__on_{c}" for c in on])
+
+
+def running(rows: DataFrame, by: list[str], value: Column, name: str, ranges: int | None = None) -> DataFrame:
+    """The rows with the sum of `value` over the rows of the same `by` up to this one, in the order (doc_id, line_no, text).
+
+    A __range that the rows bring along (with_ranges) is used as it is and stays.
+    """
+    known = "__range" in rows.columns
+    rows = (rows if known else with_ranges(rows, ranges)).withColumn("__v", value)
     sums = rows.groupBy(*by, "__range").agg(F.sum("__v").alias("__sum"))
     before = Window.partitionBy(*by).orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
     offsets = sums.select(*by, "__range", F.coalesce(F.sum("__sum").over(before), F.lit(0)).alias("__offset"))
-    inside = Window.partitionBy(*by, "__range").orderBy("doc_id", "line_no").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return rows.withColumn("__own", F.sum("__v").over(inside)).join(offsets, [*by, "__range"]).withColumn(name, F.col("__offset") + F.col("__own")).drop("__range", "__v", "__own", "__offset")
+    inside = Window.partitionBy(*by, "__range").orderBy("doc_id", "line_no", "text").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    out = null_safe(rows.withColumn("__own", F.sum("__v").over(inside)), offsets, [*by, "__range"]).withColumn(name, F.col("__offset") + F.col("__own"))
+    return out.drop("__v", "__own", "__offset", *([] if known else ["__range"]))
 
 
-def split_corpus(lines: DataFrame, stride: int = 30, dev_min_bytes: int = 3_200_000, stride_by_language: dict[str, int] | None = None, dedup: str = "none", range_size: int = RANGE) -> DataFrame:
+def split_corpus(lines: DataFrame, stride: int = 30, dev_min_bytes: int = 3_200_000, stride_by_language: dict[str, int] | None = None, dedup: str = "none", ranges: int | None = None) -> DataFrame:
     """The lines with ordinal (per language, from 1) and split ("train", "dev" or "test").
 
     dedup="exact" drops held-out lines whose text also stands in the training part of the same language.
@@ -45,18 +77,18 @@ def split_corpus(lines: DataFrame, stride: int = 30, dev_min_bytes: int = 3_200_
     every = F.lit(stride)
     for code, s in (stride_by_language or {}).items():
         every = F.when(F.col("language") == code, s).otherwise(every)
-    rows = running(lines, ["language"], F.lit(1).cast("bigint"), "ordinal", range_size).withColumn("__every", every)
+    rows = running(lines, ["language"], F.lit(1).cast("bigint"), "ordinal", ranges).withColumn("__every", every)
     test = F.col("ordinal") % F.col("__every") == 0
     # The ordinal among the lines that are left follows from the ordinal, without a second window.
     rest = F.col("ordinal") - F.floor(F.col("ordinal") / F.col("__every"))
     left = rows.groupBy("language").agg(F.sum(F.when(test, 0).otherwise(F.octet_length("text"))).alias("__left"))
-    rows = rows.join(F.broadcast(left) if stride_by_language is None else left, "language")
+    rows = null_safe(rows, left, ["language"], small=True)  # one row per language
     dev = (F.col("__left") > dev_min_bytes) & (rest % F.lit(stride) == 0)
     out = rows.withColumn("split", F.when(test, "test").when(dev, "dev").otherwise("train")).drop("__every", "__left")
     if dedup == "exact":
         known = out.filter("split = 'train'").select("language", "text").distinct().withColumn("held", F.lit(False))
         marked = out.withColumn("held", F.col("split") != "train")
-        out = marked.filter("held").join(known.drop("held"), ["language", "text"], "left_anti").unionByName(marked.filter("not held")).drop("held").select(*out.columns)
+        out = null_safe(marked.filter("held"), known.drop("held"), ["language", "text"], "left_anti").unionByName(marked.filter("not held")).drop("held").select(*out.columns)
     return out
 
 
@@ -91,9 +123,13 @@ def wrap_text(text: str, width: int) -> list[str]:
 
 
 def wrap(lines: DataFrame, width: int = 65, engine: str = "relational") -> DataFrame:
-    """Pieces of every line: doc_id, line_no, piece_no (from 0), language, text. The vectorised engine suits very long lines."""
+    """Pieces of every line: doc_id, line_no, piece_no (from 0), language, text, and ordinal where lines have one.
+
+    The vectorised engine suits very long lines.
+    """
+    key = ["doc_id", "line_no", "language", *(["ordinal"] if "ordinal" in lines.columns else [])]
     if engine == "relational":
-        return lines.select("doc_id", "line_no", "language", F.posexplode(wrapped(F.col("text"), width)).alias("piece_no", "text"))
+        return lines.select(*key, F.posexplode(wrapped(F.col("text"), width)).alias("piece_no", "text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -104,41 +140,50 @@ def wrap(lines: DataFrame, width: int = 65, engine: str = "relational") -> DataF
                 no += range(len(pieces))
                 texts += pieces
             who = pa.array(at, pa.int64())
-            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(who) for c in ("doc_id", "line_no", "language")), pa.array(no, pa.int32()), pa.array(texts, pa.string())],
-                                             names=["doc_id", "line_no", "language", "piece_no", "text"])
-    return lines.select("doc_id", "line_no", "language", "text").mapInArrow(run, "doc_id bigint, line_no bigint, language string, piece_no int, text string")
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(who) for c in key), pa.array(no, pa.int32()), pa.array(texts, pa.string())],
+                                             names=[*key, "piece_no", "text"])
+    rows = lines.select(*key, "text")
+    return rows.mapInArrow(run, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.select(*key).schema) + ", piece_no int, text string")
 
 
 def test_strings(held: DataFrame, width: int = 65, min_bytes: int = 25, max_strings: int | None = 1000, min_strings: int = 50, exclude: tuple[str, ...] = (), engine: str = "relational") -> DataFrame:
-    """Short strings of held-out lines: long enough, the first max_strings of a language, of languages with min_strings at least."""
+    """Short strings of held-out lines: long enough, the first max_strings of a language, of languages with min_strings at least.
+
+    string_id is made of what tells a string from all others: language, number of its line and of its piece; for lines
+    without a number (ordinal), of ids, text and language, where rows that are alike in all have one id.
+    """
+    held = held.filter(F.col("language").isNotNull())
     pieces = wrap(held, width, engine).withColumn("n_bytes", F.octet_length("text")).filter((F.col("n_bytes") >= min_bytes) & ~F.col("language").isin(*exclude) if exclude else F.col("n_bytes") >= min_bytes)
+    line = ["ordinal"] if "ordinal" in held.columns else ["doc_id", "line_no"]
     if max_strings is not None:
-        order = Window.partitionBy("language").orderBy("doc_id", "line_no", "piece_no")
+        order = Window.partitionBy("language").orderBy(*line, "piece_no")
         pieces = pieces.withColumn("__n", F.row_number().over(order)).filter(F.col("__n") <= max_strings).drop("__n")
     enough = pieces.groupBy("language").agg(F.count("*").alias("__c")).filter(F.col("__c") >= min_strings).select("language")
     pieces = pieces.join(enough, "language", "left_semi")
-    return pieces.select(F.xxhash64("doc_id", "line_no", "piece_no").alias("string_id"), "doc_id", "line_no", "piece_no", "language", "text", "n_bytes")
+    said = F.concat_ws(":", "language", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in (*line, "piece_no")], *([] if line == ["ordinal"] else [F.md5("text")]))
+    return pieces.select(F.conv(F.substring(F.md5(said), 1, 15), 16, 10).cast("bigint").alias("string_id"), "doc_id", "line_no", "piece_no", "language", "text", "n_bytes")
 
 
 test_strings.__test__ = False  # not a test, whatever its name says to pytest
 
 
-def cap_bytes(train: DataFrame, most: int, by: tuple[str, ...] = ("model_id",), range_size: int = RANGE) -> DataFrame:
+def cap_bytes(train: DataFrame, most: int, by: tuple[str, ...] = ("model_id",), ranges: int | None = None) -> DataFrame:
     """The lines of each model up to `most` bytes in all, in the order (doc_id, line_no)."""
-    return running(train, list(by), F.octet_length("text").cast("bigint"), "__upto", range_size).filter(F.col("__upto") <= most).drop("__upto")
+    return running(train, list(by), F.octet_length("text").cast("bigint"), "__upto", ranges).filter(F.col("__upto") <= most).drop("__upto")
 
 
 def train_texts(lines: DataFrame, max_bytes: int | None = 2_500_000, by: tuple[str, ...] = ("language",), charsets: tuple[str, ...] = ("UTF-8",)) -> DataFrame:
     """Training lines with model ids: the language, followed by a digit sequence where a language has several models."""
+    lines = lines.filter(F.col("language").isNotNull())
     rows = lines.withColumn("charset", F.explode(F.array(*map(F.lit, charsets)))) if len(charsets) > 1 else lines.withColumn("charset", F.lit(charsets[0]))
     kinds = [c for c in by if c != "language"] + (["charset"] if len(charsets) > 1 else [])
     if kinds:
         models = rows.select("language", *kinds).distinct().withColumn("__m", F.dense_rank().over(Window.partitionBy("language").orderBy(*kinds)))
-        rows = rows.join(models, ["language", *kinds]).withColumn("model_id", F.concat("language", F.col("__m").cast("string"))).drop("__m")
+        rows = null_safe(rows, models, ["language", *kinds]).withColumn("model_id", F.concat("language", F.col("__m").cast("string"))).drop("__m")
     else:
         rows = rows.withColumn("model_id", F.col("language"))
-    rows = rows.select("model_id", "language", "doc_id", "line_no", "text", "charset")
-    return rows if max_bytes is None else cap_bytes(rows, max_bytes)
+    rows = rows.select("model_id", "language", "doc_id", "line_no", "text", "charset", *(["__range"] if "__range" in rows.columns else []))
+    return (rows if max_bytes is None else cap_bytes(rows, max_bytes)).drop("__range")
 
 
 def strip_digits(model_id: Column) -> Column:

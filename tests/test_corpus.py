@@ -5,7 +5,7 @@ import textwrap
 import pytest
 from pyspark.sql import Window, functions as F
 
-from gramlens.sources.corpus import cap_bytes, html_language, html_text, split_corpus, strip_digits, test_strings as short_strings, to_lines, train_texts, wrap
+from gramlens.sources.corpus import cap_bytes, html_language, html_text, split_corpus, strip_digits, test_strings as short_strings, to_lines, train_texts, with_ranges, wrap
 
 
 @pytest.fixture(scope="module")
@@ -18,10 +18,10 @@ def test_lines_skip_blank_and_null(spark):
     assert [(r.doc_id, r.line_no, r.text) for r in to_lines(docs).orderBy("line_no").collect()] == [(1, 0, "a"), (1, 3, "b")]
 
 
-@pytest.mark.parametrize("size", [7, 10_000])
-def test_numbers_equal_one_window(lines, size):
+@pytest.mark.parametrize("ranges", [40, 1])
+def test_numbers_equal_one_window(lines, ranges):
     whole = lines.withColumn("want", F.row_number().over(Window.partitionBy("language").orderBy("doc_id", "line_no")))
-    split = split_corpus(lines, dev_min_bytes=40_000, range_size=size)
+    split = split_corpus(lines, dev_min_bytes=40_000, ranges=ranges)
     both = split.join(whole.select("doc_id", "line_no", "want"), ["doc_id", "line_no"])
     assert both.count() == lines.count() and both.filter("ordinal <> want").count() == 0
     assert both.filter("(ordinal % 30 = 0) <> (split = 'test')").count() == 0
@@ -59,7 +59,7 @@ def test_strings_and_models(spark, lines):
         counts[r.language] = counts.get(r.language, 0) + 1
         assert r.n_bytes >= 25 and len(r.text) <= 65 and r.n_bytes == len(r.text.encode())
     assert counts and max(counts.values()) <= 20 and min(counts.values()) >= 5 and "fr" not in counts
-    capped = cap_bytes(lines.withColumn("model_id", F.col("language")), 5000, range_size=3)
+    capped = cap_bytes(lines.withColumn("model_id", F.col("language")), 5000, ranges=30)
     assert all(r.b <= 5000 for r in capped.groupBy("model_id").agg(F.sum(F.octet_length("text")).alias("b")).collect())
     ids = {r.model_id for r in train_texts(lines, None, ("language", "source"), ("UTF-8", "ISO-8859-1")).select("model_id").distinct().collect()}
     assert "en1" in ids and len(ids) > 8
@@ -70,3 +70,30 @@ def test_html(spark):
     page = '<HTML class="x" lang="FR"><head><script>var a = "<b>";</script><style>p{}</style></head><body><!-- no --><p>Un &amp; deux</p>\n<p>trois</p></body></html>'
     r = spark.createDataFrame([(page,), (None,), ("<html><p>x",)], "html string").select(html_text(F.col("html")).alias("t"), html_language(F.col("html")).alias("l")).collect()
     assert [tuple(x) for x in r] == [("Un & deux trois", "fr"), (None, None), ("x", None)]
+
+
+def test_null_and_tied_rows_stay(spark):
+    """Null ids and languages, equal ids and repeated rows: no line is lost, every line has a number and every string an id."""
+    rows = [(None, "n one\nn two", "en", "s"), (None, None, "en", "s"), (1, "a a\na b", "en", "s"), (1, "a c\na b", "en", "s"), (1, "a a\na b", "en", "s"), (2, "x\ny", None, "s"), (3, "last", "en", None)]
+    docs = spark.createDataFrame(rows * 8, "doc_id long, text string, lang string, source string")
+    lines = to_lines(docs)
+    for ranges in (1, 3):
+        split = split_corpus(lines, stride=5, dev_min_bytes=50, ranges=ranges)
+        assert split.count() == lines.count() == 88
+        for language, n in (("en", 72), (None, 16)):
+            assert sorted(r.ordinal for r in split.filter(F.col("language").eqNullSafe(F.lit(language))).collect()) == list(range(1, n + 1))
+        assert sorted((r.doc_id or 0, r.ordinal) for r in split.filter("language = 'en'").collect()) == [(d, k + 1) for k, d in enumerate([0] * 16 + [1] * 48 + [3] * 8)]
+        held = short_strings(split.filter("split = 'test'"), min_bytes=1, min_strings=1)
+        assert held.count() == held.select("string_id").distinct().count() == split.filter("split = 'test' and language = 'en'").count()
+        kept = train_texts(split.filter("split = 'train'"), 10_000)
+        assert kept.count() == split.filter("split = 'train' and language = 'en'").count()
+        assert cap_bytes(kept, 20, ranges=ranges).agg(F.sum(F.octet_length("text"))).first()[0] <= 20
+    numbered = train_texts(split.filter("split = 'train'"), None, ("language", "source"))
+    assert numbered.count() == kept.count() and {r.model_id for r in numbered.select("model_id").distinct().collect()} == {"en1", "en2"}
+
+
+def test_ranges_follow_the_ids(spark):
+    """Hashed ids, spread over all longs, and ids in one dense stretch give ranges of about equal size."""
+    ids = spark.range(4000).select(F.when(F.col("id") < 2000, F.col("id")).otherwise(F.xxhash64("id")).alias("doc_id"))
+    sizes = [r["count"] for r in with_ranges(ids, 16).groupBy("__range").count().collect()]
+    assert len(sizes) >= 14 and max(sizes) < 700

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame, functions as F
 
 
@@ -12,44 +10,34 @@ def collapse_blanks(text: Column) -> Column:
     return F.trim(F.regexp_replace(text, "[ \t]+", " "))
 
 
-def _let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """`body(value)` with value computed once per row, also where body uses it inside lambdas."""
-    return F.element_at(F.transform(F.array(value), body), 1)
-
-
 #: Characters of a chunk; within one, finding the i-th character is cheap.
 CHUNK = 128
 
 
-def _pieces(v: Column, n: int, most: Column | int | None = None, offset: Column | int = 0) -> Column:
-    """The pieces v[i, i + n) for i up to `most`, as an array of (n, gram, pos)."""
-    last = F.length(v) - n + 1
-    last = last if most is None else F.least(last, F.lit(most))
-    at = F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(F.array().cast("array<int>"))
-    return F.transform(at, lambda i: F.struct(F.lit(n).alias("n"), F.substring(v, i, F.lit(n)).alias("gram"), (i + offset).alias("pos")))
+def _cut(df: DataFrame, names: list[str], value: str, lo: int, hi: int, most: int | None = None) -> DataFrame:
+    """The rows times the pieces value[i, i + n), lo <= n <= hi: n, gram, __i (from 1).
 
-
-def _exploded(df: DataFrame, pieces: Column) -> DataFrame:
-    """The rows times their pieces.
-
-    The generate is an outer one: for an inner one the optimizer infers a filter on the array's size and pushes it to
-    the scan, where every array would be made a second time.
+    Lengths and places are generated as numbers and the piece is cut behind them, so that all of it is one span of
+    generated code; arrays of pieces would be made by interpreted lambdas. The generates are outer ones: for an inner
+    one the optimizer infers a filter on the array and pushes it to the scan, where the text would be read a second time.
     """
-    return df.select("*", F.inline_outer(pieces)).filter("gram is not null")
+    last = F.length(value) - F.col("n") + 1
+    last = last if most is None else F.least(last, F.lit(most))
+    rows = df.withColumn("n", F.explode_outer(F.sequence(F.lit(lo), F.lit(hi)))).withColumn("__i", F.explode_outer(F.when(F.col(value).isNotNull() & (last >= 1), F.sequence(F.lit(1), last))))
+    return rows.filter("__i is not null").select(*names, "n", F.substring(F.col(value), F.col("__i"), F.col("n")).alias("gram"), "__i")
 
 
 def char_grams(df: DataFrame, lo: int, hi: int, text: str = "text") -> DataFrame:
     """The rows of df times the character n-grams of their text: n, gram (string), pos (from 1). Null texts give none."""
-    def chunk(v: Column, k: Column) -> Column:
-        # A character is found by walking from the start of its string, so long texts are cut into overlapping chunks.
-        return _let(F.substring(v, k * CHUNK + 1, F.lit(CHUNK + hi - 1)), lambda c: F.flatten(F.array(*[_pieces(c, n, CHUNK, k * CHUNK) for n in range(lo, hi + 1)])))
-    pieces = _let(F.col(text), lambda v: F.flatten(F.transform(F.sequence(F.lit(0), F.floor(F.greatest(F.length(v) - 1, F.lit(0)) / CHUNK).cast("int")), lambda k: chunk(v, k))))
-    return _exploded(df, pieces)
+    # A character is found by walking from the start of its string, so long texts are cut into overlapping chunks.
+    chunks = F.sequence(F.lit(0), F.floor(F.greatest(F.length(text) - 1, F.lit(0)) / CHUNK).cast("int"))
+    rows = df.withColumn("__k", F.explode_outer(F.when(F.length(text) >= lo, chunks))).withColumn("__v", F.substring(F.col(text), F.col("__k") * CHUNK + 1, F.lit(CHUNK + hi - 1)))
+    return _cut(rows, [*df.columns, "__k"], "__v", lo, hi, CHUNK).select(*df.columns, "n", "gram", (F.col("__i") + F.col("__k") * CHUNK).alias("pos"))
 
 
 def byte_grams(df: DataFrame, lo: int, hi: int, charset: str = "UTF-8", text: str = "text") -> DataFrame:
     """As char_grams, of the text's bytes in a charset (gram: binary); characters may be cut."""
-    return _exploded(df, _let(F.encode(text, charset), lambda v: F.flatten(F.array(*[_pieces(v, n) for n in range(lo, hi + 1)]))))
+    return _cut(df.withColumn("__v", F.encode(text, charset)), df.columns, "__v", lo, hi).withColumnRenamed("__i", "pos")
 
 
 def barrier_grams(df: DataFrame, n: int = 6, boundary: str = "truncate", text: str = "text") -> DataFrame:
@@ -59,11 +47,10 @@ def barrier_grams(df: DataFrame, n: int = 6, boundary: str = "truncate", text: s
     """
     if boundary not in ("truncate", "drop"):
         raise ValueError(f"unknown boundary {boundary!r}")
-    def of(v: Column) -> Column:
-        last = F.length(v) if boundary == "truncate" else F.length(v) - n + 1
-        return F.transform(F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(F.array().cast("array<int>")), lambda i: F.substring(v, i, F.lit(n)))
-    pieces = F.flatten(F.transform(F.split(text, "[\\x00-\\x1F\\x7F]+| {2,}"), lambda part: _let(F.encode(part, "UTF-8"), of)))
-    return df.select("*", F.explode_outer(pieces).alias("gram")).filter("gram is not null")
+    rows = df.withColumn("__part", F.explode_outer(F.split(text, "[\\x00-\\x1F\\x7F]+| {2,}"))).withColumn("__v", F.encode("__part", "UTF-8"))
+    last = F.length("__v") if boundary == "truncate" else F.length("__v") - n + 1
+    rows = rows.withColumn("__i", F.explode_outer(F.when(last >= 1, F.sequence(F.lit(1), last)))).filter("__i is not null")
+    return rows.select(*df.columns, F.substring(F.col("__v"), F.col("__i"), F.lit(n)).alias("gram"))
 
 
 def with_encodings(df: DataFrame, charsets: tuple[str, ...] = ("UTF-8", "ISO-8859-1"), text: str = "text") -> DataFrame:

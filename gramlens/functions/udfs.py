@@ -40,4 +40,6 @@ class Grams:
 
 
 def register(spark: SparkSession) -> None:
+    """grams(text, lo, hi) and posterior_mean(value) for spark.sql in this session."""
+    spark.udf.register("posterior_mean", posterior_mean)
     spark.udtf.register("grams", F.udtf(Grams, returnType="n int, pos int, gram string"))

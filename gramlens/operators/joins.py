@@ -2,16 +2,29 @@
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import and_
+
 from pyspark.sql import DataFrame, Window, functions as F
 
 
-def as_of(left: DataFrame, right: DataFrame, ts: str, by: list[str], value: str) -> DataFrame:
-    """Each left row with the last `value` of right at or before its time: one union, one window, no pairs."""
-    key = [F.col(c) for c in by]
+def as_of(left: DataFrame, right: DataFrame, ts: str, by: list[str], value: str, bucket: str = "day") -> DataFrame:
+    """Each left row with the last `value` of right at or before its time, null where there is none.
+
+    One union of both sides, in time buckets, so that a key with most of the rows is many tasks: a window within key and
+    bucket finds the last value of the bucket; what earlier buckets leave over comes from a second window over one row
+    for each key and bucket. No pairs are built.
+    """
     a = left.select("*", F.lit(None).cast(right.schema[value].dataType).alias("__v"), F.lit(1).alias("__side"))
     b = right.select(*[F.col(c) if c in (*by, ts) else F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns], F.col(value).alias("__v"), F.lit(0).alias("__side"))
-    w = Window.partitionBy(*key).orderBy(ts, "__side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return a.unionByName(b).withColumn(value, F.last("__v", ignorenulls=True).over(w)).filter("__side = 1").drop("__v", "__side")
+    rows = a.unionByName(b.filter(F.col(value).isNotNull())).withColumn("__b", F.date_trunc(bucket, F.col(ts)) if left.schema[ts].dataType.typeName().startswith("timestamp") else F.floor(F.col(ts) / 86_400))
+    w = Window.partitionBy(*by, "__b").orderBy(ts, "__side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    ends = rows.groupBy(*by, "__b").agg(F.max_by("__v", F.when(F.col("__side") == 0, F.col(ts))).alias("__end"))
+    before = Window.partitionBy(*by).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    ends = ends.withColumn("__before", F.last("__end", ignorenulls=True).over(before)).select(*[F.col(c).alias(f"__on_{c}") for c in (*by, "__b")], "__before")
+    same = reduce(and_, [F.col(c).eqNullSafe(F.col(f"__on_{c}")) for c in (*by, "__b")])
+    found = rows.withColumn("__own", F.last("__v", ignorenulls=True).over(w)).join(ends, same)
+    return found.filter("__side = 1").select(*left.columns, F.coalesce("__own", "__before").alias(value))
 
 
 def interval_join(left: DataFrame, right: DataFrame, ts: str, other: str, by: str, seconds: int) -> DataFrame:

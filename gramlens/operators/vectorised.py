@@ -129,6 +129,10 @@ def _numbers(model: pa.Table, names: list[str]) -> np.ndarray:
 class LinearScorer:
     def __init__(self, ident, model: pa.Table, names: list[str], maps: list[Mapping]):
         n, p = model["n"].to_numpy().astype(float), model["p"].to_numpy().astype(float)
+        if "v" in model.column_names:  # mapped when the model was read
+            if any(m.kind != "identity" for m in maps):
+                raise ValueError("the model was read with a map applied; a second one would be applied on top")
+            p = model["v"].to_numpy().astype(float)
         weight = {"linear": lambda n: n, "constant": lambda n: n * 0 + 1, "square": lambda n: n * n}[ident.weight](n)
         self.ident, self.m = ident, len(names)
         self.p = _Postings(_gram_keys(model["gram"], "byte"), _numbers(model, names), np.array([weight * m.numpy(p) for m in maps]))

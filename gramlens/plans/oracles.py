@@ -13,7 +13,7 @@ def corpus(where: str = "TRUE") -> str:
 lines AS (SELECT doc_id, CAST(p - 1 AS BIGINT) AS line_no, lang AS language, source, line AS text FROM (
   SELECT doc_id, lang, source, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS p
   FROM documents WHERE {where}) WHERE trim(line) <> ''),
-numbered AS (SELECT *, row_number() OVER (PARTITION BY language ORDER BY doc_id, line_no) AS ordinal FROM lines),
+numbered AS (SELECT *, row_number() OVER (PARTITION BY language ORDER BY doc_id, line_no, text) AS ordinal FROM lines),
 leftover AS (SELECT language, sum(strlen(text)) AS b FROM numbered WHERE ordinal % {S.STRIDE} <> 0 GROUP BY language),
 parts AS (SELECT n.*, CASE WHEN ordinal % {S.STRIDE} = 0 THEN 'test' WHEN b > {S.DEV_MIN_BYTES} AND (ordinal - ordinal // {S.STRIDE}) % {S.STRIDE} = 0 THEN 'dev' ELSE 'train' END AS split
   FROM numbered n JOIN leftover USING (language))"""
@@ -21,19 +21,19 @@ parts AS (SELECT n.*, CASE WHEN ordinal % {S.STRIDE} = 0 THEN 'test' WHEN b > {S
 
 def pieces(width: int, split: str = "test", name: str = "pieces") -> str:
     return f"""
-{name}_folded AS (SELECT doc_id, line_no, language, string_split(list_reduce(flatten(list_transform(list_filter(string_split(text, ' '), lambda w: w <> ''),
+{name}_folded AS (SELECT doc_id, line_no, ordinal, language, string_split(list_reduce(flatten(list_transform(list_filter(string_split(text, ' '), lambda w: w <> ''),
     lambda w: list_transform(range(0, (length(w) - 1) // {width} + 1), lambda k: substring(w, k * {width} + 1, {width})))),
     lambda a, w: CASE WHEN length(regexp_extract(a, '[^\\n]*$')) + 1 + length(w) <= {width} THEN a || ' ' || w ELSE a || chr(10) || w END), chr(10)) AS ps
   FROM parts WHERE split = '{split}'),
-{name} AS (SELECT doc_id, line_no, CAST(q - 1 AS INTEGER) AS piece_no, language, text, strlen(text) AS n_bytes FROM (
-  SELECT doc_id, line_no, language, unnest(ps) AS text, generate_subscripts(ps, 1) AS q FROM {name}_folded))"""
+{name} AS (SELECT doc_id, line_no, ordinal, CAST(q - 1 AS INTEGER) AS piece_no, language, text, strlen(text) AS n_bytes FROM (
+  SELECT doc_id, line_no, ordinal, language, unnest(ps) AS text, generate_subscripts(ps, 1) AS q FROM {name}_folded))"""
 
 
 def strings(size: tuple[int, int] = S.WIDE, split: str = "test", name: str = "strs") -> str:
     width, least = size
     return pieces(width, split, f"{name}_pieces") + f""",
 {name}_long AS (SELECT *, row_number() OVER (PARTITION BY language ORDER BY doc_id, line_no, piece_no) AS r FROM {name}_pieces WHERE n_bytes >= {least}),
-{name} AS (SELECT {SID} AS sid, doc_id, line_no, piece_no, language, text, n_bytes FROM {name}_long
+{name} AS (SELECT {SID} AS sid, doc_id, line_no, ordinal, piece_no, language, text, n_bytes FROM {name}_long
   WHERE r <= {S.MAX_STRINGS} AND language IN (SELECT language FROM {name}_long WHERE r <= {S.MAX_STRINGS} GROUP BY language HAVING count(*) >= {S.MIN_STRINGS}))"""
 
 
@@ -45,13 +45,13 @@ train AS (SELECT * FROM (SELECT *, {model} AS model_id, sum(strlen(text)) OVER (
 def _byte_grams(source: str, key: str, lo: int, hi: int, blanks: bool) -> str:
     text = "trim(regexp_replace(text, '[ \\t]+', ' ', 'g'), ' ')" if blanks else "text"
     sizes = ", ".join(map(str, range(lo, hi + 1)))
-    return f"""SELECT {key}, n, substring(h, 2 * i - 1, 2 * n) AS gram FROM (SELECT {key}, hex(encode({text})) AS h FROM {source}) s, (SELECT CAST(unnest([{sizes}]) AS INTEGER) AS n) ns,
-  unnest(range(1, length(h) // 2 - n + 2)) AS u(i)"""
+    return f"""SELECT {key}, n, substring(h, 2 * i - 1, 2 * n) AS gram FROM (SELECT {key}, n, h, unnest(range(1, length(h) // 2 - n + 2)) AS i
+  FROM (SELECT {key}, hex(encode({text})) AS h FROM {source}) s, (SELECT CAST(unnest([{sizes}]) AS INTEGER) AS n) ns)"""
 
 
 def _char_grams(source: str, key: str, lo: int, hi: int) -> str:
     sizes = ", ".join(map(str, range(lo, hi + 1)))
-    return f"""SELECT {key}, n, hex(encode(substring(text, i, n))) AS gram FROM {source}, (SELECT CAST(unnest([{sizes}]) AS INTEGER) AS n) ns, unnest(range(1, length(text) - n + 2)) AS u(i)"""
+    return f"""SELECT {key}, n, hex(encode(substring(text, i, n))) AS gram FROM (SELECT {key}, n, text, unnest(range(1, length(text) - n + 2)) AS i FROM {source}, (SELECT CAST(unnest([{sizes}]) AS INTEGER) AS n) ns)"""
 
 
 def byte_model(lo: int, hi: int, size: int, blanks: bool = False) -> str:
@@ -105,6 +105,31 @@ scores AS (SELECT c.k, t.sid, m.model_id, coalesce(s, 0) + (whole - coalesce(n,
   FROM total t, (SELECT DISTINCT model_id FROM model) m, (SELECT k FROM maps) c LEFT JOIN known w ON w.sid = t.sid AND w.model_id = m.model_id AND w.k = c.k)"""
 
 
+def sampled_scores(f: str, trials: int = 7, draws: int = 1000, every: int = 5, stop: float = 0.99999, early: int = 100) -> str:
+    """The drawn form: draws by md5; trials that are undecided after `early` draws are carried on to all of them."""
+    def uniform(last: str) -> str:
+        return f"((CAST(('0x' || substring(md5('0:' || who || ':' || trial || ':' || {last}), 1, 12)) AS BIGINT) + 0.5) / 281474976710656.0)"
+
+    def stage(name: str, source: str, most: int) -> str:
+        return f"""
+{name}_drawn AS (SELECT sid, trial, draw, off, CAST(floor({uniform('draw')} * size) AS BIGINT) AS k FROM (SELECT *, unnest(range(1, {most + 1})) AS draw FROM {source})),
+{name}_l AS (SELECT d.sid, trial, m.model_id, least(((draw + {every - 1}) // {every}) * {every}, {draws}) AS stretch, sum(ln(coalesce(v.v, 0) + off)) AS l
+  FROM {name}_drawn d JOIN places b ON b.sid = d.sid AND b.k = d.k CROSS JOIN (SELECT DISTINCT model_id FROM model) m LEFT JOIN valued v ON v.model_id = m.model_id AND v.gram = b.gram GROUP BY ALL),
+{name}_s AS (SELECT sid, trial, model_id, stretch, sum(l) OVER (PARTITION BY sid, trial, model_id ORDER BY stretch) AS l FROM {name}_l),
+{name}_e AS (SELECT *, exp(l - max(l) OVER (PARTITION BY sid, trial, stretch)) AS e FROM {name}_s),
+{name}_p AS (SELECT sid, trial, model_id, stretch, e / sum(e) OVER (PARTITION BY sid, trial, stretch) AS p FROM {name}_e),
+{name}_end AS (SELECT sid, trial, min(stretch) AS stretch FROM {name}_p WHERE p > {stop!r} OR stretch = {draws} GROUP BY ALL)"""
+    return f"""
+places AS (SELECT sid, gram, row_number() OVER (PARTITION BY sid ORDER BY n, i) - 1 AS k FROM (SELECT sid, n, i, hex(encode(substring(text, i, n))) AS gram FROM (SELECT sid, n, text, unnest(range(1, length(text) - n + 2)) AS i FROM strs, (SELECT CAST(unnest([1, 2, 3]) AS INTEGER) AS n) ns))),
+valued AS (SELECT model_id, gram, {f} AS v FROM model),
+named AS (SELECT sid, CAST(('0x' || substring(md5(language || ':' || ordinal || ':' || piece_no), 1, 15)) AS BIGINT) AS who FROM strs),
+tried AS (SELECT sid, who, trial, size, greatest(5e-6 + 5e-7 * sqrt(-2 * ln({uniform("'a'")})) * cos(2 * pi() * {uniform("'b'")}), 1e-12) AS off
+  FROM named JOIN (SELECT sid, count(*) AS size FROM places GROUP BY sid) USING (sid), unnest(range(1, {trials + 1})) AS u(trial)),{stage('first', 'tried', early)},
+undecided AS (SELECT * FROM tried ANTI JOIN first_end USING (sid, trial)),{stage('whole', 'undecided', draws)},
+ended AS (SELECT sid, trial, model_id, stretch, p FROM first_p JOIN first_end USING (sid, trial, stretch) UNION ALL SELECT sid, trial, model_id, stretch, p FROM whole_p JOIN whole_end USING (sid, trial, stretch)),
+scores AS (SELECT 0 AS k, sid, model_id, avg(p) AS score FROM ended GROUP BY sid, model_id)"""
+
+
 def _crc_table() -> list[int]:
     out = []
     for i in range(256):
@@ -115,7 +140,7 @@ def _crc_table() -> list[int]:
 
 
 def _barrier(source: str, key: str) -> str:
-    return f"""SELECT {key}, substring(h, 2 * i - 1, 12) AS gram FROM (SELECT {key}, hex(encode(unnest(string_split_regex(text, '[[:cntrl:]]+| {{2,}}')))) AS h FROM {source}) s, unnest(range(1, length(h) // 2 + 1)) AS u(i)"""
+    return f"""SELECT {key}, substring(h, 2 * i - 1, 12) AS gram FROM (SELECT {key}, h, unnest(range(1, length(h) // 2 + 1)) AS i FROM (SELECT {key}, hex(encode(unnest(string_split_regex(text, '[[:cntrl:]]+| {{2,}}')))) AS h FROM {source}))"""
 
 
 def slots(grams: str, slot_count: int) -> str:
@@ -146,10 +171,10 @@ scores AS (SELECT a.k, a.sid, b.model_id, (coalesce(xy, 0) - {slot_count} * a.m
   FROM own_m a JOIN model_m b USING (k) LEFT JOIN products p ON p.k = a.k AND p.sid = a.sid AND p.model_id = b.model_id WHERE a.s > 0 AND b.s > 0)"""
 
 
-def ranked(highest: bool) -> str:
+def ranked(highest: bool, said: str = "regexp_replace(model_id, '[0-9]+$', '')") -> str:
     order = "DESC" if highest else "ASC"
     return f"""
-by_language AS (SELECT * FROM (SELECT *, regexp_replace(model_id, '[0-9]+$', '') AS said, row_number() OVER (PARTITION BY k, sid, regexp_replace(model_id, '[0-9]+$', '') ORDER BY round(score, 9) {order}, model_id) AS q FROM scores) WHERE q = 1),
+by_language AS (SELECT * FROM (SELECT *, {said} AS said, row_number() OVER (PARTITION BY k, sid, {said} ORDER BY round(score, 9) {order}, model_id) AS q FROM scores) WHERE q = 1),
 ranked AS (SELECT *, row_number() OVER (PARTITION BY k, sid ORDER BY round(score, 9) {order}, said, model_id) AS place,
   lead(round(score, 9)) OVER (PARTITION BY k, sid ORDER BY round(score, 9) {order}, said, model_id) AS runner FROM by_language)"""
 
@@ -190,17 +215,37 @@ def hashed(grid: list[Mapping], size: tuple[int, int] = S.WIDE, split: str = "te
     return [corpus(sources), strings(size, split), train(), hash_tables(), maps(grid), hash_scores(), ranked(True)]
 
 
-FAMILY = {"window": lambda *a, **k: linear("window", *a, **k), "lenweight": lambda *a, **k: linear("lenweight", *a, **k), "rank": rank, "bayes": bayes, "hash": hashed}
+FAMILY = {"window": lambda *a, **k: linear("window", *a, **k), "lenweight": lambda *a, **k: linear("lenweight", *a, **k), "rank": rank, "bayes_expected": bayes, "hash": hashed}
 
 
-def table_sql(sources: str = "TRUE") -> str:
-    """The comparison table: every identifier swept on dev, the chosen maps applied on test."""
-    out = []
-    for name, family in FAMILY.items():
-        for part, grid in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
-            dev, test = (f"({with_(*family(grid, S.SHORT, split, sources), then=SWEPT)})" for split in ("dev", "test"))
-            near = "abs(param - 1)" if part == "gamma" else "param"
-            out.append(f"""SELECT '{name}' AS identifier, '{part}' AS mapping, b.n_strings, b.error_pct AS base_pct, c.param, t.error_pct AS mapped_pct,
-  round(CASE WHEN b.n_errors <> 0 THEN 100.0 * (t.n_errors - b.n_errors) / b.n_errors END, 6) AS change_pct
-FROM (SELECT * FROM {dev} WHERE kind <> 'identity' ORDER BY n_errors, {near}, param LIMIT 1) c, {test} t, {test} b WHERE t.param = c.param AND b.kind = 'identity'""")
-    return "\nUNION ALL\n".join(out)
+def with_maps(parts: list[str], rows: str) -> list[str]:
+    """The parts of a query with another table of maps: `rows` selects k, kind and param."""
+    return [f"\nmaps AS ({rows})" if part.startswith("\nmaps AS") else part for part in parts]
+
+
+def _near(kind: str) -> str:
+    return "abs(param - 1)" if kind == "gamma" else "param"
+
+
+def table_sql(name: str, sources: str = "TRUE", fine: dict[str, float] = S.FINE) -> str:
+    """The rows of one identifier in the comparison table: coarse grids and finer points on dev, the chosen maps on test."""
+    family, grid = FAMILY[name], [*S.GAMMAS[1:], *S.TAUS[1:]]
+    best = lambda table, kind: f"(SELECT kind, param FROM {table} WHERE kind = '{kind}' ORDER BY n_errors, {_near(kind)}, param LIMIT 1)"
+    near = " UNION ALL ".join(f"SELECT {1000 * i} + j AS k, kind, round(param + j * {step}, 6) AS param FROM {best('coarse', kind)}, unnest(range(-9, 10)) AS u(j) WHERE kind <> 'gamma' OR round(param + j * {step}, 6) > 0"
+                            for i, (kind, step) in enumerate(fine.items()))
+    last = "SELECT 0 AS k, 'identity' AS kind, CAST(NULL AS DOUBLE) AS param UNION ALL " + " UNION ALL ".join(f"SELECT {i + 1}, kind, param FROM {best('finer', kind)}" for i, kind in enumerate(fine))
+    swept = lambda split, rows: f"({with_(*(with_maps(family([], S.SHORT, split, sources), rows) if rows else family(grid, S.SHORT, split, sources)), then=SWEPT)})"
+    return f"""WITH coarse AS MATERIALIZED {swept('dev', None)}, finer AS MATERIALIZED {swept('dev', near)}, final AS MATERIALIZED {swept('test', last)}
+SELECT '{name}' AS identifier, t.kind AS mapping, b.n_strings, b.error_pct AS base_pct, t.param, t.error_pct AS mapped_pct, round(CASE WHEN b.n_errors <> 0 THEN 100.0 * (t.n_errors - b.n_errors) / b.n_errors END, 6) AS change_pct
+FROM final t, final b WHERE t.kind <> 'identity' AND b.kind = 'identity' AND EXISTS (SELECT 1 FROM coarse)"""
+
+
+def gap_sql(name: str, grid: list[Mapping]) -> str:
+    """The tuning gap of one identifier on a grid."""
+    def chosen(split: str, out: str) -> str:
+        near = "CASE WHEN kind = 'gamma' THEN abs(param - 1) ELSE param END"
+        return f"{out} AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY kind ORDER BY n_errors, {near}, param) AS q FROM {split}) WHERE q = 1)"
+    return f"""WITH d AS MATERIALIZED ({with_(*FAMILY[name](grid, S.SHORT, 'dev'), then=SWEPT)}), t AS MATERIALIZED ({with_(*FAMILY[name](grid, S.SHORT), then=SWEPT)}),
+{chosen('d', 'a')}, {chosen('t', 'b')}
+SELECT '{name}' AS identifier, a.kind, a.param AS dev_param, b.param AS test_param, x.error_pct AS dev_tuned_pct, b.error_pct AS test_tuned_pct, round(x.error_pct - b.error_pct, 6) AS gap_pct
+FROM a JOIN b USING (kind) JOIN t x ON x.kind = a.kind AND x.param = a.param"""

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from gramlens.functions import sql as sql_functions, udfs
@@ -16,8 +17,8 @@ from gramlens.operators.joins import as_of, interval_join, range_join
 from gramlens.operators.training import best_of
 from gramlens.operators.vectorised import draws_used
 from gramlens.plans import oracles as O, settings as S
-from gramlens.plans.sweep import best_map, finer, gammas, sweep, taus, tune, tuning_gap as gap_rows
-from gramlens.sources.corpus import corpus_stats as stats, html_language, html_text, split_corpus, test_strings, to_lines, train_texts, wrap
+from gramlens.plans.sweep import best_map, finer, moving_error, sweep, tune_kinds, tuning_gap as gap_rows
+from gramlens.sources.corpus import corpus_stats as stats, html_language, html_text, split_corpus, test_strings, to_lines, train_texts, with_ranges, wrap
 from gramlens.sources.tables import table
 from gramlens.streaming.stream import language_counts, strings_with_time
 
@@ -37,7 +38,16 @@ def query(oracle: str | None = None, name: str | None = None):
 KEY = ("doc_id", "line_no", "piece_no")
 WINDOW, LENGTHS, RANKS, HASHED = WindowSum(), LengthWeighted(), RankPenalty(), HashedVector()
 BAYES, DRAWN = SampledBayes(mode="expected"), SampledBayes()
-FAMILY = {"window": WINDOW, "lenweight": LENGTHS, "rank": RANKS, "bayes": BAYES, "hash": HASHED}
+#: The identifiers whose rows SQL can make as well, and all of them.
+FAMILY = {"window": WINDOW, "lenweight": LENGTHS, "rank": RANKS, "bayes_expected": BAYES, "hash": HASHED}
+FULL_FAMILY = {**FAMILY, "bayes_sampled": DRAWN}
+#: Tables that the current query keeps; the next query that starts from a corpus lets go of them.
+_HELD: list[DataFrame] = []
+
+
+def held(df: DataFrame, level: StorageLevel = StorageLevel.MEMORY_AND_DISK_DESER) -> DataFrame:
+    _HELD.append(df.persist(level))
+    return _HELD[-1]
 
 
 def r6(c: str) -> F.Column:
@@ -45,26 +55,29 @@ def r6(c: str) -> F.Column:
 
 
 class Corpus:
-    """The parts that most queries start from."""
+    """The parts that most queries start from. A new one releases what the last one kept, so no query uses another's tables."""
 
     def __init__(self, spark: SparkSession, sf: str, sources: tuple[str, ...] | None = None):
+        while _HELD:
+            _HELD.pop().unpersist()
         docs = table(spark, sf, "documents")
         self.lines = to_lines(docs.filter(F.col("source").isin(*sources)) if sources else docs)
-        self.split = split_corpus(self.lines, S.STRIDE, S.DEV_MIN_BYTES)
+        # Lines are made, numbered and split once per query; the table is as large as the corpus, so it stays on disk.
+        self.split = held(split_corpus(with_ranges(self.lines), S.STRIDE, S.DEV_MIN_BYTES), StorageLevel.DISK_ONLY)
 
     def part(self, name: str) -> DataFrame:
         return self.split.filter(F.col("split") == name)
 
     def strings(self, size: tuple[int, int] = S.WIDE, split: str = "test") -> DataFrame:
         """At most MAX_STRINGS per language, so they are kept for the query's several uses of them."""
-        return test_strings(self.part(split), size[0], size[1], S.MAX_STRINGS, S.MIN_STRINGS).cache()
+        return held(test_strings(self.part(split), size[0], size[1], S.MAX_STRINGS, S.MIN_STRINGS))
 
     def train(self, most: int = S.TRAIN_BYTES, by: tuple[str, ...] = ("language",), charsets: tuple[str, ...] = ("UTF-8",)) -> DataFrame:
         return train_texts(self.part("train"), most, by, charsets)
 
     def model(self, ident) -> DataFrame:
         """Trained once per query: a model is small, its training text is not."""
-        return ident.train(self.train(S.BAYES_BYTES if isinstance(ident, SampledBayes) else S.TRAIN_BYTES)).cache()
+        return held(ident.train(self.train(S.BAYES_BYTES if isinstance(ident, SampledBayes) else S.TRAIN_BYTES)))
 
 
 def named(strings: DataFrame, predictions: DataFrame) -> DataFrame:
@@ -181,6 +194,11 @@ def grams_barrier_6(spark, sf):
     return barrier_grams(Corpus(spark, sf).strings(), 6).groupBy(F.hex("gram").alias("gram")).agg(F.count("*").alias("cnt"))
 
 
+@query(O.with_(O.corpus(), O.strings(), then=f" SELECT gram, count(*) AS cnt FROM ({O._barrier('strs', 'sid')}) WHERE length(gram) = 12 GROUP BY gram"))
+def grams_barrier_6_drop(spark, sf):
+    return barrier_grams(Corpus(spark, sf).strings(), 6, "drop").groupBy(F.hex("gram").alias("gram")).agg(F.count("*").alias("cnt"))
+
+
 @query(O.with_(O.corpus(), O.strings(), O.slots(O._barrier("strs", "sid"), 4096), then=" SELECT gram, slot FROM slots"))
 def hash_slots(spark, sf):
     return barrier_grams(Corpus(spark, sf).strings(), 6).select("gram").distinct().select(F.hex("gram").alias("gram"), HASHED.slot().alias("slot"))
@@ -206,13 +224,17 @@ def _identify(spark, sf, ident, mapping, engine="relational", size=S.WIDE):
 
 for _name, _ident in FAMILY.items():
     for _label, _m in (("identity", IDENTITY), ("gamma", S.GAMMA), ("loglike", S.LOGLIKE), *((("inverse", S.INVERSE),) if _name == "rank" else ())):
-        _key = f"bayes_expected_{_label}" if _name == "bayes" else f"{_name}_identify_{_label}"
+        _key = f"bayes_expected_{_label}" if _name == "bayes_expected" else f"{_name}_identify_{_label}"
         _sql = O.with_(*O.FAMILY[_name]([_m]), then=O.identified(_ident.highest))
         query(_sql, _key)(partial(_identify, ident=_ident, mapping=_m))
         query(_sql, f"{_key}_vectorised")(partial(_identify, ident=_ident, mapping=_m, engine="vectorised"))
 
+def _sampled_sql(mapping: Mapping, then: str) -> str:
+    return O.with_(O.corpus(), O.strings(), O.train(S.BAYES_BYTES), O.char_model(1, 3, None), O.sampled_scores(mapping.sql("p")), O.ranked(True), then=then)
+
+
 for _label, _m in (("identity", IDENTITY), ("gamma", S.GAMMA)):
-    query(None, f"bayes_sampled_{_label}")(partial(_identify, ident=DRAWN, mapping=_m, engine="vectorised"))
+    query(_sampled_sql(_m, O.identified(True)), f"bayes_sampled_{_label}")(partial(_identify, ident=DRAWN, mapping=_m, engine="vectorised"))
 
 for _label, _options in (("legacy_cap", {"max_penalty": "fixed400"}), ("input_only", {"absent": "input"})):
     _ident = RankPenalty(size=500, **_options)
@@ -222,7 +244,8 @@ for _n in (3, 4, 6, 7):
     query(O.with_(*O.linear("window", [IDENTITY], lo=_n), then=O.identified(True)), f"window_n{_n}")(partial(_identify, ident=WindowSum.of(_n), mapping=IDENTITY))
 
 
-@query(None)
+@query(_sampled_sql(IDENTITY, """, mean AS (SELECT sid, avg(stretch) AS draws FROM (SELECT DISTINCT sid, trial, stretch FROM ended) GROUP BY sid)
+SELECT language, round(avg(draws), 6) AS mean_draws FROM mean JOIN strs USING (sid) GROUP BY language"""))
 def bayes_draws_used(spark, sf):
     """Mean draws until a trial stops, by true language, over all strings and trials."""
     c = Corpus(spark, sf)
@@ -285,52 +308,43 @@ def _sweep(spark, sf, ident, grid, size=S.SHORT, split="test", sources=None):
 
 
 _OPEN = "source IN (" + ", ".join(f"'{s}'" for s in S.OPEN_SOURCES) + ")"
-for _name, _ident in FAMILY.items():
-    for _label, _maps in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
-        if _name == "hash":
-            _maps = _maps[:1] + _maps[2:8:2]
-        query(O.with_(*O.FAMILY[_name](_maps, S.SHORT), then=O.SWEPT), f"sweep_{_label}_{_name}")(partial(_sweep, ident=_ident, grid=_maps))
-        if _name in ("window", "lenweight"):
-            query(O.with_(*O.FAMILY[_name](_maps, S.SHORT, "test", _OPEN), then=O.SWEPT), f"sweep_{_label}_{_name}_open")(partial(_sweep, ident=_ident, grid=_maps, sources=S.OPEN_SOURCES))
-
-#: Grids at the published steps for every identifier, and the steps near a minimum.
-FULL = {"gamma": [IDENTITY, *gammas()], "loglike": [IDENTITY, *taus()]}
-FINE = {"gamma": 0.01, "loglike": 0.1}
-FULL_FAMILY = {"window": WINDOW, "lenweight": LENGTHS, "rank": RANKS, "bayes_expected": BAYES, "bayes_sampled": DRAWN, "hash": HASHED}
+#: Grids at the published steps for every identifier.
+FULL = {"gamma": S.GAMMAS, "loglike": S.TAUS}
 for _name, _ident in FULL_FAMILY.items():
     for _label, _maps in FULL.items():
-        query(None, f"sweep_{_label}_{_name}_full")(partial(_sweep, ident=_ident, grid=_maps))
+        for _end, _where, _sources in (("", "TRUE", None), ("_open", _OPEN, S.OPEN_SOURCES)):
+            _sql = O.with_(*O.FAMILY[_name](_maps, S.SHORT, "test", _where), then=O.SWEPT) if _name in O.FAMILY else None
+            query(_sql, f"sweep_{_label}_{_name}{_end}")(partial(_sweep, ident=_ident, grid=_maps, sources=_sources))
+
+
+@query(f"SELECT *, round(avg(error_pct) OVER (PARTITION BY kind ORDER BY param ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING), 6) AS smooth_pct FROM ({O.with_(*O.FAMILY['window'](S.TAUS, S.SHORT), then=O.SWEPT)})")
+def sweep_loglike_window_smoothed(spark, sf):
+    """The curve with a moving mean over neighbouring parameters."""
+    return moving_error(_sweep(spark, sf, WINDOW, S.TAUS)).withColumn("smooth_pct", F.round("smooth_pct", 6))
 
-# The SQL of the curves above, and the rows named bayes of the tables below, are the expected form; these draw.
-for _label, _maps in (("gamma", S.GAMMAS), ("loglike", S.TAUS)):
-    query(None, f"sweep_{_label}_bayes_sampled")(partial(_sweep, ident=DRAWN, grid=_maps))
 
 query(O.with_(*O.rank(S.INVERSES, S.SHORT), then=O.SWEPT), "inverse_rank")(partial(_sweep, ident=RANKS, grid=S.INVERSES))
 
 
-def _table(spark, sf, sources=None, family=FAMILY, grids=None, fine=None):
+def _table(spark, sf, sources=None, family=FULL_FAMILY, grids=FULL, fine=S.FINE):
+    """Rows of the comparison table: maps tuned on dev strings, on the coarse grids and then finer; errors on test strings."""
     c = Corpus(spark, sf, sources)
     dev, test = c.strings(S.SHORT, "dev"), c.strings(S.SHORT)
-    out = None
-    for name, ident in family.items():
+    out = spark.createDataFrame([], "identifier string, mapping string, n_strings bigint, base_pct double, param double, mapped_pct double, change_pct double")
+    for name, ident in ({} if dev.isEmpty() else family).items():
         model = c.model(ident)
-        for part, grid in (grids or {"gamma": S.GAMMAS, "loglike": S.TAUS}).items():
-            if dev.isEmpty():
-                continue
-            got = sweep(test, model, ident, [IDENTITY, tune(dev, model, ident, grid[1:], fine and fine[part])])
-            base = got.filter("kind = 'identity'").select(F.lit(name).alias("identifier"), F.lit(part).alias("mapping"), "n_strings", F.col("n_errors").alias("e0"), F.round("error_pct", 6).alias("base_pct"))
-            line = base.crossJoin(got.filter("kind <> 'identity'").select("param", F.col("n_errors").alias("e1"), F.round("error_pct", 6).alias("mapped_pct")))
-            line = line.select("identifier", "mapping", "n_strings", "base_pct", "param", "mapped_pct", F.round(E.relative_change(F.col("e0"), F.col("e1")), 6).alias("change_pct"))
-            out = line if out is None else out.union(line)
-    return out if out is not None else spark.createDataFrame([], "identifier string, mapping string, n_strings bigint, base_pct double, param double, mapped_pct double, change_pct double")
-
-
-query(O.table_sql(), "table_large")(_table)
-query(O.table_sql(_OPEN), "table_open")(partial(_table, sources=S.OPEN_SOURCES))
-query(None, "table_large_full")(partial(_table, family=FULL_FAMILY, grids=FULL, fine=FINE))
-query(None, "table_open_full")(partial(_table, sources=S.OPEN_SOURCES, family=FULL_FAMILY, grids=FULL, fine=FINE))
-query(None, "table_large_bayes_sampled")(partial(_table, family={"bayes_sampled": DRAWN}))
-query(None, "table_open_bayes_sampled")(partial(_table, sources=S.OPEN_SOURCES, family={"bayes_sampled": DRAWN}))
+        best = tune_kinds(dev, model, ident, {kind: grid[1:] for kind, grid in grids.items()}, fine)
+        got = sweep(test, model, ident, [IDENTITY, *best.values()], "vectorised")
+        base = got.filter("kind = 'identity'").select(F.lit(name).alias("identifier"), F.col("n_errors").alias("e0"), F.round("error_pct", 6).alias("base_pct"))
+        line = base.crossJoin(got.filter("kind <> 'identity'").select(F.col("kind").alias("mapping"), "n_strings", "param", F.col("n_errors").alias("e1"), F.round("error_pct", 6).alias("mapped_pct")))
+        out = out.union(line.select("identifier", "mapping", "n_strings", "base_pct", "param", "mapped_pct", F.round(E.relative_change(F.col("e0"), F.col("e1")), 6).alias("change_pct")))
+    return out
+
+
+for _end, _where, _sources in (("large", "TRUE", None), ("open", _OPEN, S.OPEN_SOURCES)):
+    query(None, f"table_{_end}")(partial(_table, sources=_sources, family=FULL_FAMILY, grids=FULL, fine=S.FINE))  # all rows in one; the parts have SQL
+    for _name, _ident in FULL_FAMILY.items():
+        query(O.table_sql(_name, _where) if _name in O.FAMILY else None, f"table_{_end}_{_name}")(partial(_table, sources=_sources, family={_name: _ident}))
 
 _SIZES = (50, 100, 200, 400, 800, 1500, 3000)
 _CURVE = [IDENTITY, *[Mapping("gamma", g) for g in (0.5, 0.8, 1.1, 1.7, 2.2, 3.0)]]
@@ -366,49 +380,46 @@ def ablation_cap(spark, sf):
 _TUNED = S.GAMMAS[1:] + S.TAUS[1:]
 
 
-def _chosen(split: str, name: str) -> str:
-    near = "CASE WHEN kind = 'gamma' THEN abs(param - 1) ELSE param END"
-    return f"{name} AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY kind ORDER BY n_errors, {near}, param) AS q FROM {split}) WHERE q = 1)"
-
-
-@query(f"""WITH d AS ({O.with_(*O.linear('window', _TUNED, S.SHORT, 'dev'), then=O.SWEPT)}), t AS ({O.with_(*O.linear('window', _TUNED, S.SHORT), then=O.SWEPT)}),
-{_chosen('d', 'a')}, {_chosen('t', 'b')}
-SELECT a.kind, a.param AS dev_param, b.param AS test_param, x.error_pct AS dev_tuned_pct, b.error_pct AS test_tuned_pct, round(x.error_pct - b.error_pct, 6) AS gap_pct
-FROM a JOIN b USING (kind) JOIN t x ON x.kind = a.kind AND x.param = a.param""")
-def tuning_gap(spark, sf):
+def _gap(spark, sf, name, ident, fine=None):
+    """How many more errors on test a map makes that was chosen on dev; with `fine` also on finer points near either choice."""
     c = Corpus(spark, sf)
-    model = c.model(WINDOW)
-    rows = gap_rows(sweep(c.strings(S.SHORT, "dev"), model, WINDOW, _TUNED), sweep(c.strings(S.SHORT), model, WINDOW, _TUNED))
-    return rows.select("kind", "dev_param", "test_param", r6("dev_tuned_pct"), r6("test_tuned_pct"), r6("gap_pct"))
+    model, parts, grid = c.model(ident), (c.strings(S.SHORT, "dev"), c.strings(S.SHORT)), _TUNED
+    if fine:
+        coarse, grid = [sweep(p, model, ident, _TUNED, "vectorised").collect() for p in parts], []
+        for kind, maps in FULL.items():
+            near = {m.param: m for m in [*maps[1:], *(m for rows in coarse for m in finer(best_map(rows, maps[1:]), fine[kind]))]}
+            grid += [near[p] for p in sorted(near)]
+    rows = gap_rows(*(sweep(p, model, ident, grid, "vectorised") for p in parts))
+    return rows.select(F.lit(name).alias("identifier"), "kind", "dev_param", "test_param", r6("dev_tuned_pct"), r6("test_tuned_pct"), r6("gap_pct"))
 
 
-@query(None)
-def tuning_gap_full(spark, sf):
-    """The gap on the full grids and the finer points near the best of either split."""
-    c = Corpus(spark, sf)
-    model, parts, grid = c.model(WINDOW), (c.strings(S.SHORT, "dev"), c.strings(S.SHORT)), []
-    for part, maps in FULL.items():
-        best = [best_map(sweep(p, model, WINDOW, maps[1:]).collect(), maps[1:]) for p in parts]
-        near = {m.param: m for m in [*maps[1:], *(m for b in best for m in finer(b, FINE[part]))]}
-        grid += [near[p] for p in sorted(near)]
-    rows = gap_rows(*(sweep(p, model, WINDOW, grid) for p in parts))
-    return rows.select("kind", "dev_param", "test_param", r6("dev_tuned_pct"), r6("test_tuned_pct"), r6("gap_pct"))
-
-
-_TOPS = (50, 200, 1000, 3500)
-
+for _name, _ident in FULL_FAMILY.items():
+    query(O.gap_sql(_name, _TUNED) if _name in O.FAMILY else None, f"tuning_gap_{_name}")(partial(_gap, name=_name, ident=_ident))
+    query(None, f"tuning_gap_{_name}_fine")(partial(_gap, name=_name, ident=_ident, fine=S.FINE))
 
-@query("\nUNION ALL\n".join(f"SELECT {n} AS size, kind, param, n_strings, n_errors, error_pct FROM ({O.with_(*O.linear('window', [IDENTITY, S.GAMMA], S.SHORT, top=n), then=O.SWEPT)})" for n in _TOPS))
-def model_sizes(spark, sf):
+def _settings(spark, sf, name, values, ident, train_bytes=None):
+    """Errors without and with a power map for each value of a setting."""
     c = Corpus(spark, sf)
     strings, out = c.strings(S.SHORT), None
-    for n in _TOPS:
-        ident = WindowSum(size=n)
-        part = sweep(strings, c.model(ident), ident, [IDENTITY, S.GAMMA]).select(F.lit(n).alias("size"), "kind", "param", "n_strings", "n_errors", r6("error_pct"))
+    for n in values:
+        one = ident(n)
+        model = held(one.train(c.train(n))) if train_bytes else c.model(one)
+        part = sweep(strings, model, one, [IDENTITY, S.GAMMA], "vectorised").select(F.lit(n).alias(name), "kind", "param", "n_strings", "n_errors", r6("error_pct"))
         out = part if out is None else out.union(part)
     return out
 
 
+def _settings_sql(name: str, parts: dict[int, list[str]]) -> str:
+    return "\nUNION ALL\n".join(f"SELECT {n} AS {name}, kind, param, n_strings, n_errors, error_pct FROM ({O.with_(*p, then=O.SWEPT)})" for n, p in parts.items())
+
+
+_TOPS, _BYTES, _NS, _MAPS = (50, 200, 400, 1000, 1500, 3500), (250_000, 1_000_000, 2_500_000), (3, 4, 5, 6, 7), [IDENTITY, S.GAMMA]
+query(_settings_sql("size", {n: O.linear("window", _MAPS, S.SHORT, top=n) for n in _TOPS}), "model_sizes")(partial(_settings, name="size", values=_TOPS, ident=lambda n: WindowSum(size=n)))
+query(_settings_sql("n", {n: O.linear("window", _MAPS, S.SHORT, lo=n) for n in _NS}), "window_lengths")(partial(_settings, name="n", values=_NS, ident=WindowSum.of))
+query(_settings_sql("train_bytes", {n: [O.corpus(), O.strings(S.SHORT), O.train(n), O.byte_model(5, 5, 3500, True), O.maps(_MAPS), O.linear_scores(5, 5, "1.0", True), O.ranked(True)] for n in _BYTES}),
+      "train_caps")(partial(_settings, name="train_bytes", values=_BYTES, ident=lambda n: WINDOW, train_bytes=True))
+
+
 # Measures -------------------------------------------------------------------------------------------------------------
 
 def _rows(spark, sf, size=S.SHORT):
@@ -472,15 +483,36 @@ _MULTI = f"language || CAST(dense_rank() OVER (PARTITION BY language ORDER BY {_
 _NUMBERED = f"numbered_parts AS (SELECT *, {_MULTI} AS model FROM parts WHERE split = 'train')"
 
 
-@query(O.with_(O.corpus(), O.strings(S.SHORT), _NUMBERED, """
-train AS (SELECT * FROM (SELECT *, model AS model_id, sum(strlen(text)) OVER (PARTITION BY model ORDER BY doc_id, line_no) AS upto FROM numbered_parts) WHERE upto <= 2500000)""",
-               O.byte_model(5, 5, 3500, True), O.maps([S.GAMMA]), O.linear_scores(5, 5, "1.0", True), O.ranked(True), then=O.identified(True)))
-def multi_model_strip(spark, sf):
+_NUMBERED_TRAIN = """
+train AS (SELECT * FROM (SELECT *, model AS model_id, sum(strlen(text)) OVER (PARTITION BY model ORDER BY doc_id, line_no) AS upto FROM numbered_parts) WHERE upto <= {most})"""
+
+
+def _multi_sql(said: str = "regexp_replace(model_id, '[0-9]+$', '')") -> str:
+    return O.with_(O.corpus(), O.strings(S.SHORT), _NUMBERED, _NUMBERED_TRAIN.format(most=S.TRAIN_BYTES), O.byte_model(5, 5, 3500, True), O.maps([S.GAMMA]), O.linear_scores(5, 5, "1.0", True), O.ranked(True, said), then=O.identified(True))
+
+
+def _two_models(c: Corpus, most: int = S.TRAIN_BYTES) -> DataFrame:
+    bucket = F.when(F.col("source") < "src14", "a").otherwise("b")
+    return train_texts(c.part("train").withColumn("source", bucket), most, ("language", "source"))
+
+
+def _several(spark, sf, ident):
     c = Corpus(spark, sf)
     strings = c.strings(S.SHORT)
-    bucket = F.when(F.col("source") < "src14", "a").otherwise("b")
-    texts = train_texts(c.part("train").withColumn("source", bucket), S.TRAIN_BYTES, ("language", "source"))
-    return named(strings, WINDOW.identify(strings, WINDOW.train(texts), S.GAMMA))
+    return named(strings, ident.identify(strings, held(ident.train(_two_models(c))), S.GAMMA))
+
+
+query(_multi_sql(), "multi_model_strip")(partial(_several, ident=WINDOW))
+#: Variants of a language told apart: the models keep their own ids, and the margin is that to any other model.
+query(_multi_sql("model_id"), "variants_identify")(partial(_several, ident=WINDOW.variants()))
+
+
+@query(O.with_(O.corpus(), O.strings(), _NUMBERED, _NUMBERED_TRAIN.format(most=S.BAYES_BYTES), O.char_model(1, 3, None), O.maps([IDENTITY]), O.bayes_scores(1, 3, 5e-6), O.ranked(True), then=O.identified(True)))
+def bayes_numbered_models(spark, sf):
+    """Bayes with numbered models: one code for each model, digits removed from the prediction."""
+    c = Corpus(spark, sf)
+    strings = c.strings()
+    return named(strings, BAYES.identify(strings, held(BAYES.train(_two_models(c, S.BAYES_BYTES))), IDENTITY, "vectorised"))
 
 
 @query(O.with_(O.corpus(), then=" SELECT language, charset, count(*) AS n_lines, CAST(sum(CASE charset WHEN 'UTF-8' THEN strlen(text) ELSE length(text) END) AS BIGINT) AS n_bytes FROM parts, (SELECT unnest(['UTF-8', 'ISO-8859-1']) AS charset) WHERE split = 'train' AND (charset = 'UTF-8' OR NOT regexp_matches(text, '[^\\x00-\\xFF]')) GROUP BY ALL"))
@@ -490,26 +522,58 @@ def encodings_two_models(spark, sf):
     return with_encodings(Corpus(spark, sf).part("train")).groupBy("language", "charset").agg(F.count("*").alias("n_lines"), F.sum(F.length("raw")).cast("bigint").alias("n_bytes"))
 
 
-@query(None)
+_BOTH = """both_parts AS (SELECT *, CASE charset WHEN 'UTF-8' THEN language || '2' ELSE language || '1' END AS model_id FROM parts, (SELECT unnest(['UTF-8', 'ISO-8859-1']) AS charset) WHERE split = 'train'),
+train AS (SELECT * FROM (SELECT *, sum(strlen(text)) OVER (PARTITION BY model_id ORDER BY doc_id, line_no) AS upto FROM both_parts) WHERE upto <= 2500000),
+raw AS (SELECT model_id, CASE charset WHEN 'UTF-8' THEN hex(encode(t)) ELSE array_to_string(list_transform(string_split(t, ''), lambda c: printf('%02X', unicode(c))), '') END AS h
+  FROM (SELECT model_id, charset, trim(regexp_replace(text, '[ \\t]+', ' ', 'g'), ' ') AS t FROM train) WHERE charset = 'UTF-8' OR NOT regexp_matches(t, '[^\\x00-\\xFF]')),
+counts AS (SELECT model_id, n, gram, count(*) AS cnt FROM (SELECT model_id, 5 AS n, substring(h, 2 * i - 1, 10) AS gram FROM (SELECT *, unnest(range(1, length(h) // 2 - 3)) AS i FROM raw)) GROUP BY ALL),
+model AS (SELECT * FROM (SELECT *, cnt / sum(cnt) OVER (PARTITION BY model_id, n) AS p, row_number() OVER (PARTITION BY model_id ORDER BY cnt DESC, gram) AS rnk FROM counts) WHERE rnk <= 3500)"""
+
+
+@query(O.with_(O.corpus(), O.strings(S.SHORT), _BOTH, O.maps([S.GAMMA]), O.linear_scores(5, 5, "1.0", True), O.ranked(True), then=O.identified(True)))
 def encodings_identify(spark, sf):
+    """Two models of each language, of its text in two encodings, stripped to one."""
     c = Corpus(spark, sf)
     strings = c.strings(S.SHORT)
-    return named(strings, WINDOW.identify(strings, WINDOW.train(c.train(charsets=("UTF-8", "ISO-8859-1"))), S.GAMMA))
+    return named(strings, WINDOW.identify(strings, held(WINDOW.train(c.train(charsets=("UTF-8", "ISO-8859-1")))), S.GAMMA))
 
 
-@query(None)
+#: Models of each language; with 20, every source of a language has one of its own.
+_PER_LANGUAGE = (1, 2, 4, 20)
+
+
+def _scaling_sql(k: int) -> str:
+    part = f"CAST(CAST(substring(source, 4) AS INTEGER) % {k} AS VARCHAR)"
+    numbered = f"numbered_parts AS (SELECT *, language || CAST(dense_rank() OVER (PARTITION BY language ORDER BY {part}) AS VARCHAR) AS model FROM parts WHERE split = 'train')"
+    rows = O.with_(O.corpus(), O.strings(S.SHORT), numbered, _NUMBERED_TRAIN.format(most=S.TRAIN_BYTES), O.byte_model(5, 5, 3500, True), O.maps([S.GAMMA]), O.linear_scores(5, 5, "1.0", True), O.ranked(True), then=f"""
+SELECT {k} AS models_per_language, (SELECT count(DISTINCT model_id) FROM model) AS n_models, n_strings, n_errors, error_pct FROM ({O.SWEPT})""")
+    return f"SELECT * FROM ({rows})"
+
+
+@query("\nUNION ALL\n".join(map(_scaling_sql, _PER_LANGUAGE)))
 def model_scaling(spark, sf):
-    """Errors with 4, 8 and 16 models, sources dealt to one, two or four models of each language."""
+    """Errors as models grow in number: sources dealt to one, two, four and twenty models of each language."""
     c = Corpus(spark, sf)
     strings, out = c.strings(S.SHORT), None
-    for k in (1, 2, 4):
+    for k in _PER_LANGUAGE:
         texts = train_texts(c.part("train").withColumn("source", (F.substring("source", 4, 4).cast("int") % k).cast("string")), S.TRAIN_BYTES, ("language", "source"))
-        model = WINDOW.train(texts)
-        row = E.error_rate(E.judged(strings, WINDOW.identify(strings, model, S.GAMMA, "vectorised"))).select(F.lit(k).alias("models_per_language"), "n_strings", "n_errors", r6("error_pct"))
+        model = held(WINDOW.train(texts))
+        row = E.error_rate(E.judged(strings, WINDOW.identify(strings, model, S.GAMMA, "vectorised")))
+        row = row.crossJoin(model.agg(F.count_distinct("model_id").alias("n_models"))).select(F.lit(k).alias("models_per_language"), "n_models", "n_strings", "n_errors", r6("error_pct"))
         out = row if out is None else out.union(row)
     return out
 
 
+@query(O.with_(O.corpus(), O.strings(), then=""" SELECT count(DISTINCT source) AS n_files, count(DISTINCT (language, source)) AS n_models, count(DISTINCT language) AS n_languages, (SELECT count(*) FROM strs) AS n_strings,
+  (SELECT count(DISTINCT language) FROM strs) AS n_test_languages, (SELECT count(DISTINCT language) FROM parts WHERE split = 'dev') AS n_dev_languages FROM lines"""))
+def corpus_totals(spark, sf):
+    """Files (sources), models (one per language and source), languages and strings, and languages with test and dev sets."""
+    c = Corpus(spark, sf)
+    n = lambda *cols: F.count_distinct(*cols)
+    return (c.lines.agg(n("source").alias("n_files"), n("language", "source").alias("n_models"), n("language").alias("n_languages"))
+            .crossJoin(c.strings().agg(F.count("*").alias("n_strings"), n("language").alias("n_test_languages"))).crossJoin(c.part("dev").agg(n("language").alias("n_dev_languages"))))
+
+
 def _texts_sql(source: str) -> str:
     return O.with_(O.corpus(), f"strs AS (SELECT * FROM ({source}))", O.train(), O.byte_model(5, 5, 3500, True), O.maps([S.GAMMA]), O.linear_scores(5, 5, "1.0", True), O.ranked(True), then="")
 
@@ -538,7 +602,8 @@ def labels_vs_language(spark, sf):
     return _rows(spark, sf).join(labels, "doc_id", "left").groupBy("quality").agg(*E._errors()).withColumn("error_pct", F.round("error_pct", 6))
 
 
-_STREAM = _texts_sql("SELECT event_id AS sid, ts, user_id, text FROM events JOIN (SELECT conv_id, arg_min(text, turn) AS text FROM conversations WHERE text IS NOT NULL GROUP BY conv_id) ON event_id = conv_id")
+_STREAM = _texts_sql("""SELECT event_id AS sid, ts, user_id, text FROM events JOIN (SELECT row_number() OVER (ORDER BY conv_id) - 1 AS place, count(*) OVER () AS all_of_them, text
+  FROM (SELECT conv_id, arg_min(text, turn) AS text FROM conversations WHERE text IS NOT NULL GROUP BY conv_id)) ON event_id % all_of_them = place""")
 _SAID = ", said AS (SELECT s.ts, s.user_id, s.sid AS event_id, r.said AS language FROM strs s LEFT JOIN ranked r ON r.sid = s.sid AND r.place = 1)"
 
 
@@ -633,9 +698,12 @@ def topk_orders(spark, sf):
     return table(spark, sf, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25)
 
 
-@query("SELECT event_type, CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS n, round(avg(value), 4) AS mean FROM events GROUP BY ALL")
+@query("SELECT event_type, CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS n, CAST(sum(CAST(round(value * 1000000) AS BIGINT)) AS BIGINT) AS micros, CAST(sum(CAST(round(value * 1000000) AS BIGINT)) AS DOUBLE) / count(*) / 1000000 AS mean FROM events GROUP BY ALL")
 def json_props(spark, sf):
-    return table(spark, sf, "events").select("event_type", F.from_json("props", "k bigint").getField("k").alias("k"), "value").groupBy("event_type", "k").agg(F.count("*").alias("n"), F.round(F.avg("value"), 4).alias("mean"))
+    """Values are summed as whole millionths: a sum of doubles depends on its order, and so would a mean rounded from it."""
+    micros = F.sum(F.round(F.col("value") * 1000000).cast("bigint"))
+    rows = table(spark, sf, "events").select("event_type", F.from_json("props", "k bigint").getField("k").alias("k"), "value").groupBy("event_type", "k")
+    return rows.agg(F.count("*").alias("n"), micros.alias("micros")).withColumn("mean", F.col("micros").cast("double") / F.col("n") / 1000000)
 
 
 @query(O.with_(O.corpus(), then=""" SELECT doc_id, line_no, language, EXISTS (SELECT 1 FROM parts t WHERE t.split = 'train' AND t.language = p.language AND t.text = p.text) AS leaked FROM parts p WHERE split = 'test'"""))
@@ -654,15 +722,7 @@ def window_ranks(spark, sf):
                                              F.round(F.avg("value").over(w.rowsBetween(-2, 2)), 6).alias("smooth"))
 
 
-@query("SELECT n, pos, gram, count(*) AS c FROM (SELECT doc_id, n, CAST(i AS INTEGER) AS pos, substring(t, i, n) AS gram FROM (SELECT doc_id, substring(text, 1, 20) AS t FROM documents) s, (SELECT CAST(unnest([1, 2]) AS INTEGER) AS n) ns, unnest(range(1, length(t) - n + 2)) AS u(i)) GROUP BY n, pos, gram")
-def grams_table_function(spark, sf):
-    """The SQL table function over the openings of all documents."""
-    udfs.register(spark)
-    table(spark, sf, "documents").createOrReplaceTempView("documents_for_grams")
-    return spark.sql("SELECT g.n, g.pos, g.gram, count(*) AS c FROM documents_for_grams d, LATERAL grams(substring(d.text, 1, 20), 1, 2) g GROUP BY g.n, g.pos, g.gram")
-
-
-@query("""SELECT n, gram, count(*) AS c FROM (SELECT n, substring(text, i, n) AS gram FROM documents, (SELECT CAST(unnest([1, 2]) AS INTEGER) AS n) ns, unnest(range(1, length(text) - n + 2)) AS u(i)) GROUP BY n, gram""")
+@query("""SELECT n, gram, count(*) AS c FROM (SELECT n, substring(text, i, n) AS gram FROM (SELECT n, text, unnest(range(1, length(text) - n + 2)) AS i FROM documents, (SELECT CAST(unnest([1, 2]) AS INTEGER) AS n) ns)) GROUP BY n, gram""")
 def grams_table_function_whole(spark, sf):
     """The SQL table function over the whole texts of all documents."""
     udfs.register(spark)
@@ -682,3 +742,117 @@ def hash_sample(spark, sf):
     """A sample by a hash of the id (a sampling operator: the same rows at any partitioning)."""
     pick = F.conv(F.substring(F.md5(F.col("doc_id").cast("string")), 1, 4), 16, 10).cast("int") % 10 < 3
     return table(spark, sf, "documents").filter(pick).groupBy("lang").agg(F.count("*").alias("n"))
+
+
+# Operators around the methods ------------------------------------------------------------------------------------------
+
+@query(O.with_(O.corpus(), O.train(), O.char_model(1, 5, 400), then=""" SELECT gram, a.rnk IS NULL AS only_en, b.rnk IS NULL AS only_de, CAST(coalesce(abs(a.rnk - b.rnk), 400) AS INTEGER) AS penalty
+FROM (SELECT gram, rnk FROM model WHERE model_id = 'de') a FULL JOIN (SELECT gram, rnk FROM model WHERE model_id = 'en') b USING (gram)"""))
+def full_outer_fingerprints(spark, sf):
+    """What each gram of two fingerprints costs: the rank difference, or the maximum where only one has it."""
+    model = Corpus(spark, sf).model(RANKS)
+    de, en = (model.filter(F.col("model_id") == x).select(F.hex("gram").alias("gram"), F.col("rank").alias(x)) for x in ("de", "en"))
+    return de.join(en, "gram", "full_outer").select("gram", F.col("de").isNull().alias("only_en"), F.col("en").isNull().alias("only_de"), F.coalesce(F.abs(F.col("de") - F.col("en")), F.lit(400)).alias("penalty"))
+
+
+def _shared_grams(how: str):
+    def run(spark, sf):
+        model = Corpus(spark, sf).model(WINDOW).select("model_id", F.hex("gram").alias("gram"), "cnt")
+        left, right = model.filter("model_id = 'de'").select("gram", F.col("cnt").alias("de")), model.filter("model_id = 'en'").select("gram", F.col("cnt").alias("en"))
+        return left.join(right.hint(how), "gram")
+    return run
+
+
+for _how in ("broadcast", "merge", "shuffle_hash"):
+    query(O.with_(O.corpus(), O.train(), O.byte_model(5, 5, 3500, True), then=" SELECT gram, a.cnt AS de, b.cnt AS en FROM (SELECT gram, cnt FROM model WHERE model_id = 'de') a JOIN (SELECT gram, cnt FROM model WHERE model_id = 'en') b USING (gram)"),
+          f"join_{_how}")(_shared_grams(_how))
+
+
+@query("SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")
+def theta_join_nations(spark, sf):
+    """Pairs of a group by an inequality beside the equality (25 rows on either side)."""
+    n = table(spark, sf, "nation")
+    a, b = n.select(F.col("n_name").alias("a"), F.col("n_nationkey").alias("ka"), "n_regionkey"), n.select(F.col("n_name").alias("b"), F.col("n_nationkey").alias("kb"), "n_regionkey")
+    return a.join(F.broadcast(b), "n_regionkey").filter("ka < kb").select("a", "b")
+
+
+@query(O.with_(O.corpus(), O.train(), O.byte_model(5, 5, 3500, True), then=" SELECT model_id, count(DISTINCT gram) AS n_grams FROM model GROUP BY model_id"))
+def distinct_grams(spark, sf):
+    return Corpus(spark, sf).model(WINDOW).groupBy("model_id").agg(F.count_distinct("gram").alias("n_grams"))
+
+
+@query(None)
+def approx_distinct_grams(spark, sf):
+    """Distinct 5-grams of each language's training text, from sketches of fixed size."""
+    grams = byte_grams(Corpus(spark, sf).train(), 5, 5)
+    return grams.groupBy("model_id").agg(F.approx_count_distinct("gram", 0.02).alias("n_grams"))
+
+
+@query(_JUDGED + f" SELECT truth, source, CAST(grouping(truth, source) AS BIGINT) AS level, {_ERRORS} FROM judged GROUP BY GROUPING SETS ((truth), (source), ())")
+def error_grouping_sets(spark, sf):
+    _rows(spark, sf).createOrReplaceTempView("judged_strings")
+    return spark.sql("""SELECT truth, source, grouping_id(truth, source) AS level, count(*) AS n_strings, count_if(wrong) AS n_errors, round(100 * count_if(wrong) / count(*), 6) AS error_pct
+        FROM judged_strings GROUP BY truth, source GROUPING SETS ((truth), (source), ())""")
+
+
+@query(_JUDGED + " SELECT truth, name, CAST(n AS BIGINT) AS n FROM (SELECT truth, count(*) AS n_strings, count(*) FILTER (wrong) AS n_errors FROM judged GROUP BY truth) UNPIVOT (n FOR name IN (n_strings, n_errors))")
+def error_unpivot(spark, sf):
+    return E.by_language(_rows(spark, sf)).select(F.col("language").alias("truth"), "n_strings", "n_errors").unpivot("truth", ["n_strings", "n_errors"], "name", "n")
+
+
+@query("""SELECT event_id, first_value(event_id) OVER w AS first_id, last_value(event_id) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last_id,
+  lead(event_id) OVER w AS next_id, lag(event_id, 2) OVER w AS before_id, nth_value(event_id, 2) OVER w AS second_id FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)""")
+def window_analytic(spark, sf):
+    """Neighbours of an event among those of its user."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return table(spark, sf, "events").select("event_id", F.first("event_id").over(w).alias("first_id"), F.last("event_id").over(whole).alias("last_id"), F.lead("event_id").over(w).alias("next_id"),
+                                             F.lag("event_id", 2).over(w).alias("before_id"), F.nth_value("event_id", 2).over(w).alias("second_id"))
+
+
+@query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY s RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS day_before FROM (SELECT *, epoch_us(ts) // 1000000 AS s FROM events)")
+def window_range_frame(spark, sf):
+    """Events of the same user in the day up to each event: a frame of values, not of rows."""
+    rows = table(spark, sf, "events").withColumn("s", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 1_000_000))
+    return rows.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("s").rangeBetween(-86400, Window.currentRow)).alias("day_before"))
+
+
+_LABELS = "SELECT role AS x FROM conversations WHERE turn {}"
+
+
+@query(f"""SELECT 'union' AS op, x, count(*) AS n FROM (({_LABELS.format('< 2')}) UNION ALL ({_LABELS.format('>= 1')})) GROUP BY x UNION ALL
+SELECT 'intersect', x, count(*) FROM (({_LABELS.format('< 2')}) INTERSECT ALL ({_LABELS.format('>= 1')})) GROUP BY x UNION ALL
+SELECT 'except', x, count(*) FROM (({_LABELS.format('>= 0')}) EXCEPT ALL ({_LABELS.format('>= 1')})) GROUP BY x""")
+def set_ops_all(spark, sf):
+    """Set operations that keep repeats."""
+    rows = table(spark, sf, "conversations")
+    part = lambda condition: rows.filter(f"turn {condition}").select(F.col("role").alias("x"))
+    count = lambda op, df: df.groupBy("x").agg(F.count("*").alias("n")).select(F.lit(op).alias("op"), "x", "n")
+    return (count("union", part("< 2").union(part(">= 1"))).union(count("intersect", part("< 2").intersectAll(part(">= 1")))).union(count("except", part(">= 0").exceptAll(part(">= 1")))))
+
+
+@query("""SELECT a.n_name AS a, b.n_name AS b, CAST(levenshtein(a.n_name, b.n_name) AS INTEGER) AS edits, translate(a.n_name, 'AEIOU', '12345') AS digits, CAST(instr(a.n_name, '_') AS INTEGER) AS place, lpad(a.n_name, 12, '.') AS padded, reverse(a.n_name) AS backwards
+FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey""")
+def string_functions(spark, sf):
+    pairs = theta_join_nations(spark, sf)
+    return pairs.select("a", "b", F.levenshtein("a", "b").alias("edits"), F.translate("a", "AEIOU", "12345").alias("digits"), F.instr("a", "_").alias("place"), F.lpad("a", 12, ".").alias("padded"), F.reverse("a").alias("backwards"))
+
+
+@query(None)
+def bernoulli_sample(spark, sf):
+    """A tenth of all documents, each drawn by itself (a sampling operator)."""
+    return table(spark, sf, "documents").sample(0.1, 7).groupBy("lang").agg(F.count("*").alias("n"))
+
+
+@query(None)
+def stratified_sample(spark, sf):
+    """Documents drawn with a share for each language (a sampling operator)."""
+    return table(spark, sf, "documents").sampleBy("lang", {"de": 0.5, "en": 0.1, "es": 0.5, "fr": 0.5}, 7).groupBy("lang").agg(F.count("*").alias("n"))
+
+
+@query("SELECT event_type, count(*) AS n, CAST(round(avg(floor(value)), 6) AS DOUBLE) AS mean FROM events GROUP BY event_type")
+def udaf_mean(spark, sf):
+    """A grouped aggregate in Python, called from SQL."""
+    udfs.register(spark)
+    table(spark, sf, "events").createOrReplaceTempView("events_for_mean")
+    return spark.sql("SELECT event_type, count(value) AS n, round(m, 6) AS mean FROM (SELECT event_type, value, m FROM events_for_mean JOIN (SELECT event_type, posterior_mean(floor(value)) AS m FROM events_for_mean GROUP BY event_type) USING (event_type)) GROUP BY event_type, m")

@@ -79,12 +79,15 @@ def _rows(strings: DataFrame, best: DataFrame, maps: list[Mapping]) -> DataFrame
     return one.select("n_strings", F.inline("all")).select("kind", "param", "n_strings", "n_errors", (100 * F.col("n_errors") / F.col("n_strings")).alias("error_pct"))
 
 
-def sweep(strings: DataFrame, model: DataFrame, ident, maps: list[Mapping]) -> DataFrame:
-    """One row per map: kind, param, n_strings, n_errors, error_pct."""
+def sweep(strings: DataFrame, model: DataFrame, ident, maps: list[Mapping], engine: str = "relational") -> DataFrame:
+    """One row per map: kind, param, n_strings, n_errors, error_pct.
+
+    engine="vectorised" scores on Arrow batches against a broadcast model of checked size, whatever the identifier.
+    """
     out = None
     for lo in range(0, len(maps), PER_PASS):
         some = maps[lo:lo + PER_PASS]
-        if isinstance(ident, HashedVector) or isinstance(ident, SampledBayes) and ident.mode == "sampled":
+        if engine == "vectorised" or isinstance(ident, HashedVector) or isinstance(ident, SampledBayes) and ident.mode == "sampled":
             part = _rows(strings, winners(ident, strings, model, some), some)
         else:
             part = _rows(strings, _best(wide_scores(ident, strings, model, some), len(some), ident.highest), some)
@@ -118,6 +121,18 @@ def tune(dev: DataFrame, model: DataFrame, ident, coarse: list[Mapping], fine_st
     return best_map(sweep(dev, model, ident, near).collect(), near)
 
 
+def tune_kinds(dev: DataFrame, model: DataFrame, ident, grids: dict[str, list[Mapping]], fine: dict[str, float] | None = None, engine: str = "vectorised") -> dict[str, Mapping]:
+    """As `tune`, for several kinds of map at once: one sweep over all coarse grids and one over all finer points."""
+    every = [m for grid in grids.values() for m in grid]
+    rows = sweep(dev, model, ident, every, engine).collect()
+    best = {kind: best_map(rows, grid) for kind, grid in grids.items()}
+    if not fine:
+        return best
+    near = {kind: finer(m, fine[kind]) for kind, m in best.items()}
+    rows = sweep(dev, model, ident, [m for grid in near.values() for m in grid], engine).collect()
+    return {kind: best_map(rows, grid) for kind, grid in near.items()}
+
+
 def tuning_gap(dev_rows: DataFrame, test_rows: DataFrame) -> DataFrame:
     """Per kind: parameter chosen on dev and on test, and how many more errors the former makes on test."""
     def chosen(rows: DataFrame, name: str) -> DataFrame:

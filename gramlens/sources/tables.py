@@ -36,9 +36,14 @@ def save_model(model: DataFrame, path: str) -> None:
 
 
 def load_model(spark: SparkSession, path: str, mapping: Mapping = IDENTITY) -> DataFrame:
-    """A model with v, its mapped probability: the map costs nothing at scoring time."""
+    """A model with v, its mapped probability: the map costs nothing at scoring time, where the linear identifiers use v."""
     return spark.read.parquet(path).withColumn("v", mapping.column(F.col("p")))
 
 
 def save_predictions(predictions: DataFrame, path: str, kind: str = "parquet") -> None:
     predictions.write.mode("overwrite").format(kind).save(path)
+
+
+def save_bucketed(model: DataFrame, name: str, buckets: int = 64) -> None:
+    """A model as a table bucketed and sorted by gram, so that joins on grams need no shuffle of the model."""
+    model.write.mode("overwrite").bucketBy(buckets, "gram").sortBy("gram").format("parquet").saveAsTable(name)

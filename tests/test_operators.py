@@ -3,16 +3,18 @@
 import math
 
 import pytest
-from pyspark.sql import functions as F
+from pyspark.sql import Window, functions as F
 
 from gramlens.functions import udfs
 from gramlens.functions.grams import barrier_grams, byte_grams, char_grams, collapse_blanks
-from gramlens.functions.mappings import Mapping
+from gramlens.functions.mappings import Mapping, register_mapping
 from gramlens.operators import evaluate as E
-from gramlens.operators.identifiers import WindowSum
+from gramlens.operators.identifiers import Identifier, WindowSum
 from gramlens.operators.joins import as_of, interval_join, range_join
-from gramlens.operators.training import top_grams
-from gramlens.sources.tables import load_model, read_documents, read_lines, read_raw, save_model, save_predictions
+from gramlens.operators.training import rank_of_count, top_grams
+from gramlens.plans import queries as Q
+from gramlens.plans.sweep import sweep
+from gramlens.sources.tables import load_model, read_documents, read_lines, read_raw, save_bucketed, save_model, save_predictions
 
 
 def test_grams(spark):
@@ -114,3 +116,117 @@ def test_stands_alone(missing, tmp_path):
         shutil.copy(root / "corpus_pipeline.py", tmp_path)
     said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(sorted(e.queries())[:3], len(e.queries()))"], cwd=tmp_path, capture_output=True, text=True, env={"PATH": "/usr/bin", "PYTHONPATH": str(tmp_path)})
     assert said.returncode == 0, said.stderr
+
+
+def test_choice_of_grams_needs_no_setting(spark):
+    """At Spark's own settings, the first choice is made in parts of a model, so no task sorts a whole vocabulary."""
+    df = spark.range(20_000).selectExpr("concat('m', id % 2) as model_id", "4 as n", "cast(concat('g', id div 2) as binary) as gram", "cast(1 + (id * 7919) % 50 as long) as cnt")
+    got = top_grams(df, 3500)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Window [row_number") >= 2 and "pmod(xxhash64(gram" in plan
+    rows = {m: [(r.gram, r["rank"]) for r in got.filter(F.col("model_id") == m).orderBy("rank").collect()] for m in ("m0", "m1")}
+    for m, some in rows.items():
+        want = [r.gram for r in df.filter(F.col("model_id") == m).orderBy(F.desc("cnt"), "gram").limit(3500).collect()]
+        assert [g for g, _ in some] == want and [k for _, k in some] == list(range(1, 3501))
+
+
+def test_rank_of_count(spark):
+    df = spark.createDataFrame([("m", bytearray(b"a"), 3), ("m", bytearray(b"c"), 5), ("m", bytearray(b"b"), 3)], "model_id string, gram binary, cnt long")
+    assert {bytes(r.gram): r["rank"] for r in rank_of_count(df).collect()} == {b"c": 1, b"a": 2, b"b": 3}
+
+
+def test_long_texts_and_chunk_edges(spark):
+    text = "".join(chr(97 + (i * i) % 26) if i % 7 else "é" for i in range(1000))
+    df = spark.createDataFrame([(1, text, 9), (2, "ab", 9), (3, "", 9), (4, None, 9)], "id long, text string, n int").drop("n")
+    assert sorted((r.id, r.pos, r.gram) for r in char_grams(df, 1, 5).collect()) == sorted((k, i + 1, t[i:i + n]) for k, t in ((1, text), (2, "ab")) for n in range(1, 6) for i in range(len(t) - n + 1))
+    raw = text.encode()
+    assert sorted(bytes(r.gram) for r in byte_grams(df.filter("id = 1"), 3, 4).collect()) == sorted(raw[i:i + n] for n in (3, 4) for i in range(len(raw) - n + 1))
+
+
+def test_a_mapped_model_is_used_as_it_is(spark, tmp_path):
+    """The map applied when the model is read gives what the map applied at scoring gives, on both engines."""
+    ident, gamma = WindowSum.of(3), Mapping("gamma", 0.4)
+    model = ident.train(spark.createDataFrame([("en", "the dog and the cat"), ("fr", "le chien et le chat")], "model_id string, text string"))
+    strings = spark.createDataFrame([(1, "the cat"), (2, "le chat"), (3, "zz")], "string_id long, text string")
+    save_model(model, f"{tmp_path}/m")
+    read = load_model(spark, f"{tmp_path}/m", gamma)
+    for engine in ("relational", "vectorised"):
+        want, got = ({r.string_id: (r.language, r.score and round(r.score, 9)) for r in df.collect()} for df in (ident.identify(strings, model, gamma, engine), ident.identify(strings, read, engine=engine)))
+        assert want == got and want[1][0] == "en"
+    with pytest.raises(ValueError):
+        ident.identify(strings, read, gamma)
+
+
+def test_bucketed_models_join_without_a_shuffle(spark):
+    model = WindowSum.of(3).train(spark.createDataFrame([("en", "the dog and the cat"), ("fr", "le chien et le chat")], "model_id string, text string"))
+    for name in ("model_a", "model_b"):
+        save_bucketed(model, name, 4)
+    try:
+        joined = spark.table("model_a").join(spark.table("model_b").hint("merge"), "gram")
+        assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString() and joined.count() > 0
+    finally:
+        for name in ("model_a", "model_b"):
+            spark.sql(f"DROP TABLE {name}")
+
+
+def test_variants_keep_their_ids(spark):
+    texts = spark.createDataFrame([("pt1", "o comboio e o autocarro"), ("pt2", "o trem e o onibus"), ("es", "el tren y el autobus")], "model_id string, text string")
+    strings = spark.createDataFrame([(1, "o trem e o"), (2, "o comboio e o")], "string_id long, text string")
+    ident = WindowSum.of(3)
+    model = ident.train(texts)
+    for engine in ("relational", "vectorised"):
+        assert {r.string_id: r.language for r in ident.identify(strings, model, engine=engine).collect()} == {1: "pt", 2: "pt"}
+        told = {r.string_id: (r.language, r.margin) for r in ident.variants().identify(strings, model, engine=engine).collect()}
+        assert {k: v[0] for k, v in told.items()} == {1: "pt2", 2: "pt1"} and all(v[1] is not None for v in told.values())
+    assert ident.granularity == "language"
+
+
+class Overlap(Identifier):
+    """An identifier of one's own: shared distinct words."""
+
+    def least(self):
+        return 1
+
+    def train(self, texts):
+        return texts.select("model_id", F.explode(F.split("text", " ")).alias("w")).groupBy("model_id", "w").agg(F.count("*").alias("cnt")).withColumn("p", F.col("cnt") / F.sum("cnt").over(Window.partitionBy("model_id")))
+
+    def scores(self, strings, model, mapping=Mapping()):
+        words = strings.select("string_id", F.explode(F.split("text", " ")).alias("w"))
+        return words.join(model.select("model_id", "w", mapping.column(F.col("p")).alias("v")), "w").groupBy("string_id", "model_id").agg(F.sum("v").alias("score"))
+
+
+def test_ones_own_identifier_and_mapping(spark):
+    """Both take part in identification, sweeps and tuning like those that come along."""
+    register_mapping("square_root", lambda x, k: F.sqrt(x) * k, lambda x, k: x ** 0.5 * k)
+    texts = spark.createDataFrame([("en", "the dog and the cat"), ("fr", "le chien et le chat")], "model_id string, text string")
+    strings = spark.createDataFrame([(1, "the cat", "en"), (2, "et le", "fr"), (3, "dog le le", "fr")], "string_id long, text string, language string")
+    ident, maps = Overlap(), [Mapping(), Mapping("square_root", 2.0), Mapping("gamma", 0.5)]
+    model = ident.train(texts)
+    assert [r.language for r in ident.identify(strings, model, maps[1]).orderBy("string_id").collect()] == ["en", "fr", "fr"]
+    rows = {(r.kind, r.param): r.n_errors for r in sweep(strings, model, ident, maps).collect()}
+    assert rows == {("identity", None): 0, ("square_root", 2.0): 0, ("gamma", 0.5): 0}
+    linear = WindowSum.of(3)
+    one = linear.train(texts)
+    for engine in ("relational", "vectorised"):
+        assert linear.identify(strings, one, Mapping("square_root", 1.0), engine).select("string_id", "language").collect() == linear.identify(strings, one, Mapping("gamma", 0.5), engine).select("string_id", "language").collect()
+
+
+def test_approximate_counts_are_near(spark, sf):
+    """Sketches against exact counts."""
+    grams = byte_grams(Q.Corpus(spark, sf).train(), 5, 5).groupBy("model_id", F.hex("gram").alias("gram")).agg(F.count("*").alias("c")).collect()
+    exact = {}
+    for r in grams:
+        exact.setdefault(r.model_id, {})[r.gram] = r.c
+    for r in Q.QUERIES["approx_distinct_grams"](spark, sf).collect():
+        assert abs(r.n_grams - len(exact[r.model_id])) < 0.1 * len(exact[r.model_id])
+    top = Q.QUERIES["gram_sketch_top"](spark, sf).collect()
+    for m, counts in exact.items():
+        said = {r.item: r["count"] for r in top if r.model_id == m}
+        least = sorted(counts.values(), reverse=True)[:20][-1]
+        assert all(c >= least - 0.01 * sum(counts.values()) for c in (counts[g] for g in said)) and all(abs(c - counts[g]) <= 0.01 * sum(counts.values()) for g, c in said.items())
+
+
+def test_samples(spark, sf):
+    n = {r.lang: r["count"] for r in spark.read.parquet(f"{sf}/documents.parquet").groupBy("lang").count().collect()}
+    few = {r.lang: r.n for r in Q.QUERIES["stratified_sample"](spark, sf).collect()}
+    assert all(few[x] <= n[x] for x in few) and 0 < sum(r.n for r in Q.QUERIES["bernoulli_sample"](spark, sf).collect()) < sum(n.values()) / 3

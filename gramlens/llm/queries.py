@@ -53,7 +53,7 @@ def op6_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from gramlens.llm.neardup import near_duplicates
 
-    return near_duplicates(_table(spark, sf_dir, "documents"), size=3, num=85, den=100)
+    return near_duplicates(_table(spark, sf_dir, "documents"), size=3, num=85, den=100).drop("links")
 
 
 def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -102,6 +102,29 @@ _BASE32 = """array_to_string(list_transform(range(0, 32), lambda i: substring('A
   (((CAST(('0x' || substring(sha1(p), 5 * i // 4 + 1, 2)) AS INTEGER)) >> (3 - CAST(5 * i % 4 AS INTEGER))) & 31) + 1, 1)), '')"""
 
 ORACLES: dict[str, str] = {
+    # Windows of 200 bytes in hexadecimal digits, told apart by their MD5; neighbouring ones are put together to runs.
+    "op2_repeats": """
+WITH rows AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+windows AS (SELECT r, i, md5_number(substring(h, 2 * i - 1, 400)) AS g FROM (SELECT r, h, unnest(range(1, length(h) // 2 - 198)) AS i FROM rows)),
+twice AS (SELECT r, i FROM windows WHERE g IN (SELECT g FROM windows GROUP BY g HAVING count(*) > 1)),
+marked AS (SELECT *, CASE WHEN i - lag(i) OVER (PARTITION BY r ORDER BY i) <= 200 THEN 0 ELSE 1 END AS fresh FROM twice),
+runs AS (SELECT r, min(i) AS a, max(i) + 199 AS z FROM (SELECT *, sum(fresh) OVER (PARTITION BY r ORDER BY i ROWS UNBOUNDED PRECEDING) AS k FROM marked) GROUP BY r, k),
+before AS (SELECT r, a, z, coalesce(lag(z) OVER (PARTITION BY r ORDER BY a), 0) AS y FROM runs),
+cut AS (SELECT r, count(*) AS n_spans, CAST(sum(z - a + 1) AS BIGINT) AS n_removed, max(z) AS last, string_agg(substring(h, 2 * y + 1, 2 * (a - y - 1)), '' ORDER BY a) AS head FROM before JOIN rows USING (r) GROUP BY r)
+SELECT doc_id, length(h) // 2 AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+  sha256(unhex(coalesce(head, '') || substring(h, 2 * coalesce(last, 0) + 1))) AS kept_sha256 FROM rows LEFT JOIN cut USING (r)
+""",
+    # All pairs that share a shingle, counted; components by following links until nothing new is reached.
+    "op7_near_duplicates": r"""
+WITH RECURSIVE spoken AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+sets AS (SELECT r, doc_id, CASE WHEN len(w) >= 3 THEN list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(list_slice(w, i, i + 2), ' '))) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END AS s FROM spoken),
+parts AS (SELECT r, unnest(s) AS x FROM sets),
+shared AS (SELECT a.r AS u, b.r AS v, count(*) AS n FROM parts a JOIN parts b ON a.x = b.x AND a.r <> b.r GROUP BY a.r, b.r),
+links AS (SELECT u, v FROM shared JOIN sets a ON a.r = u JOIN sets b ON b.r = v WHERE 100 * n >= 85 * (len(a.s) + len(b.s) - n)),
+reach AS (SELECT r, r AS m FROM sets UNION SELECT reach.r, v FROM reach JOIN links ON u = m),
+least AS (SELECT reach.r, min(sets.doc_id) AS component_id FROM reach JOIN sets ON sets.r = m GROUP BY reach.r)
+SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id IS NOT DISTINCT FROM component_id AS kept FROM sets JOIN least USING (r)
+""",
     "op3_decontaminate": f"""
 WITH items AS (SELECT DISTINCT item_id, raw FROM (SELECT item_id, {_TOKENS} AS raw FROM benchmark WHERE text IS NOT NULL) WHERE len(raw) > 0),
 shaped AS (SELECT item_id, raw, {_TEMPLATE} AS t, len(raw) AS n, least(len(raw), 8) AS size FROM items),

@@ -7,6 +7,9 @@ ends with the longest run of whole groups that passes the checksum.
 Every parser is linear in what it reads and starts behind the last span of its kind, so that the spans of a
 kind never overlap and a text of any length is read about once.
 
+Cues and schemes count in any case of letters. What follows a secret's cue must look made (a digit in it, or capitals
+inside), so "password: otherwise" is none.
+
 Kinds: email, ip, card and phone (the base), then url, iban and secret. A null text is an empty text; an empty
 text has no spans. Rows are independent, so repeated rows and ids give repeated results; other columns of the
 input are ignored.
@@ -40,7 +43,7 @@ _SECRET = re.compile(r"[\x20\t]*[=:]{1,2}[\x20\t]*[\"']?([A-Za-z0-9_+/=.-]{8,})"
 
 #: Schemes and identifier cues.
 SCHEMES = ("http://", "https://", "ftp://", "mailto:")
-CUES = ("iban", "account", "token", "secret", "password", "passwd", "api_key", "apikey", "access_key")
+CUES = ("iban", "account", "token", "secret", "password", "passwd", "api_key", "api-key", "api key", "apikey", "access_key", "access-key", "access key")
 #: Characters of an account by country.
 ACCOUNT_LENGTHS = {c: n for n, cs in {
     15: "NO", 16: "BE", 18: "DK FI FO GL NL", 19: "MK SI", 20: "AT BA EE KZ LT LU XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ TL",
@@ -59,8 +62,7 @@ def _automaton() -> ahocorasick.Automaton:
         a.add_word("+", ("plus", 1))
         for group, words in (("scheme", SCHEMES), ("cue", CUES)):
             for w in words:
-                for form in {w, w.upper(), w.capitalize()}:
-                    a.add_word(form, (group, len(w)))
+                a.add_word(w, (group, len(w)))
         a.make_automaton()
         _AUTOMATON = a
     return _AUTOMATON
@@ -104,12 +106,23 @@ def _accounts(text: str, lo: int, hi: int) -> Iterator[tuple[int, int, str]]:
         lo = end or m.start() + 1
 
 
+def _lowered(text: str) -> str:
+    """The text in lower case, character for character."""
+    low = text.lower()
+    return low if len(low) == len(text) else "".join([c.lower() if c.isascii() else c for c in text])
+
+
+def _looks_made(value: str) -> bool:
+    """Whether a value may be a password or key rather than a word: a digit in it, or capitals behind its first letter."""
+    return any(c.isdigit() for c in value) or any(c.isupper() for c in value[1:]) and any(c.islower() for c in value)
+
+
 def find_spans(text: str) -> list[tuple[int, int, str]]:
     """All spans of a text as (start, end, kind), by start and then by kind as listed in KINDS."""
     out: list[tuple[int, int, str]] = []
-    email_end = dotted_end = card_end = phone_end = url_end = cue_end = 0
+    email_end = dotted_end = card_end = phone_end = url_end = cue_end = word_end = 0
     cue_from = None
-    for last, (kind, size) in _automaton().iter(text):
+    for last, (kind, size) in _automaton().iter(_lowered(text)):
         at = last - size + 1
         if kind == "digit":
             if at >= dotted_end:
@@ -154,7 +167,10 @@ def find_spans(text: str) -> list[tuple[int, int, str]]:
                 out += (found := list(_accounts(text, cue_from, at)))
                 cue_end = max([cue_end, *(f[1] for f in found)])
             cue_from = max(last + 1, cue_end)
-            if at >= cue_end and (m := _SECRET.match(text, last + 1)):
+            if at >= max(cue_end, word_end) and (m := _SECRET.match(text, last + 1)):
+                if not _looks_made(m.group(1)):
+                    word_end = m.end(1)  # nor does any part of it
+                    continue
                 account = _ACCOUNT.match(text, m.start(1)) and _account_end(text, m.start(1)) or 0
                 if account < m.end(1):  # else the accounts behind the cue have it
                     cue_end = cue_from = m.end(1)

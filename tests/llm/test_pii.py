@@ -70,3 +70,12 @@ def test_accounts_far_from_their_cue_before_capitals_and_several():
     assert accounts(f"IBAN {gb[:-1]}3 X {de[:-1]}1") == [] and accounts(gb) == []
     for text in ("account GB82" + " WEST" * 50_000, "IBAN" * 50_000, "account " + "AB12" * 50_000, "token=" * 50_000):
         find_spans(text)
+
+
+def test_cues_in_any_case_and_made_secrets():
+    said = lambda t: [(t[a:b], k) for a, b, k in find_spans(t)]
+    for cue in ("Api_Key", "API-KEY", "api key", "aPiKeY", "PassWord", "ACCESS-Key"):
+        assert said(f"{cue}=x9Kq2LmZ now") == [("x9Kq2LmZ", "secret")], cue
+    assert said("HTTPS://a.example/x and Http://b.example") == [("HTTPS://a.example/x", "url"), ("Http://b.example", "url")]
+    assert said("password: otherwise") == [] and said("Token: Reasonable") == []
+    assert said("İ token=abc12345") == [("abc12345", "secret")] and said("Account: GB82WEST12345698765432") == [("GB82WEST12345698765432", "iban")]

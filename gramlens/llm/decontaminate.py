@@ -42,10 +42,12 @@ UNITS = ("mm", "cm", "m", "km", "inch", "inches", "foot", "feet", "yard", "yards
          "dollar", "dollars", "cent", "cents", "euro", "euros", "percent", "degree", "degrees", "mph", "kmh", "watt", "watts", "volt", "volts")
 _MARK = "\x01"
 NAME_START = r"([\p{Ll}\p{N},;:] )(\p{Lu})"
-TOKEN = "[0-9]+(?:[.,][0-9]+)*|\x01?\\p{L}+"
+#: Repeated groups are possessive: nothing follows them that could need what they took, and a greedy group costs a frame of
+#: the stack for each turn, so that some thousand capitalised words in a row would end the executor.
+TOKEN = "[0-9]+(?:[.,][0-9]+)*+|\x01?\\p{L}+"
 #: The second reading: every capital that starts a word, and runs of marked words.
 CAPITAL = r"(?<!\p{L})(\p{Lu})"
-RUN_TOKEN = "[0-9]+(?:[.,][0-9]+)*|\x01\\p{L}+(?:[ '’-]\x01\\p{L}+)*|\\p{L}+"
+RUN_TOKEN = "[0-9]+(?:[.,][0-9]+)*+|\x01\\p{L}+(?:[ '’-]\x01\\p{L}+)*+|\\p{L}+"
 
 
 def tokens(text: Column, runs: bool = False) -> Column:

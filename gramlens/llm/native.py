@@ -67,17 +67,21 @@ def hot_join(rows: DataFrame, groups: DataFrame, on: list[str], count: str, tota
     return rows.join(few, on, how).unionByName(rest.join(many, on, how))
 
 
-def bounded_sample(rows: DataFrame, row_id: str, text: str, most: int) -> DataFrame:
+def bounded_sample(rows: DataFrame, row_id: str, text: str, most: int, labels: DataFrame | None = None) -> DataFrame:
     """At most `most` of the different (id, text) rows: those with the smallest hashes; rows with a null id stay out.
 
-    Rows are counted first and only those below a share that holds a few more than `most` are sorted, so that no task
-    sorts more than about `most` keys however many there are. Rows that repeat, by id and text, count once.
+    With `labels` (one row per id) only rows that have a label count, and they get its columns. Rows are counted first and
+    only those below a share that holds a few more than `most` are sorted, so that no task sorts more than about `most`
+    keys however many there are. Only ids and hashes are shuffled for the choice; the texts chosen are found by a broadcast
+    of their keys. Rows that repeat, by id and text, count once.
     """
     rows = rows.filter(F.col(row_id).isNotNull()).withColumn("__t", F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit(""))))
-    keys = rows.select(row_id, "__t").distinct()
+    keys = rows.select(row_id, "__t")
+    keys = (keys if labels is None else keys.join(labels.select(row_id), row_id, "left_semi")).distinct()
     n = keys.count()
+    few = keys
     if n > most:
         h = F.shiftrightunsigned(F.xxhash64(row_id, "__t"), 1)
         few = keys.filter(h / F.lit(float(1 << 63)) < most * (1 + 8 / most ** 0.5) / n).orderBy(h, row_id, "__t").limit(most)
-        rows = rows.join(F.broadcast(few), [row_id, "__t"], "left_semi")
-    return rows.dropDuplicates([row_id, "__t"]).drop("__t")
+    out = rows.join(F.broadcast(few), [row_id, "__t"], "left_semi").dropDuplicates([row_id, "__t"]).drop("__t")
+    return out if labels is None else out.join(labels, row_id)

@@ -17,19 +17,21 @@ gives way to it.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
-from pyspark.sql.types import DoubleType, StructField, StructType
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from gramlens.llm.common import mix64, slices, word_hashes
 from gramlens.llm.native import bounded_sample, quoted
 
 BITS = 24
 STEMS = (4, 5, 6, 7, 8)
+#: Bytes of text whose features are made at once: some 100 bytes of arrays for each.
+SLICE = 1 << 19
 _BREAK = np.array([b < 0x80 and not chr(b).isalnum() for b in range(256)])
 
 
@@ -52,6 +54,12 @@ class Model:
     weights: np.ndarray
     bias: float
 
+    def known(self) -> np.ndarray:
+        """Which slots have a weight, in a quarter of the memory of dense()."""
+        out = np.zeros(1 << BITS, bool)
+        out[self.slots] = True
+        return out
+
     def dense(self) -> np.ndarray:
         out = np.zeros(1 << BITS, np.float32)
         out[self.slots] = self.weights
@@ -59,17 +67,34 @@ class Model:
 
 
 def score_slice(data: np.ndarray, offsets: np.ndarray, dense: np.ndarray, bias: float) -> np.ndarray:
+    return _score(data, offsets, dense, lambda slot: dense[slot], bias)
+
+
+def _score(data: np.ndarray, offsets: np.ndarray, known: np.ndarray, weight: Callable[[np.ndarray], np.ndarray], bias: float) -> np.ndarray:
+    """Scores of the rows of a slice: `known` tells the slots that matter, `weight` gives theirs."""
     row, slot = features(data, offsets)
-    hit = np.flatnonzero(dense[slot])
+    hit = np.flatnonzero(known[slot])
     n = len(offsets) - 1
     pair = np.unique(row[hit].astype(np.int64) << BITS | slot[hit])
-    total = np.bincount(pair >> BITS, weights=dense[pair & ((1 << BITS) - 1)], minlength=n)[:n] + bias
+    total = np.bincount(pair >> BITS, weights=weight(pair & ((1 << BITS) - 1)), minlength=n)[:n] + bias
     return 1 / (1 + np.exp(-np.clip(total, -30, 30)))
 
 
-def fit(rows: list[np.ndarray], labels: np.ndarray, alpha: float, beta: float, l1: float, l2: float, epochs: int, seed: int) -> tuple[np.ndarray, np.ndarray, float]:
-    """FTRL-proximal over sparse binary rows (distinct slots each). Returns slots, weights, bias."""
-    bias = 1 << BITS
+def compact(rows: list[np.ndarray]) -> np.ndarray:
+    """Number the slots that occur from 0, in place and in order; returns the slot of each number."""
+    place = np.zeros(1 << BITS, np.int32)
+    for r in rows:
+        place[r] = 1
+    slots = np.flatnonzero(place)
+    place[slots] = np.arange(len(slots), dtype=np.int32)
+    for k, r in enumerate(rows):
+        rows[k] = place[r]
+    return slots
+
+
+def fit(rows: list[np.ndarray], labels: np.ndarray, alpha: float, beta: float, l1: float, l2: float, epochs: int, seed: int, width: int = 1 << BITS) -> tuple[np.ndarray, np.ndarray, float]:
+    """FTRL-proximal over sparse binary rows (distinct slots each, below `width`). Returns slots, weights, bias."""
+    bias = width
     z, n = np.zeros(bias + 1), np.zeros(bias + 1)
 
     def weight(i, lasso):
@@ -89,16 +114,17 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, alpha: float, beta: float, l
     return keep, weight(keep, l1).astype(np.float32), float(weight(bias, 0.0))
 
 
-def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: float = 1.0, l1: float = 4.0, l2: float = 0.2, epochs: int = 5, seed: int = 1) -> Model:
+def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: float = 1.0, l1: float = 4.0, l2: float = 0.2, epochs: int = 5, seed: int = 1, labels: DataFrame | None = None) -> Model:
     """Fit on at most `most` rows of (id, text, label), those with the smallest hashes of their ids.
 
+    The label may be in a table of its own, `labels` (id, label; one row per id): no text is then shuffled to be joined.
     The bound keeps training in one task's memory; it is the only place where rows are left out.
     """
-    rows = bounded_sample(labelled, "id", "text", most).select(F.coalesce(F.col("text"), F.lit("")).alias("text"), F.col("label").cast("double").alias("label"))
+    rows = bounded_sample(labelled, "id", "text", most, labels).select(F.coalesce(F.col("text"), F.lit("")).alias("text"), F.col("label").cast("double").alias("label"))
 
     def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo, hi, data, offsets in slices(batch, "text"):
+            for lo, hi, data, offsets in slices(batch, "text", SLICE):
                 row, slot = features(data, offsets)
                 pair = np.unique(row.astype(np.int64) << BITS | slot)
                 edges = np.searchsorted(pair >> BITS, np.arange(hi - lo + 1))
@@ -111,10 +137,11 @@ def train(labelled: DataFrame, most: int = 16_000, alpha: float = 1.0, beta: flo
             sets += [np.frombuffer(b, "<i4") for b in batch.column("slots").to_pylist()]
             labels += batch.column("label").to_pylist()
         if sets:
-            order = np.lexsort((labels, [int(mix64(np.array([len(s), *s[:8]], np.uint64)).sum() & np.uint64(2**31 - 1)) for s in sets]))
+            order = np.lexsort((labels, [int(mix64(s.astype(np.uint64) + np.uint64(1)).sum() & np.uint64(2**63 - 1)) for s in sets]))
             sets, labels = [sets[i] for i in order], np.array(labels)[order]
-            slot, weight, bias = fit(sets, labels, alpha, beta, l1, l2, epochs, seed)
-            yield pa.RecordBatch.from_arrays([pa.array(np.append(slot, -1)), pa.array(np.append(weight, bias).astype(np.float64))], names=["slot", "weight"])
+            slots = compact(sets)
+            place, weight, bias = fit(sets, labels, alpha, beta, l1, l2, epochs, seed, len(slots))
+            yield pa.RecordBatch.from_arrays([pa.array(np.append(slots[place], -1)), pa.array(np.append(weight, bias).astype(np.float64))], names=["slot", "weight"])
 
     # A shuffle to one task, not a coalesce: that would pull the scan and the join of all labelled rows into it.
     ready = rows.mapInArrow(featured, "slots binary, label double").repartition(1)
@@ -130,25 +157,43 @@ def score(docs: DataFrame, model: Model, text: str = "text", name: str = "score"
     shared = spark.sparkContext.broadcast((model.slots, model.weights, model.bias))
     kept = [c for c in docs.columns if c != name]
     # Columns go through Python under plain names, as mapInArrow can't take names with dots, and get their own back behind it.
-    plain = docs.select(*[F.col(quoted(c)).alias(f"c{i}") for i, c in enumerate(kept)], F.col(quoted(text)).cast("string").alias("scored_text"))
+    # A text that stays as it is goes through once.
+    plain = docs.select(*[F.col(quoted(c)).alias(f"c{i}") for i, c in enumerate(kept)])
+    if text in kept and isinstance(docs.schema[text].dataType, StringType):
+        scored = f"c{kept.index(text)}"
+    else:
+        scored = "scored_text"
+        plain = docs.select(*[F.col(quoted(c)).alias(f"c{i}") for i, c in enumerate(kept)], F.col(quoted(text)).cast("string").alias(scored))
+    width = len(kept)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         slots, weights, bias = shared.value
-        dense = Model(slots, weights, bias).dense()
+        model = Model(slots, weights, bias)
+        known, order = model.known(), np.argsort(slots)
+        slots, weights = slots[order], weights[order]
         for batch in batches:
             out = np.zeros(batch.num_rows)
-            for lo, hi, data, offsets in slices(batch, "scored_text"):
-                out[lo:hi] = score_slice(data, offsets, dense, bias)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(out)], names=[*batch.schema.names[:-1], "score"])
+            for lo, hi, data, offsets in slices(batch, scored, SLICE):
+                out[lo:hi] = _score(data, offsets, known, lambda slot: weights[np.searchsorted(slots, slot)], bias)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:width], pa.array(out)], names=[*batch.schema.names[:width], "score"])
 
-    return plain.mapInArrow(run, StructType([*plain.schema[:-1], StructField("score", DoubleType())])).toDF(*kept, name)
+    return plain.mapInArrow(run, StructType([*plain.schema[:width], StructField("score", DoubleType())])).toDF(*kept, name)
 
 
-def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """(id, text, label) of the labelled rows open to training: crc32 of the id as text is not 1 modulo 3.
+def training_labels(labels: DataFrame) -> DataFrame:
+    """(id, label) of the rows open to training: crc32 of the id as text is not 1 modulo 3.
 
     An id with several labels counts by its largest.
     """
-    flags = (labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (F.crc32(F.col("doc_id").cast("string")) % 3 != 1))
-             .groupBy(F.col("doc_id").alias("id")).agg(F.max("toxic").alias("label")))
-    return docs.select(F.col("doc_id").alias("id"), "text").join(flags, "id")
+    return (labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (F.crc32(F.col("doc_id").cast("string")) % 3 != 1))
+            .groupBy(F.col("doc_id").alias("id")).agg(F.max("toxic").alias("label")))
+
+
+def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(id, text, label) of the labelled rows open to training."""
+    return docs.select(F.col("doc_id").alias("id"), "text").join(training_labels(labels), "id")
+
+
+def train_from(docs: DataFrame, labels: DataFrame) -> Model:
+    """The model that training_rows gives, with the texts read where they are."""
+    return train(docs.select(F.col("doc_id").alias("id"), "text"), labels=training_labels(labels))

@@ -55,3 +55,10 @@ def test_coverage_is_summed_over_the_diagonals_of_an_item(spark):
     words = item.split()
     doc = " ".join(words[:9]) + " something of its own between them " + " ".join(words[9:18])
     assert found(spark, [(1, doc), (2, " ".join(words[:9]))], [(1, item)]) == [("1", 1)]
+
+
+def test_long_runs_do_not_need_a_deep_stack(spark):
+    """Some 3000 capitalised words in a row, or parts of a number, ended the executor."""
+    item = "The river bank has seven old boats near the wooden bridge today"
+    docs = [(1, "WORD " * 60_000), (2, "1." * 60_000 + "1"), (3, "WORD " * 30_000 + f". {item}. " + "7,1," * 30_000)]
+    assert found(spark, docs, [(1, item)]) == [("3", 1)]

@@ -5,7 +5,7 @@ import pyarrow as pa
 
 from gramlens.llm.common import slices
 from gramlens.llm.native import bounded_sample
-from gramlens.llm.toxicity import Model, features, fit, score, score_slice, train, training_rows
+from gramlens.llm.toxicity import Model, compact, features, fit, score, score_slice, train, train_from, training_labels, training_rows
 
 
 def test_features_are_those_of_single_texts():
@@ -88,3 +88,48 @@ def test_bounded_sample(spark):
     a, b = ({(r.id, r.text) for r in few.repartition(k).collect()} for k in (1, 7))
     assert a == b and len(a) == 500 and few.count() == 500
     assert bounded_sample(rows, "id", "text", 50_000).count() == 10_000
+
+
+def test_training_reads_texts_where_they_are(spark):
+    """The same model as from joined rows, also with several labels and repeated rows."""
+    rows = [(k, f"w{k % 7} bad{k % 3} common words {k}", 4) for k in range(300)] + [(5, "w5 bad2 common words 5", 4), (7, "another text", 4), (None, "bad0", 4)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n int")
+    labels = spark.createDataFrame([(k, int(k % 3 == 0)) for k in range(250)] + [(4, 1), (None, 1), (9, None), (9000, 1)], "doc_id long, toxic int")
+    for most in (60, 16_000):
+        a, b = train(training_rows(docs, labels), most), train(docs.selectExpr("doc_id as id", "text"), most, labels=training_labels(labels))
+        assert a.slots.tolist() == b.slots.tolist() and a.weights.tolist() == b.weights.tolist() and a.bias == b.bias and len(a.slots)
+    c = train_from(docs, labels)
+    assert c.slots.tolist() == b.slots.tolist()
+    dense = b.dense()
+    got = {r.doc_id: r.s for r in score(docs.limit(20), b, name="s").collect()}
+    for k, t, _ in rows[:20]:
+        batch = pa.RecordBatch.from_arrays([pa.array([t])], names=["text"])
+        (_, _, data, offsets), = slices(batch, "text")
+        assert got[k] == score_slice(data, offsets, dense, b.bias)[0]
+
+
+def test_state_of_training_is_that_of_the_slots_that_occur():
+    rng = np.random.default_rng(3)
+    rows = [np.unique(rng.integers(0, 1 << 24, 9)).astype(np.int32) for _ in range(80)]
+    rows = [np.unique(np.append(r, 77)) if k % 2 else r for k, r in enumerate(rows)]
+    labels = np.arange(80) % 2.0
+    want = fit(rows, labels, 0.5, 1.0, 0.3, 0.2, 3, 7)
+    few = list(rows)
+    slots = compact(few)
+    got = fit(few, labels, 0.5, 1.0, 0.3, 0.2, 3, 7, len(slots))
+    assert max(map(max, few)) < len(slots) == len(np.unique(np.concatenate(rows)))
+    assert slots[got[0]].tolist() == want[0].tolist() and got[1].tolist() == want[1].tolist() and got[2] == want[2]
+
+
+def test_batches_of_texts_are_small(spark):
+    import corpus_pipeline
+
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    try:
+        for said, want in (("10000", "1000"), ("77", "77")):
+            spark.conf.set(name, said)
+            corpus_pipeline.bpe(spark, spark.createDataFrame([(1, "a")], "doc_id long, text string"), "")
+            assert spark.conf.get(name) == want
+    finally:
+        spark.conf.set(name, before)

@@ -57,18 +57,32 @@ def tokens(text: Column, runs: bool = False) -> Column:
     return F.regexp_extract_all(F.lower(marked), F.lit(RUN_TOKEN if runs else TOKEN), 0)
 
 
+def _typed(t: Column) -> Column:
+    """A token or its placeholder."""
+    return (F.when(t.startswith(_MARK), "<name>").when((t >= "0") & (t < ":"), "<num>")
+            .when(t.isin(*UNITS), "<unit>").otherwise(t))
+
+
 def template(raw: Column) -> Column:
     """Every token or its placeholder."""
-    def one(t: Column) -> Column:
-        return (F.when(t.startswith(_MARK), "<name>").when((t >= "0") & (t < ":"), "<num>")
-                .when(t.isin(*UNITS), "<unit>").otherwise(t))
-    return F.transform(raw, one)
+    return F.transform(raw, _typed)
+
+
+def _hashes(raw: Column) -> Column:
+    """A hash of every token of the template."""
+    return F.transform(raw, lambda t: F.xxhash64(_typed(t)))
+
 
+def _with_windows(rows: DataFrame, size: int, at: str) -> DataFrame:
+    """The rows times the windows of their token hashes (column hs, which goes): its place `at` and its hash h.
 
-def _windows(size: int) -> Column:
-    """(position, hash) of every window of the columns t (template)."""
-    at = F.when(F.size("t") >= size, F.sequence(F.lit(0), F.size("t") - size)).otherwise(F.array().cast("array<int>"))
-    return F.transform(at, lambda i: F.xxhash64(F.lit(size), F.slice("t", i + 1, size)))
+    Places are generated as numbers and hashed behind, all in one span of generated code; slices would be made by
+    interpreted lambdas. The generate is an outer one: for an inner one the optimizer infers a filter on the array's
+    size and pushes it to the scan, where it would make the template anew.
+    """
+    places = F.when(F.size("hs") >= size, F.sequence(F.lit(0), F.size("hs") - size))
+    rows = rows.withColumn(at, F.explode_outer(places)).filter(F.col(at).isNotNull())
+    return rows.withColumn("h", F.xxhash64(F.lit(size), *[F.get("hs", F.col(at) + k) for k in range(size)])).drop("hs")
 
 
 def _words(token: Column) -> Column:
@@ -107,20 +121,17 @@ def _met(docs: DataFrame, items: DataFrame, runs: bool, window: int, broadcast_w
     items = items.withColumn("words", F.transform("raw", _words))
     sizes = sorted(r[0] for r in items.select("size").distinct().collect())  # at most `window` values
     rows = docs.select(*text_key(doc_id, text), F.col(doc_id).alias("d"), tokens(F.col(text), runs).alias("raw"))
-    rows = rows.withColumn("t", template(F.col("raw")))
     found = None
     upto = lambda k: F.aggregate(F.slice("words", 1, k), F.lit(0), lambda a, b: a + b)
     for size in sizes or [window]:
-        parts = items.filter(F.col("size") == size).select("item", "n", "raw", "words", "t", F.posexplode(_windows(size)).alias("q", "h"))
+        parts = _with_windows(items.filter(F.col("size") == size).select("item", "n", "raw", "words", "t", _hashes(F.col("raw")).alias("hs")), size, "q")
         if runs:
             parts = parts.filter(F.size(F.filter(F.slice("t", F.col("q") + 1, size), lambda t: ~t.startswith("<"))) >= LITERALS)
         use = F.struct("item", "n", "q", upto(F.col("q")).alias("a"), upto(F.col("q") + size).alias("b"), F.slice("raw", F.col("q") + 1, size).alias("said"))
         parts = parts.groupBy("h").agg(F.collect_list(use).alias("uses"))
         few = parts.count() <= broadcast_windows
-        # The windows are a column of their own first: the generate and the join then share one stage of generated code,
-        # which hands rows on only where a window meets the benchmark. An inner generate would let the optimizer infer a
-        # filter on the array's size and push it to the scan, where it would make the template anew for every window.
-        seen = rows.withColumn("w", _windows(size)).select("__k1", "__k2", "d", *(["raw"] if few else []), F.posexplode_outer("w").alias("p", "h"))
+        # The generate and the join share one stage of generated code, which hands rows on only where a window meets the benchmark.
+        seen = _with_windows(rows.select("__k1", "__k2", "d", *(["raw"] if few else []), _hashes(F.col("raw")).alias("hs")), size, "p")
         met = seen.join(F.broadcast(parts) if few else parts, "h")
         if not few:
             met = met.join(rows.select("__k1", "__k2", "raw").dropDuplicates(["__k1", "__k2"]), ["__k1", "__k2"])

@@ -97,3 +97,14 @@ def test_ranges_follow_the_ids(spark):
     ids = spark.range(4000).select(F.when(F.col("id") < 2000, F.col("id")).otherwise(F.xxhash64("id")).alias("doc_id"))
     sizes = [r["count"] for r in with_ranges(ids, 16).groupBy("__range").count().collect()]
     assert len(sizes) >= 14 and max(sizes) < 700
+
+
+def test_cap_leaves_ranges_out_before_the_window(spark, lines):
+    """The capped lines are those of one global window, and ranges beyond the cap are told by a broadcast before any text is shuffled."""
+    rows = lines.withColumn("model_id", F.col("language")).filter("language is not null")
+    whole = Window.partitionBy("model_id").orderBy("doc_id", "line_no", "text").rowsBetween(Window.unboundedPreceding, 0)
+    want = rows.withColumn("u", F.sum(F.octet_length("text")).over(whole)).filter("u <= 9000").select("doc_id", "line_no", "text")
+    got = cap_bytes(rows, 9000, ranges=30)
+    assert got.columns == rows.columns
+    assert sorted(map(tuple, got.select("doc_id", "line_no", "text").collect())) == sorted(map(tuple, want.collect()))
+    assert "strategy=broadcast" in got._jdf.queryExecution().optimizedPlan().toString()

@@ -108,3 +108,9 @@ def test_cap_leaves_ranges_out_before_the_window(spark, lines):
     assert got.columns == rows.columns
     assert sorted(map(tuple, got.select("doc_id", "line_no", "text").collect())) == sorted(map(tuple, want.collect()))
     assert "strategy=broadcast" in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_numbering_shuffles_its_rows_once(spark, lines):
+    """Offsets of ranges are broadcast; a join on null-safe keys by shuffle would deal out every line a second time."""
+    plan = split_corpus(with_ranges(lines, 6))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("strategy=broadcast") >= 2

@@ -230,3 +230,20 @@ def test_samples(spark, sf):
     n = {r.lang: r["count"] for r in spark.read.parquet(f"{sf}/documents.parquet").groupBy("lang").count().collect()}
     few = {r.lang: r.n for r in Q.QUERIES["stratified_sample"](spark, sf).collect()}
     assert all(few[x] <= n[x] for x in few) and 0 < sum(r.n for r in Q.QUERIES["bernoulli_sample"](spark, sf).collect()) < sum(n.values()) / 3
+
+
+def test_centroid_dots_equal_plain_loops(spark):
+    """Also the plan: no mean or deviation is made inside the loop over the numbers of a vector."""
+    import numpy as np
+
+    from gramlens.plans.queries import centroid_dots
+
+    x = np.random.default_rng(5).normal(size=(30, 8))
+    vectors = spark.createDataFrame([(k, k % 3, v.tolist()) for k, v in enumerate(x)], "vec_id long, label int, embedding array<float>")
+    z = x.astype(np.float32).astype(float)
+    z = (z - z.mean(1, keepdims=True)) / z.std(1, keepdims=True)
+    centre = {c: z[np.arange(30) % 3 == c].mean(0) for c in range(3)}
+    rows = centroid_dots(vectors)
+    got = {r.vec_id: r.dot for r in rows.collect()}
+    assert all(abs(got[k] - z[k] @ centre[k % 3]) < 1e-4 for k in range(30)) and len(got) == 30
+    assert "strategy=broadcast" in rows._jdf.queryExecution().optimizedPlan().toString()

@@ -73,3 +73,21 @@ def test_penalties(spark):
     logs = penalty_array(400, Mapping("loglike", 1.0))
     assert [logs[d] for d in (0, 1, 20, 100, 200, 400)] == [0, 4, 68, 209, 299, 400]
     assert list(penalty_array(50, IDENTITY)) == list(range(51)) and penalty_table(spark, 0, IDENTITY).count() == 1
+
+
+@pytest.mark.parametrize("name", ["map_gamma_grid", "map_loglike_grid", "map_inverse_loglike_grid", "map_direct_vs_decade", "map_sql_functions"])
+def test_grids_are_over_the_shares_of_a_given_table(spark, sf, name):
+    from gramlens.plans.queries import QUERIES
+
+    rows = QUERIES[name](spark, sf)
+    assert [f.rsplit("/", 1)[-1] for f in rows.inputFiles()] == ["lineitem.parquet"]
+    counts = {r.x: r.n for r in rows.collect()}
+    assert sum(counts.values()) == spark.read.parquet(f"{sf}/lineitem.parquet").count() and max(counts) <= 1
+
+
+def test_penalties_are_of_distances_in_documents(spark, sf):
+    from gramlens.plans.queries import QUERIES
+
+    rows = QUERIES["penalty_lookup_table"](spark, sf).collect()
+    want = penalty_array(400, Mapping("gamma", 2.2))
+    assert rows and all(r.n > 0 and r.penalty == want[r.distance] for r in rows)
